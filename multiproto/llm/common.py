@@ -90,3 +90,10 @@ def tokenizer_file(name: str) -> str:
     from multiproto import _tokenizer_assets
 
     return _tokenizer_assets.path(name)
+
+
+def partitions_for(df: DataFrame, size: int = 64 << 20) -> int:
+    """Partitions of about so many bytes by the plan's own estimate, and the session's number at least."""
+    spark = df.sparkSession
+    estimate = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-estimate // size))

@@ -7,10 +7,15 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, sharding, tokencount, topk
+from . import bpe, pii, rans, sharding, tokencount, topk
 from .common import Scratch, documents
 
 
+def op2_bootstrapped(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scratch = Scratch(spark, "pii")
+    return scratch.keep_for(pii.report(pii.detect(documents(spark, sf_dir), scratch)))
+
+
 def op4_digest_cache(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "counts")
     n = tokencount.count_tokens(documents(spark, sf_dir), f"{scratch.path}/cache", scratch)
@@ -26,15 +31,23 @@ def op7_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(documents(spark, sf_dir))
 
 
+def op9_rans(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scratch = Scratch(spark, "tokens")
+    rans.write(documents(spark, sf_dir), f"{scratch.path}/file")
+    return scratch.keep_for(rans.read(spark, f"{scratch.path}/file", with_ids=False))
+
+
 def op10_longest_first(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard(documents(spark, sf_dir))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op2_bootstrapped": op2_bootstrapped,
         "op4_digest_cache": op4_digest_cache,
         "op6_top_k": op6_top_k,
         "op7_bpe": op7_bpe,
+        "op9_rans": op9_rans,
         "op10_longest_first": op10_longest_first,
     }
 
