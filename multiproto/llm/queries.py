@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, pii, rans, sharding, tokencount, topk
+from . import bpe, minhash, pii, rans, sharding, tokencount, topk
 from .common import Scratch, documents
 
 
@@ -16,6 +16,11 @@ def op2_bootstrapped(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scratch.keep_for(pii.report(pii.detect(documents(spark, sf_dir), scratch)))
 
 
+def op3_prob_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scratch = Scratch(spark, "near")
+    return scratch.keep_for(minhash.classes(documents(spark, sf_dir), scratch).select("doc_id", "class_id", "n_links"))
+
+
 def op4_digest_cache(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "counts")
     n = tokencount.count_tokens(documents(spark, sf_dir), f"{scratch.path}/cache", scratch)
@@ -44,6 +49,7 @@ def op10_longest_first(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
         "op2_bootstrapped": op2_bootstrapped,
+        "op3_prob_minhash": op3_prob_minhash,
         "op4_digest_cache": op4_digest_cache,
         "op6_top_k": op6_top_k,
         "op7_bpe": op7_bpe,
