@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, minhash, pii, rans, sharding, tokencount, topk
+from . import bpe, langid, minhash, pii, quality, rans, sharding, tokencount, topk
 from .common import Scratch, documents
 
 
@@ -27,6 +27,16 @@ def op4_digest_cache(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scratch.keep_for(n.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 512).alias("over_limit")))
 
 
+def _remainder(n: int):
+    return F.crc32(F.col("doc_id").cast("string").cast("binary")) % n
+
+
+def op5_string_kernel(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    model = langid.train(docs.filter(_remainder(4) != 2))
+    return langid.predict(docs.select("doc_id", (_remainder(4) == 2).alias("held_out"), "text"), model).drop("text")
+
+
 def op6_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = spark.read.parquet(f"{sf_dir}/embeddings.parquet").select("vec_id", "embedding")
     return topk.top_k(e.filter(F.col("vec_id") % 20 == 0), e, "vec_id", "embedding")
@@ -36,6 +46,14 @@ def op7_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(documents(spark, sf_dir))
 
 
+def op8_attention(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = documents(spark, sf_dir)
+    labels = spark.read.parquet(f"{sf_dir}/labels.parquet").filter(_remainder(5) != 0)
+    model = quality.train(docs, labels)
+    scored = quality.score(docs.select("doc_id", (_remainder(5) == 0).alias("held_out"), "text"), model)
+    return scored.select("doc_id", "held_out", "score", (F.col("score") >= 0.3).cast("int").alias("predicted"))
+
+
 def op9_rans(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "tokens")
     rans.write(documents(spark, sf_dir), f"{scratch.path}/file")
@@ -51,8 +69,10 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op2_bootstrapped": op2_bootstrapped,
         "op3_prob_minhash": op3_prob_minhash,
         "op4_digest_cache": op4_digest_cache,
+        "op5_string_kernel": op5_string_kernel,
         "op6_top_k": op6_top_k,
         "op7_bpe": op7_bpe,
+        "op8_attention": op8_attention,
         "op9_rans": op9_rans,
         "op10_longest_first": op10_longest_first,
     }
