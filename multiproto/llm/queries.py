@@ -7,10 +7,15 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, langid, minhash, pii, quality, rans, sharding, tokencount, topk
+from . import bpe, decontam, langid, minhash, pii, quality, rans, sharding, tokencount, topk
 from .common import Scratch, documents
 
 
+def op1_latent(spark: SparkSession, sf_dir: str) -> DataFrame:
+    scratch = Scratch(spark, "leaks")
+    return scratch.keep_for(decontam.find(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), scratch))
+
+
 def op2_bootstrapped(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "pii")
     return scratch.keep_for(pii.report(pii.detect(documents(spark, sf_dir), scratch)))
@@ -64,8 +69,15 @@ def op10_longest_first(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sharding.shard(documents(spark, sf_dir))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return {
+        "op1_latent": op1_latent,
         "op2_bootstrapped": op2_bootstrapped,
         "op3_prob_minhash": op3_prob_minhash,
         "op4_digest_cache": op4_digest_cache,
@@ -75,6 +87,7 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
         "op8_attention": op8_attention,
         "op9_rans": op9_rans,
         "op10_longest_first": op10_longest_first,
+        "pipeline": pipeline,
     }
 
 
