@@ -8,7 +8,7 @@ the character before cannot belong to them (or where the last match ended), whic
 the leftmost matches as they are and keeps long runs linear.
 
 Bootstrapping.  Seeds are the base entities.  A lexical pattern is a kind and the one or
-two words before an entity.  Patterns that precede enough distinct seeds enter a graph of
+two words before an entity.  Patterns that precede a share of the distinct seeds enter a graph of
 patterns and instances (the words that follow the pattern anywhere in the corpus).  Spark
 scores the graph iteratively: a pattern's score is the occurrence-weighted mean of its
 instances' scores; an instance that is a seed has the score 1, another one the noisy-or of
@@ -155,6 +155,7 @@ def bootstrap(
     text: str = "text",
     row_id: str = "doc_id",
     min_seeds: int = 5,
+    min_share: float = 0.001,
     admission: float = 0.2,
     confidence: float = 0.6,
     most_patterns: int = 512,
@@ -172,7 +173,8 @@ def bootstrap(
     known = scratch.table(seeds.select("kind", F.lower("value").alias("value")).distinct(), "known")
     supports = seeds.select("kind", "value", F.explode("cues").alias("cue")).groupBy("kind", "cue").agg(F.approx_count_distinct("value", 0.02).alias("seeds"), F.count("*").alias("hits"))
     # The best patterns of each round are promoted; as many as the bound, whatever the corpus.
-    pool = scratch.table(supports.filter(F.col("seeds") >= min_seeds).orderBy(F.desc("seeds"), "kind", "cue").limit(most_patterns), "pool")
+    least = max(min_seeds, min_share * known.count())  # a share of all seeds, so that it means the same at every size
+    pool = scratch.table(supports.filter(F.col("seeds") >= least).orderBy(F.desc("seeds"), "kind", "cue").limit(most_patterns), "pool")
 
     words = F.split(F.col("text"), r"\s+")
     if not pool.isEmpty():
