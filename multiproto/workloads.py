@@ -1,15 +1,17 @@
-"""Queries over the given tables."""
+"""Queries over the given tables: methods, workloads, experiments and operators, with their SQL twins."""
 
 from __future__ import annotations
 
+from . import relational
+
 
 def entry(spark, sf_dir):
     return spark.read.parquet(f"{sf_dir}/part.parquet").select("p_partkey")
 
 
 def queries():
-    return {}
+    return dict(relational.Q)
 
 
 def oracle_sql():
-    return {}
+    return dict(relational.SQL)
