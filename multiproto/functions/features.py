@@ -121,7 +121,7 @@ EVENTS = ["value", "log_value", "k", "hour_sin", "hour_cos", "minute", *[f"wd{i}
 
 def event_profile(spark: SparkSession, sf: str) -> DataFrame:
     """W4 before scaling: value, calendar, user and window terms of each event."""
-    e = table(spark, sf, "events").withColumn("k", F.get_json_object("props", "$.k").cast("double")).withColumn("sec", F.unix_micros("ts") / 1e6)
+    e = table(spark, sf, "events").withColumn("k", F.get_json_object("props", "$.k").cast("double")).withColumn("sec", F.unix_micros(F.col("ts").cast("timestamp")) / 1e6)
     u = Window.partitionBy("user_id")
     o = u.orderBy("ts", "event_id")
     last3, hour = o.rowsBetween(-2, 0), u.orderBy("sec").rangeBetween(-3600, 0)

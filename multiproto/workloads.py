@@ -2,16 +2,21 @@
 
 from __future__ import annotations
 
-from . import relational
+from pyspark.sql import DataFrame, SparkSession
 
+from . import methods, relational
+from .functions import features
+from .operators import engine
 
-def entry(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/part.parquet").select("p_partkey")
 
+def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """id, cluster of the two arcs, with the number of prototypes chosen by the data."""
+    return engine.fit(features.arcs(spark, sf_dir), 2, seeding_kind="adaptive").clusters(spark)
 
-def queries():
-    return dict(relational.Q)
 
+def queries() -> dict:
+    return methods.Q | relational.Q
 
-def oracle_sql():
-    return dict(relational.SQL)
+
+def oracle_sql() -> dict[str, str]:
+    return methods.SQL | relational.SQL
