@@ -6,6 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def dot(x: Column, y: Column) -> Column:
@@ -20,18 +21,18 @@ def sq_l2(x: Column, y: Column) -> Column:
     return F.aggregate(F.zip_with(x, y, lambda a, b: (a - b) * (a - b)), F.lit(0.0), lambda s, v: s + v)
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def norm_udf(x: pd.Series) -> pd.Series:
     return x.map(lambda v: None if v is None else float(np.sqrt(np.sum(np.square(np.asarray(v, np.float64))))))
 
 
-@F.pandas_udf("array<double>")
+@F.pandas_udf(T.ArrayType(T.DoubleType()))
 def vec_mean(x: pd.Series) -> list:
     """Mean of vectors in a group."""
     return np.mean(np.stack([np.asarray(v, np.float64) for v in x]), axis=0).tolist()
 
 
-@F.udtf(returnType="i int, j int, v double")
+@F.udtf(returnType=T.StructType().add("i", T.IntegerType()).add("j", T.IntegerType()).add("v", T.DoubleType()))
 class LinkEdges:
     """All pairs i <= j of a row of links with the products of their weights."""
 

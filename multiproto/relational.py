@@ -230,17 +230,18 @@ def _(spark, sf):
     return table(spark, sf, "documents", ["doc_id", "lang", "n_chars"]).select("doc_id", F.row_number().over(w).cast("long").alias("rn"), F.rank().over(v).cast("long").alias("rk"), F.dense_rank().over(v).cast("long").alias("dr"), F.ntile(4).over(w).cast("long").alias("nt"), r(F.percent_rank().over(v), 6).alias("pr"), r(F.cume_dist().over(v), 6).alias("cd"))
 
 
-_USER = Window.partitionBy("user_id").orderBy("ts", "event_id")
+def _user():
+    return Window.partitionBy("user_id").orderBy("ts", "event_id")
 
 
 @query("op_win_lag_lead", "SELECT event_id, lag(event_id) OVER w AS before, lead(event_id) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
 def _(spark, sf):
-    return table(spark, sf, "events").select("event_id", F.lag("event_id").over(_USER).alias("before"), F.lead("event_id").over(_USER).alias("after"))
+    return table(spark, sf, "events").select("event_id", F.lag("event_id").over(_user()).alias("before"), F.lead("event_id").over(_user()).alias("after"))
 
 
 @query("op_win_rows", "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS 2 PRECEDING), 4) AS mean3 FROM events")
 def _(spark, sf):
-    return table(spark, sf, "events").select("event_id", r(F.avg("value").over(_USER.rowsBetween(-2, 0))).alias("mean3"))
+    return table(spark, sf, "events").select("event_id", r(F.avg("value").over(_user().rowsBetween(-2, 0))).alias("mean3"))
 
 
 @query("op_win_range", "SELECT event_id, round(sum(value) OVER (PARTITION BY user_id ORDER BY CAST(floor(epoch(ts)) AS BIGINT) RANGE BETWEEN 3600 PRECEDING AND CURRENT ROW), 4) AS hour_sum FROM events")
