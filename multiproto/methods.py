@@ -541,3 +541,34 @@ def _(spark, sf):
     fit, ridge = float((pts.last.weights * d).sum()), float(res.params["alpha"] * (pts.last.weights**2).sum())
     spectral = float(res.params["beta"] * sum(1 - math.sqrt(max(p.value, 0)) for p in pairs[:k]))
     return spark.createDataFrame([(fit, ridge, spectral, fit + ridge + spectral)], "fit double, ridge double, spectral double, total double")
+
+
+# -- streams -------------------------------------------------------------------------------------
+def _stream(spark, sf: str, make, mode: str) -> DataFrame:
+    from .relational import _folder
+    from .streaming import stream
+
+    return stream.drain(make(stream, stream.read_events(spark, f"{sf}/events.parquet")), _folder(spark), mode)
+
+
+
+def _windows(df: DataFrame, *cols: str) -> DataFrame:
+    return df.select(F.date_format("window.start", "yyyy-MM-dd HH:mm:ss").alias("start"), *cols, "n")
+
+
+query("stream_tumbling", "SELECT strftime(time_bucket(INTERVAL 6 HOUR, ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")(lambda s, d: _windows(_stream(s, d, lambda m, e: m.tumbling(e), "complete"), "event_type"))
+query("stream_sliding", "SELECT strftime(b, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM (SELECT event_type, unnest([date_trunc('hour', ts), date_trunc('hour', ts) - INTERVAL 1 HOUR]) AS b FROM events) GROUP BY 1, 2")(lambda s, d: _windows(_stream(s, d, lambda m, e: m.sliding(e), "complete"), "event_type"))
+query("stream_session", "WITH a AS (SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER w < INTERVAL 1 HOUR THEN 0 ELSE 1 END AS f FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), b AS (SELECT *, sum(f) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS g FROM a) SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, user_id, count(*) AS n FROM b GROUP BY user_id, g")(lambda s, d: _windows(_stream(s, d, lambda m, e: m.sessions(e), "complete"), "user_id"))
+query("stream_dedup", "SELECT event_id FROM events")(lambda s, d: _stream(s, d, lambda m, e: m.dedup(e.unionByName(e)).select("event_id"), "append"))
+query("stream_join", "SELECT a.event_id AS purchase, b.event_id AS error FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'purchase' AND b.event_type = 'error' AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 10 MINUTE")(lambda s, d: _stream(s, d, lambda m, e: m.errors_after_purchase(e), "append"))
+
+
+@query("stream_score")
+def _(spark, sf):
+    """Events scored by a model of (value, k) fitted on the batch."""
+    def points(e):
+        return e.select(F.col("event_id").alias("id"), F.array(F.log1p("value"), F.get_json_object("props", "$.k").cast("double") / 100).alias("x"))
+
+    pts = LocalPoints.collect(points(table(spark, sf, "events")))
+    model = engine.fit(pts, 3, m=40, max_outer=2, max_inner=20)
+    return _stream(spark, sf, lambda m, e: m.score(points(e), model), "append")
