@@ -15,6 +15,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import pieces, tokenizer_file
 from .wordbpe import WordBpe
@@ -30,7 +31,7 @@ def encode(df: DataFrame, text: str = "text", out: str = "ids", file: str = "wor
     """df with the column out: ids of the whole text."""
     plain = [F.col(f"`{c}`") for c in df.columns if c != out]
     src = df.select(*plain, F.col(text).alias("__text"))
-    schema = df.select(*plain).schema.add(out, "array<int>")
+    schema = df.select(*plain).schema.add(out, T.ArrayType(T.IntegerType()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = coder(tokenizer_file(file))

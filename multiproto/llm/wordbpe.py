@@ -255,8 +255,6 @@ class WordBpe:
             for w, n in zip(fresh, map(len, ids)):
                 words[w] = flat[at : at + 2 * n]  # bytes, which the garbage collector need not visit
                 at += 2 * n
-        if len(self._chunks) > self._max_chunks:
-            self._chunks.clear()
         pack = self._chunks
         for c, ws in zip(chunks, found):
             pack[c] = words[ws[0]] if len(ws) == 1 else b"".join([words[w] for w in ws])
@@ -271,6 +269,8 @@ class WordBpe:
 
     def encode_batch(self, texts: list[str | None]) -> list[np.ndarray]:
         """Ids (uint16) of whole texts; a null text is empty."""
+        if len(self._chunks) > self._max_chunks:  # between batches only, so that a batch finds all its chunks
+            self._chunks.clear()
         cut = [[(s, p if s else self._split(p)) for s, p in self._parts(t or "")] for t in texts]
         fresh = set().union(*[p for parts in cut for s, p in parts if not s]).difference(self._chunks)
         if fresh:
@@ -278,11 +278,7 @@ class WordBpe:
         have, out = self._chunks.__getitem__, []
         pack = lambda s, p: np.array([self.specials[p]], "<u2").tobytes() if s else b"".join(map(have, p))
         for parts in cut:
-            try:
-                raw = pack(*parts[0]) if len(parts) == 1 else b"".join([pack(*x) for x in parts])
-            except KeyError:  # the cache was emptied while this batch was learned
-                self._learn(list({c for s, p in parts if not s for c in p}.difference(self._chunks)))
-                raw = b"".join([pack(*x) for x in parts])
+            raw = pack(*parts[0]) if len(parts) == 1 else b"".join([pack(*x) for x in parts])
             out.append(np.frombuffer(raw, "<u2"))
         return out
 
