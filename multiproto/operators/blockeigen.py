@@ -15,6 +15,10 @@ import numpy as np
 from .protograph import Block
 
 
+#: Prototypes of a block up to which "auto" takes the dense solver.
+SMALL_BLOCK = 1024
+
+
 @dataclass
 class Pair:
     block: int
@@ -57,7 +61,8 @@ def leading_pairs(parts: list[Block], mass: np.ndarray, c: int, tol: float = 1e-
     """The c largest pairs over all blocks (all leading ones if there are more), calls and rounds of the power method.
 
     mode: "bounded" as above, "naive" for c pairs of every block by the power method alone, "lapack" for a full
-    symmetric solver as a referee.  Order: value, then smallest prototype, then ordinal.
+    symmetric solver as a referee, "auto" for the order and bounds of "bounded" with that solver inside small blocks
+    (a power method needs very many rounds where a block's values lie close together).  Order: value, then smallest prototype, then ordinal.
     """
     pairs: list[Pair] = []
     calls = rounds = 0
@@ -87,11 +92,18 @@ def leading_pairs(parts: list[Block], mass: np.ndarray, c: int, tol: float = 1e-
     heapq.heapify(open_)
     kept = [1.0] * len(parts) + [0.0] * (c - len(parts))  # a heap of the c largest values so far
     heapq.heapify(kept)
+    solved: dict[int, tuple[np.ndarray, np.ndarray]] = {}
     while open_:
         top, first, b = heapq.heappop(open_)
         if -top <= 1e-12 or -top < kept[0]:
             break
-        value, v, r = next_pair(parts[b].matrix, vectors[b], tol, seed + len(values[b]))
+        if mode == "auto" and len(parts[b].ids) <= SMALL_BLOCK:
+            if b not in solved:
+                solved[b] = np.linalg.eigh(parts[b].matrix)
+            w, q = solved[b]
+            value, v, r = float(w[-1 - len(values[b])]), q[:, -1 - len(values[b])], 0
+        else:
+            value, v, r = next_pair(parts[b].matrix, vectors[b], tol, seed + len(values[b]))
         calls, rounds = calls + 1, rounds + r
         values[b].append(value)
         vectors[b].append(v)

@@ -114,7 +114,7 @@ def fit(
     prune: bool = True,
     scan: str = "bound",
     chunk: int = 0,
-    eigen: str = "bounded",
+    eigen: str = "auto",
     step=None,
     run: str = "block",
     keep_partitions: bool = False,
