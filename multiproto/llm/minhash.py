@@ -7,10 +7,12 @@ weight; a register keeps the element that arrives first.  Elements step together
 vectors, and one stops as soon as its next arrival is later than every register's first.
 
 1. Equal texts (lower case) become one node.
-2. Nodes that agree on a band of registers share a bucket.  In each bucket a leader, drawn
-   anew for each band, is paired with the others, so pairs are linear in the bucket.
-3. Pairs are verified exactly on their shingles.  Members that match no leader of their
-   bucket so far go to the next round, which has twice as many leaders, until none is left.
+2. Nodes that agree on a band of registers share a bucket.  In each bucket its most central
+   member (by the sizes of all its buckets) is paired with the others, so pairs are linear in
+   the bucket.
+3. Pairs are verified exactly on their shingles.  In buckets that then still hold more than
+   one class, a few more leaders meet the members of other classes; what is left open is
+   joined without loss on prefixes of globally rare shingles.
 4. Classes are the connected components of the links; the smallest doc_id names a class.
 
 With 20 bands of 4 registers a pair of similarity 0.8 misses all buckets with probability
@@ -32,6 +34,8 @@ from .common import Scratch, pieces, whole_text
 from .words import counted, mix, windows, word_hashes
 
 WIDTH, SIMILARITY = 5, 0.8
+#: Leaders of a bucket in the rounds after the first.
+LEADERS = (4, 8)
 _GOLD = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -124,8 +128,11 @@ def links(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "do
     nodes = signed.filter(F.col("node").isNotNull()).groupBy("node").agg(F.first("bands").alias("bands"))
     put = nodes.select("node", F.posexplode("bands").alias("band", "key"))
     in_bucket = Window.partitionBy("band", "key")
-    shared = put.groupBy("band", "key").agg(F.count("*").alias("n")).filter(F.col("n") > 1).drop("n")
-    bucket = scratch.table(put.join(shared, ["band", "key"]), "bucket")
+    shared = put.groupBy("band", "key").agg(F.count("*").alias("n")).filter(F.col("n") > 1)
+    met = scratch.table(put.join(shared, ["band", "key"]), "met")
+    # The original of many copies shares large buckets with them in most bands, so it leads where it is.
+    central = met.groupBy("node").agg(F.sum("n").alias("central"))
+    bucket = scratch.table(met.drop("n").join(central, "node"), "bucket")
     if bucket.isEmpty():
         return members, scratch.spark.createDataFrame([], "a binary, b binary, sim double")
 
@@ -149,33 +156,64 @@ def links(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "do
             sim = [similarity(np.frombuffer(sa[i].as_py(), "<u8"), np.frombuffer(sb[i].as_py(), "<u8")) for i in range(b.num_rows)]
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(sim, pa.float64())], names=["a", "b", "sim"])
 
-    found, tested, leaders, turn = None, None, 1, 0
-    open_ = bucket
-    while True:
-        drawn = F.row_number().over(in_bucket.orderBy(F.xxhash64("node", "band", F.lit(turn)), "node"))
-        if leaders == 1:
-            heads = open_.groupBy("band", "key").agg(F.min(F.struct(F.xxhash64("node", "band", F.lit(turn)).alias("h"), "node"))["node"].alias("head"))
-        else:
-            heads = open_.withColumn("r", drawn).filter(F.col("r") <= leaders).select("band", "key", F.col("node").alias("head"))
-        met = open_.join(heads, ["band", "key"]).filter(F.col("node") != F.col("head"))
-        pairs = met.select(*_pairs(F.col("node"), F.col("head"))).distinct()
-        if tested is not None:
-            pairs = pairs.join(tested, ["a", "b"], "left_anti")
-        sized = shingles.select(F.col("node").alias("b"), F.col("shingles").alias("sb"))
-        full = pairs.join(sized, "b").join(shingles.select(F.col("node").alias("a"), F.col("shingles").alias("sa")), "a").select("a", "b", "sa", "sb")
-        judged = scratch.table(full.mapInArrow(verify, "a binary, b binary, sim double"), f"judged{turn}")
-        tested = judged.select("a", "b") if tested is None else tested.unionByName(judged.select("a", "b"))
-        good = judged.filter(F.col("sim") >= similar - 1e-12)
-        found = good if found is None else found.unionByName(good)
-        # Members that no head of the round matched, in buckets where two or more of them are left.
-        ties = found.select("a", "b").unionByName(found.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        matched = met.join(ties.select(F.col("a").alias("node"), F.col("b").alias("head")), ["node", "head"], "left_semi").select("band", "key", "node").distinct()
-        rest = open_.join(matched, ["band", "key", "node"], "left_anti").join(heads.withColumnRenamed("head", "node"), ["band", "key", "node"], "left_anti")
-        many = rest.groupBy("band", "key").count().filter(F.col("count") > 1).drop("count")
-        turn, leaders = turn + 1, leaders * 2
-        open_ = scratch.table(rest.join(many, ["band", "key"], "left_semi"), f"open{turn}")
+    sized = shingles.select(F.col("node").alias("b"), F.col("shingles").alias("sb"))
+    own = shingles.select(F.col("node").alias("a"), F.col("shingles").alias("sa"))
+
+    def judge(pairs: DataFrame, name: str) -> DataFrame:
+        full = pairs.join(sized, "b").join(own, "a").select("a", "b", "sa", "sb")
+        return scratch.table(full.mapInArrow(verify, "a binary, b binary, sim double"), name)
+
+    # Leaders meet all others once; then more leaders meet only what is in another class so far.
+    head = F.max(F.struct("central", F.xxhash64("node", "band").alias("h"), "node"))["node"].alias("head")
+    met = bucket.join(bucket.groupBy("band", "key").agg(head), ["band", "key"]).filter(F.col("node") != F.col("head"))
+    judged = judge(met.select(*_pairs(F.col("node"), F.col("head"))).distinct(), "judged1")
+    for leaders in LEADERS:
+        found = judged.filter(F.col("sim") >= similar - 1e-12)
+        open_ = _open(bucket, found, scratch, f"open{leaders}")
         if open_.isEmpty():
             return members, scratch.table(found, "links")
+        drawn = F.row_number().over(in_bucket.orderBy(*([F.desc("central")] if leaders == LEADERS[0] else []), F.xxhash64("node", "band", F.lit(leaders)), "node"))
+        heads = open_.withColumn("r", drawn).filter(F.col("r") <= leaders).select("band", "key", F.col("node").alias("head"), F.col("label").alias("other"))
+        met = open_.join(heads, ["band", "key"]).filter(F.col("label") != F.col("other"))
+        pairs = met.select(*_pairs(F.col("node"), F.col("head"))).distinct().join(judged.select("a", "b"), ["a", "b"], "left_anti")
+        judged = judged.unionByName(judge(pairs, f"judged{leaders}"))
+    found = judged.filter(F.col("sim") >= similar - 1e-12)
+    open_ = _open(bucket, found, scratch, "left")
+    if not open_.isEmpty():
+        pairs = _prefix_pairs(open_.select("node", "label").distinct(), shingles, 1 - similar).join(judged.select("a", "b"), ["a", "b"], "left_anti")
+        found = found.unionByName(judge(pairs, "judged").filter(F.col("sim") >= similar - 1e-12))
+    return members, scratch.table(found, "links")
+
+
+def _open(bucket: DataFrame, found: DataFrame, scratch: Scratch, name: str) -> DataFrame:
+    """band, key, node and label of the buckets that still hold more than one class."""
+    label = components(found, scratch, f"{name}-labels")
+    named = bucket.join(label, "node", "left").select("band", "key", "node", "central", F.coalesce("label", "node").alias("label"))
+    mixed = named.groupBy("band", "key").agg(F.min("label").alias("lo"), F.max("label").alias("hi")).filter(F.col("lo") != F.col("hi")).select("band", "key")
+    return scratch.table(named.join(mixed, ["band", "key"], "left_semi"), name)
+
+
+def _prefix_pairs(nodes: DataFrame, shingles: DataFrame, share: float) -> DataFrame:
+    """a, b of different classes that may be similar, without loss: in the order of global rarity, the first
+    elements that make up more than ``share`` of a document's weight must have one in common.
+
+    (The similarity is at most the weight that is common to both, as a share of either.)
+    """
+
+    def elements(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for i in range(b.num_rows):
+                x = np.frombuffer(b.column(2)[i].as_py(), "<u8")
+                w = (x & np.uint64(0xFFFF)).astype(np.float64)
+                n = len(x)
+                yield pa.RecordBatch.from_arrays([pa.array([b.column(0)[i].as_py()] * n, pa.binary()), pa.array([b.column(1)[i].as_py()] * n, pa.binary()), pa.array((x >> np.uint64(16)).astype(np.int64)), pa.array(w / w.sum())], names=["node", "label", "item", "w"])
+
+    each = nodes.join(shingles, "node").select("node", "label", "shingles").mapInArrow(elements, "node binary, label binary, item long, w double")
+    held = each.groupBy("item").agg(F.count("*").alias("df"))
+    order = Window.partitionBy("node").orderBy("df", "item").rowsBetween(Window.unboundedPreceding, -1)
+    first = each.join(held, "item").withColumn("before", F.coalesce(F.sum("w").over(order), F.lit(0.0))).filter((F.col("before") <= share + 1e-9) & (F.col("df") > 1)).select("item", "node", "label")
+    other = first.select("item", F.col("node").alias("n2"), F.col("label").alias("l2"))
+    return first.join(other, "item").filter((F.col("node") < F.col("n2")) & (F.col("label") != F.col("l2"))).select(F.col("node").alias("a"), F.col("n2").alias("b")).distinct()
 
 
 def components(pairs: DataFrame, scratch: Scratch, name: str = "labels") -> DataFrame:
