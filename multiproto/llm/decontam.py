@@ -1,12 +1,14 @@
 """Benchmark decontamination by latent semantic retrieval.
 
 Texts are cut into passages of ``PASSAGE`` words that overlap by half.  Over the words of
-the benchmark, passages have TF-IDF vectors whose document frequencies come from all
-passages of all texts.  A distributed randomised SVD finds their latent space: each task
-adds up G @ Omega for its passages (G = A^T A, Omega Gaussian), partial sums meet in two
-salted levels, and the driver factorises the small result (a one-pass Nystroem form, as G
-is positive semi-definite).  Items and passages are compared by cosine in that space; the
-candidates of a text are all items at or over ``cosine``, each at its best passage.
+the benchmark (but for its stop words), passages have TF-IDF vectors whose document
+frequencies come from all half passages of all texts.  A distributed randomised SVD finds
+their latent space: each task adds up its share of G @ Omega (G the Gram matrix of the
+passages, Omega random), partial sums meet in two salted levels, and the driver factorises
+the small result (a one-pass Nystroem form, as G is positive semi-definite).  Items and passages are compared by cosine in that space; the
+candidates of a text are all items at or over ``cosine`` of whose weight a share of
+``shared_words`` lies about the passage (by postings of the items' words), each at its best
+passage.
 
 A candidate is checked on words: the longest common subsequence of the item with the text
 around the passage (bit-parallel), within one and a half times its length, as a share of
@@ -34,6 +36,10 @@ from .words import word_hashes
 
 PASSAGE = 32
 HALF = PASSAGE // 2
+#: Words in more than this share of the items (and in over three) stay out of the latent space; bytes of text in a step.
+COMMON, SLICE = 0.05, 400_000
+#: Items that a batch is compared with at a time.
+TILE = 512
 
 
 def common_subsequence(item: dict[int, int], size: int, words: list[int]) -> int:
@@ -74,6 +80,17 @@ class Halves:
         if self.total:
             self.last[(self.first + self.count - 1)[self.count > 0]] = True
 
+    def held(self, postings: tuple[np.ndarray, np.ndarray, np.ndarray], items: int) -> np.ndarray:
+        """Share of each item's weight that lies in the passage and the halves beside it (passages x items)."""
+        start, item, weight = postings
+        n = start[self.column + 1] - start[self.column]
+        at = np.repeat(start[self.column] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+        own = np.bincount(np.repeat(self.half, n) * items + item[at], weight[at], self.total * items).reshape(self.total, items)
+        out = own.copy()
+        for step in (-1, 1, 2):  # over a text's border it holds at most too much, which the word check corrects
+            out[max(0, -step) : self.total - max(0, step)] += own[max(0, step) : self.total + min(0, step)]
+        return out
+
     def sums(self, rows: np.ndarray) -> np.ndarray:
         """Sums of rows[column] over passages; passage p is half p and the next one of the same text."""
         out = np.zeros((self.total + 1, rows.shape[1]), rows.dtype)
@@ -83,6 +100,24 @@ class Halves:
         return out[:-1] + np.where(self.last[:, None], 0, out[1:])
 
 
+def _postings(items: Items, idf: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """For each tile of items, by vocabulary column: where its items start, the items, and each one's share of its
+    item's weight (for an item longer than a stretch of four halves, of what such a stretch can hold)."""
+    out = []
+    for lo in range(0, len(items.words), TILE):
+        rows = []
+        for j, w in enumerate(items.words[lo : lo + TILE]):
+            u, n = np.unique(np.array(w, np.uint64), return_counts=True)
+            at = np.minimum(np.searchsorted(items.vocab, u), len(items.vocab) - 1)
+            ok = items.vocab[at] == u
+            total = (idf[at[ok]] * n[ok]).sum() * min(1.0, 4 * HALF / max(len(w), 1))
+            rows += [(c, j, v / max(total, 1e-12)) for c, v in zip(at[ok].tolist(), idf[at[ok]].tolist())]
+        rows.sort()
+        column = np.array([r[0] for r in rows], np.int64)
+        out.append((np.searchsorted(column, np.arange(len(items.vocab) + 1)), np.array([r[1] for r in rows], np.int64), np.array([r[2] for r in rows])))
+    return out
+
+
 def _summed(parts: DataFrame, scratch: Scratch, name: str) -> np.ndarray:
     """Sum of the tasks' float64 vectors (task, block, raw) by block, in two levels; the blocks in order."""
 
@@ -107,7 +142,10 @@ class Items:
         answers, stops = word_hashes([r[2] for r in rows])
         self.words = [words[i:j].tolist() for i, j in zip([0, *ends[:-1].tolist()], ends.tolist())]
         self.answers = [answers[i:j].tolist() for i, j in zip([0, *stops[:-1].tolist()], stops.tolist())]
-        self.vocab = np.unique(words)
+        held = np.unique(np.concatenate([np.unique(np.array(w, np.uint64)) for w in self.words] or [words]), return_counts=True)
+        rare = held[0][held[1] <= max(3, COMMON * len(rows))]
+        alone = [w for w in self.words if not np.isin(np.array(w, np.uint64), rare).any()]  # items of common words only
+        self.vocab = np.unique(np.concatenate([rare, *[np.array(w, np.uint64) for w in alone]]))
 
 
 def last_sentence(text: str) -> str:
@@ -116,41 +154,28 @@ def last_sentence(text: str) -> str:
 
 
 def model(df: DataFrame, items: Items, scratch: Scratch, text: str, rank: int, extra: int, seed: int = 5) -> tuple[np.ndarray, np.ndarray]:
-    """Inverse document frequencies and the latent basis (vocabulary x rank) from all passages of df."""
+    """Inverse document frequencies and the latent basis (vocabulary x rank) from all passages of df, in one scan.
+
+    With C = T^T T for the term counts T and D the inverse document frequencies, G = D C D.  The scan takes C @ Omega;
+    D (C Omega) is then G times the test matrix D^-1 Omega, so frequencies need no scan of their own.
+    """
     spark, size = df.sparkSession, len(items.vocab)
     texts = df.select(whole_text(text).alias("t"))
-    vocab = spark.sparkContext.broadcast(items.vocab)
-    per = 256  # vocabulary rows in a block
-
-    def frequencies(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        df_, n = np.zeros(size + 1), 0
-        for b in batches:
-            for s in pieces(b.column(0)):
-                x = Halves(b.column(0)[s].to_pylist(), vocab.value)
-                # each half lies in the passage that it begins and in the one before, of the same text
-                starts = np.zeros(x.total, bool)
-                starts[x.first[x.count > 0]] = True
-                before = ~starts[x.half]
-                p, c = np.concatenate([x.half, x.half[before] - 1]), np.concatenate([x.column, x.column[before]])
-                df_[:size] += np.bincount(np.unique(p * size + c) % size, minlength=size)
-                n += x.total
-        df_[size] = n
-        yield pa.RecordBatch.from_arrays([pa.array([0], pa.int32()), pa.array([df_.astype("<f8").tobytes()])], ["block", "raw"])
-
-    found = _summed(texts.mapInArrow(frequencies, "block int, raw binary"), scratch, "frequencies")
-    found = found if len(found) else np.zeros(size + 1)
-    idf = np.log((found[size] + 1) / (found[:size] + 1)) + 0.1
     width = min(rank + extra, size)
     omega = np.random.default_rng(seed).normal(size=(size, width))
-    shared = spark.sparkContext.broadcast((idf[:, None] * omega).astype(np.float32))
+    shared = spark.sparkContext.broadcast((items.vocab, omega.astype(np.float32)))
+    per = 256  # vocabulary rows in a block
 
     def sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        total, rows = np.zeros((size, width)), shared.value
+        vocab, rows = shared.value
+        total, seen, n = np.zeros((size, width)), np.zeros(size), 0
         for b in batches:
-            for s in pieces(b.column(0)):
-                x = Halves(b.column(0)[s].to_pylist(), vocab.value)
+            for s in pieces(b.column(0), SLICE):
+                x = Halves(b.column(0)[s].to_pylist(), vocab)
+                n += x.total
                 if not len(x.half):
                     continue
+                seen += np.bincount(np.unique(x.half * size + x.column) % size, minlength=size)
                 y = x.sums(rows)
                 both = y.copy()  # a word belongs to the passage of its half and to the one before
                 both[1:] += np.where(x.last[:-1, None], 0, y[:-1])
@@ -158,17 +183,20 @@ def model(df: DataFrame, items: Items, scratch: Scratch, text: str, rank: int, e
                 c = x.column[order]
                 at = np.flatnonzero(np.diff(c, prepend=-1))
                 total[c[at]] += np.add.reduceat(both[x.half[order]], at)
-        n = -(-size // per)
-        raw = [total[i * per : (i + 1) * per].astype("<f8").tobytes() for i in range(n)]
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(n, dtype=np.int32)), pa.array(raw)], ["block", "raw"])
-
-    g = _summed(texts.mapInArrow(sketch, "block int, raw binary"), scratch, "sketch")
-    g = idf[:, None] * (g.reshape(size, width) if len(g) else np.zeros((size, width)))
-    core = omega.T @ g
+        blocks = -(-size // per)
+        raw = [total[i * per : (i + 1) * per].astype("<f8").tobytes() for i in range(blocks)] + [np.append(seen, n).astype("<f8").tobytes()]
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(blocks + 1, dtype=np.int32)), pa.array(raw)], ["block", "raw"])
+
+    found = _summed(texts.mapInArrow(sketch, "block int, raw binary"), scratch, "sketch")
+    found = found if len(found) else np.zeros(size * width + size + 1)
+    c, seen, n = found[: size * width].reshape(size, width), found[size * width : -1], found[-1]
+    idf = np.log((n + 1) / (seen + 1)) + 0.1
+    g, test = idf[:, None] * c, omega / idf[:, None]
+    core = test.T @ g
     shift = 1e-9 * max(np.linalg.norm(g), 1e-12)
-    value, vector = np.linalg.eigh((core + core.T) / 2 + shift * (omega.T @ omega))
+    value, vector = np.linalg.eigh((core + core.T) / 2 + shift * (test.T @ test))
     good = value > 1e-12 * max(value.max(initial=0), 1e-300)
-    half = (g + shift * omega) @ (vector[:, good] / np.sqrt(value[good]))
+    half = (g + shift * test) @ (vector[:, good] / np.sqrt(value[good]))
     basis, _, _ = np.linalg.svd(half, full_matrices=False)
     return idf, basis[:, :rank]
 
@@ -182,9 +210,10 @@ def find(
     item_text: str = "text",
     item_id: str = "item_id",
     item_answer: str | None = None,
-    rank: int = 128,
-    extra: int = 16,
+    rank: int = 64,
+    extra: int = 8,
     cosine: float = 0.25,
+    shared_words: float = 0.3,
     sure: float = 0.7,
     near: float = 0.5,
     answer: float = 0.75,
@@ -199,9 +228,9 @@ def find(
     for r in rows.toLocalIterator():
         batch.append((r[0], r[1], r[2] if r[2] is not None else last_sentence(r[1])))
         if len(batch) == block:
-            out, batch = _with(out, _find(df, Items(batch), scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer)), []
+            out, batch = _with(out, _find(df, Items(batch), scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer, shared_words)), []
     if batch:
-        out = _with(out, _find(df, Items(batch), scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer))
+        out = _with(out, _find(df, Items(batch), scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer, shared_words))
     return spark.createDataFrame([], schema) if out is None else out
 
 
@@ -209,33 +238,33 @@ def _with(out: DataFrame | None, more: DataFrame) -> DataFrame:
     return more if out is None else out.unionByName(more)
 
 
-def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer) -> DataFrame:
+def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer, shared_words) -> DataFrame:
     spark = df.sparkSession
     if not len(items.vocab):
         return spark.createDataFrame([], schema)
     idf, basis = model(df, items, scratch, text, rank, extra)
     rows = (idf[:, None] * basis).astype(np.float32)
-    q = np.stack([rows[np.searchsorted(items.vocab, np.array(w, np.uint64))].sum(0) if w else np.zeros(rows.shape[1], np.float32) for w in items.words])
+    q = np.stack([rows[np.searchsorted(items.vocab, v)].sum(0) if len(v := np.array(w, np.uint64)[np.isin(np.array(w, np.uint64), items.vocab)]) else np.zeros(rows.shape[1], np.float32) for w in items.words])
     q /= np.maximum(np.linalg.norm(q, axis=1, keepdims=True), 1e-12)
-    shared = spark.sparkContext.broadcast((items, rows, q.T.copy()))
+    shared = spark.sparkContext.broadcast((items, rows, q.T.copy(), _postings(items, idf)))
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        items, rows, q = shared.value
+        items, rows, q, postings = shared.value
         masks, answers = [bits(w) for w in items.words], [bits(w) for w in items.answers]
         for b in batches:
-            for s in pieces(b.column(1)):
+            for s in pieces(b.column(1), SLICE):
                 x = Halves(b.column(1)[s].to_pylist(), items.vocab)
                 if not len(x.half):
                     continue
                 y = x.sums(rows)
                 norm = np.sqrt(np.einsum("ij,ij->i", y, y))
                 at, item, near_by = [], [], []
-                for lo in range(0, len(y), 8192):
-                    c = y[lo : lo + 8192] @ q
-                    i, j = np.nonzero(c >= cosine * norm[lo : lo + 8192, None] + 1e-9)
-                    at.append(i + lo)
-                    item.append(j)
-                    near_by.append(c[i, j] / norm[i + lo])
+                for lo, hold in enumerate(postings):
+                    c = y @ q[:, lo * TILE : (lo + 1) * TILE]
+                    i, j = np.nonzero((c >= cosine * norm[:, None] + 1e-9) & (x.held(hold, c.shape[1]) >= shared_words))
+                    at.append(i)
+                    item.append(j + lo * TILE)
+                    near_by.append(c[i, j] / norm[i])
                 at, item, near_by = np.concatenate(at), np.concatenate(item), np.concatenate(near_by)
                 doc = np.searchsorted(x.first, at, "right") - 1
                 order = np.lexsort((-near_by, item, doc))  # of each text and item, the passage of the best cosine
