@@ -8,7 +8,7 @@ the character before cannot belong to them (or where the last match ended), whic
 the leftmost matches as they are and keeps long runs linear.
 
 Bootstrapping.  Seeds are the base entities.  A lexical pattern is a kind and the one or
-two words before an entity.  Patterns that precede a share of the distinct seeds enter a graph of
+two words before an entity.  Patterns that precede enough distinct seeds enter a graph of
 patterns and instances (the words that follow the pattern anywhere in the corpus).  Spark
 scores the graph iteratively: a pattern's score is the occurrence-weighted mean of its
 instances' scores; an instance that is a seed has the score 1, another one the noisy-or of
@@ -155,7 +155,6 @@ def bootstrap(
     text: str = "text",
     row_id: str = "doc_id",
     min_seeds: int = 5,
-    min_share: float = 0.001,
     admission: float = 0.2,
     confidence: float = 0.6,
     most_patterns: int = 512,
@@ -173,23 +172,21 @@ def bootstrap(
     known = scratch.table(seeds.select("kind", F.lower("value").alias("value")).distinct(), "known")
     supports = seeds.select("kind", "value", F.explode("cues").alias("cue")).groupBy("kind", "cue").agg(F.approx_count_distinct("value", 0.02).alias("seeds"), F.count("*").alias("hits"))
     # The best patterns of each round are promoted; as many as the bound, whatever the corpus.
-    least = max(min_seeds, min_share * known.count())  # a share of all seeds, so that it means the same at every size
-    pool = scratch.table(supports.filter(F.col("seeds") >= least).orderBy(F.desc("seeds"), "kind", "cue").limit(most_patterns), "pool")
+    pool = scratch.table(supports.filter(F.col("seeds") >= min_seeds).orderBy(F.desc("seeds"), "kind", "cue").limit(most_patterns), "pool")
 
     words = F.split(F.col("text"), r"\s+")
     if not pool.isEmpty():
         # How often the cues occur at all: each word and each pair of words of the corpus against the pool.
         followed = rows.select(F.filter(words, lambda w: w != "").alias("w")).filter(F.size("w") > 1).select(F.posexplode("w"), "w").filter(F.col("pos") < F.size("w") - 1)
-        one = followed.select(normal(F.col("col")).alias("cue"))
-        alone = pool.filter(~F.col("cue").contains(" "))
-        pairs = pool.filter(F.col("cue").contains(" ")).withColumn("last", F.element_at(F.split("cue", " "), -1))
-        single = one.join(F.broadcast(alone.select("cue").distinct()), "cue").groupBy("cue").agg(F.count("*").alias("total"))
+        # The pool is bounded, so its cues are literal sets: each word is tested where it stands, and only counts go on.
+        cues_ = {r.cue for r in pool.select("cue").distinct().collect()}
+        pairs = {c for c in cues_ if " " in c}
+        word = followed.withColumn("last", normal(F.col("col")))
+        single = word.filter(F.col("last").isin(sorted(cues_ - pairs))).groupBy(F.col("last").alias("cue")).agg(F.count("*").alias("total"))
         double = (
-            followed.filter(F.col("pos") > 0)
-            .withColumn("last", normal(F.col("col")))
-            .join(F.broadcast(pairs.select("last").distinct()), "last")
-            .select(F.concat_ws(" ", normal(F.get(F.col("w"), F.col("pos") - 1)), "last").alias("cue"))
-            .join(F.broadcast(pairs.select("cue").distinct()), "cue")
+            word.filter((F.col("pos") > 0) & F.col("last").isin(sorted({c.split(" ")[1] for c in pairs})))
+            .withColumn("cue", F.concat_ws(" ", normal(F.get(F.col("w"), F.col("pos") - 1)), "last"))
+            .filter(F.col("cue").isin(sorted(pairs)))
             .groupBy("cue").agg(F.count("*").alias("total"))
         )
         totals = single.unionByName(double)
