@@ -47,13 +47,13 @@ def one_hot(c: Column, levels: list) -> list[Column]:
     return [F.when(c == v, 1.0).otherwise(0.0) for v in levels]
 
 
-def hash_ngrams(df: DataFrame, text: str, n: int, dim: int, most: int | None = None) -> DataFrame:
-    """df with x: unit vector of hashed character n-grams of the lower-case text (of its first ``most`` characters)."""
+def hash_ngrams(df: DataFrame, text: str, n: int, dim: int) -> DataFrame:
+    """df with x: unit vector of hashed character n-grams of the whole lower-case text."""
 
     @F.pandas_udf("array<double>")
     def grams(t: pd.Series) -> pd.Series:
         def one(s):
-            s = (s or "").lower()[:most]
+            s = (s or "").lower()
             raw = np.zeros(dim)
             seen: dict[str, int] = {}
             for i in range(len(s) - n + 1):
@@ -112,8 +112,8 @@ def part(spark: SparkSession, sf: str) -> DataFrame:
 
 
 def documents(spark: SparkSession, sf: str, n: int = 2, label: str = "lang", dim: int = 784) -> DataFrame:
-    """W3 (bigrams of the first 4,000 characters, as the fixture list fixes it)."""
-    return hash_ngrams(table(spark, sf, "documents", ["doc_id", "text", label]), "text", n, dim, 4000).select(F.col("doc_id").alias("id"), "x", F.col(label).alias("label"))
+    """W3."""
+    return hash_ngrams(table(spark, sf, "documents", ["doc_id", "text", label]), "text", n, dim).select(F.col("doc_id").alias("id"), "x", F.col(label).alias("label"))
 
 
 EVENTS = ["value", "log_value", "k", "hour_sin", "hour_cos", "minute", *[f"wd{i}" for i in range(7)], "day", "u_n", "u_mean", "u_sd", "u_min", "u_max", "u_k", "gap_before", "gap_after", "prev", "mean3", "max3", "n_hour", "sum_hour", "rank", "off_mean"]

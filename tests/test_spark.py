@@ -57,6 +57,12 @@ def test_features_and_planner(spark, sf):
     assert planner.choose_runtime(10**9, 64) == "spark" and "mode=sample" in planner.explain(2 * 10**11, 64, 10)
 
 
+def test_workload_reads_long_texts_whole(spark, tmp_path):
+    spark.createDataFrame([(1, "ab" * 2000, "en"), (2, "ab" * 2000 + "cd" * 3000, "en")], "doc_id long, text string, lang string").write.parquet(str(tmp_path / "documents.parquet"))
+    a, b = [np.array(r.x) for r in features.documents(spark, str(tmp_path)).orderBy("id").collect()]
+    assert np.abs(a - b).max() > 0.1
+
+
 def test_entry(spark, sf):
     assert workloads.entry(spark, sf).count() == 200
 
