@@ -7,7 +7,7 @@ their latent space: each task adds up its share of G @ Omega (G the Gram matrix
 passages, Omega random), partial sums meet in two salted levels, and the driver factorises
 the small result (a one-pass Nystroem form, as G is positive semi-definite).  Items and passages are compared by cosine in that space; the
 candidates of a text are all items at or over ``cosine`` of whose weight a share of
-``shared_words`` lies about the passage (by postings of the items' words), each at its best
+``shared_words`` lies about the passage (by postings of the items' words), at each such
 passage.
 
 A candidate is checked on words: the longest common subsequence of the item with the text
@@ -19,7 +19,7 @@ column, the last sentence of an item is its answer.
 
 Nothing is shuffled but the partial sums.  The benchmark is sent to the executors in blocks
 of at most ``block`` items.  Null and empty texts and items match nothing; an item matches
-a text once (its best passage); equal rows get equal results.
+a text once (at the passage of the best cosine that passes); equal rows get equal results.
 """
 
 from __future__ import annotations
@@ -267,13 +267,12 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                     near_by.append(c[i, j] / norm[i])
                 at, item, near_by = np.concatenate(at), np.concatenate(item), np.concatenate(near_by)
                 doc = np.searchsorted(x.first, at, "right") - 1
-                order = np.lexsort((-near_by, item, doc))  # of each text and item, the passage of the best cosine
-                new = np.ones(len(order), bool)
-                new[1:] = (np.diff(doc[order]) != 0) | (np.diff(item[order]) != 0)
-                order = order[new]
+                order = np.lexsort((-near_by, item, doc))  # of each text and item, the passages by falling cosine until one passes
                 best: dict[tuple[int, int], tuple[float, float, float]] = {}
                 sizes = np.diff(x.ends, prepend=0)
                 for p, j, d, v in zip(at[order].tolist(), item[order].tolist(), doc[order].tolist(), near_by[order].tolist()):
+                    if (d, j) in best:
+                        continue
                     n = len(items.words[j])
                     begin, mid = int(x.ends[d] - sizes[d]), (p - int(x.first[d])) * HALF
                     lo, hi = max(0, mid - n), min(int(sizes[d]), mid + PASSAGE + n)

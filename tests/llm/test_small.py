@@ -247,6 +247,16 @@ def test_decontamination(spark):
     assert decontam.common_subsequence(decontam.bits(a), 5, b) == 3
 
 
+def test_decontamination_tries_every_passage(spark):
+    item = [f"key{i}" for i in range(40)]
+    other = [f"w{i}" for i in range(40)]
+    bench = spark.createDataFrame([(0, " ".join(item)), (1, " ".join(other))], "item_id long, text string")
+    filler = [f"zz{i}" for i in range(96)]
+    mixed = [w for pair in zip(item, other[::-1]) for w in pair]  # the whole item, amid words of another
+    text = " ".join([*item[:16], *item[:16], *filler, *mixed, *filler])  # and, before it, a fragment of a higher cosine
+    assert {(r.doc_id, r.item_id) for r in decontam.find(docs(spark, [text]), bench, Scratch(spark, "t")).collect()} == {(0, 0)}
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline
 
