@@ -1,19 +1,19 @@
 """Benchmark decontamination by latent semantic retrieval.
 
 Texts are cut into passages of ``PASSAGE`` words that overlap by half.  Over the words of
-the benchmark (but for its stop words), passages have TF-IDF vectors whose document
+the benchmark, passages have TF-IDF vectors whose document
 frequencies come from all half passages of all texts.  A distributed randomised SVD finds
 their latent space: each task adds up its share of G @ Omega (G the Gram matrix of the
 passages, Omega random), partial sums meet in two salted levels, and the driver factorises
 the small result (a one-pass Nystroem form, as G is positive semi-definite).  Items and passages are compared by cosine in that space; the
-candidates of a text are all items at or over ``cosine`` of whose weight a share of
-``shared_words`` lies about the passage (by postings of the items' words), at each such
-passage.
+candidates of a text are all items at or over ``cosine`` at a passage, and, whatever the
+cosine, all whose words about a passage could be enough for ``sure``.  Passages with too few
+words of an item for the word check are left out first; the bound follows from its thresholds.
 
 A candidate is checked on words: the longest common subsequence of the item with the text
 around the passage (bit-parallel), within one and a half times its length, as a share of
 the item.  From ``sure`` on the text holds
-the item; from ``near`` on it does if the answer, too, is found there in order (a share of
+the item; from ``near`` on it does if the cosine allows and the answer, too, is found there in order (a share of
 ``answer`` of its words): paraphrases keep the answer.  Where the benchmark has no answer
 column, the last sentence of an item is its answer.
 
@@ -24,6 +24,7 @@ a text once (at the passage of the best cosine that passes); equal rows get equa
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -36,7 +37,7 @@ from .words import word_hashes
 
 PASSAGE = 32
 HALF = PASSAGE // 2
-#: Words in more than this share of the items (and in over three) stay out of the latent space; bytes of text in a step.
+#: Words in more than this share of the items (and in over three) are not counted before the word check; bytes of text in a step.
 COMMON, SLICE = 0.05, 400_000
 #: Items that a batch is compared with at a time.
 TILE = 512
@@ -80,16 +81,15 @@ class Halves:
         if self.total:
             self.last[(self.first + self.count - 1)[self.count > 0]] = True
 
-    def held(self, postings: tuple[np.ndarray, np.ndarray, np.ndarray], items: int) -> np.ndarray:
-        """Share of each item's weight that lies in the passage and the halves beside it (passages x items)."""
-        start, item, weight = postings
+    def held(self, postings: tuple[np.ndarray, np.ndarray], items: int, reach: int) -> np.ndarray:
+        """Bound of the counted words of each item in a passage and the ``reach`` halves at its sides (passages x items)."""
+        start, item = postings
         n = start[self.column + 1] - start[self.column]
         at = np.repeat(start[self.column] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
-        own = np.bincount(np.repeat(self.half, n) * items + item[at], weight[at], self.total * items).reshape(self.total, items)
-        out = own.copy()
-        for step in (-1, 1, 2):  # over a text's border it holds at most too much, which the word check corrects
-            out[max(0, -step) : self.total - max(0, step)] += own[max(0, step) : self.total + min(0, step)]
-        return out
+        total = np.zeros((self.total + 2 * reach + 2, items), np.int32)  # over a text's border it holds at most too much
+        total[reach + 1 : reach + 1 + self.total] = np.bincount(np.repeat(self.half, n) * items + item[at], minlength=self.total * items).reshape(self.total, items)
+        np.cumsum(total, 0, out=total)
+        return total[2 * reach + 2 :] - total[: self.total]
 
     def sums(self, rows: np.ndarray) -> np.ndarray:
         """Sums of rows[column] over passages; passage p is half p and the next one of the same text."""
@@ -100,22 +100,29 @@ class Halves:
         return out[:-1] + np.where(self.last[:, None], 0, out[1:])
 
 
-def _postings(items: Items, idf: np.ndarray) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
-    """For each tile of items, by vocabulary column: where its items start, the items, and each one's share of its
-    item's weight (for an item longer than a stretch of four halves, of what such a stretch can hold)."""
-    out = []
-    for lo in range(0, len(items.words), TILE):
-        rows = []
-        for j, w in enumerate(items.words[lo : lo + TILE]):
-            u, n = np.unique(np.array(w, np.uint64), return_counts=True)
-            at = np.minimum(np.searchsorted(items.vocab, u), len(items.vocab) - 1)
-            ok = items.vocab[at] == u
-            total = (idf[at[ok]] * n[ok]).sum() * min(1.0, 4 * HALF / max(len(w), 1))
-            rows += [(c, j, v / max(total, 1e-12)) for c, v in zip(at[ok].tolist(), idf[at[ok]].tolist())]
+class Tile:
+    """Up to ``TILE`` items of about one length and what a text must hold of them.
+
+    A common subsequence of L of an item's n words has L - c of its counted words if c of the n are not counted, so
+    passages whose stretch has fewer cannot pass the word check.  Stop words are not counted, but for items that the
+    rest of their words could not tell from other texts.
+    """
+
+    def __init__(self, items: Items, at: list[int], sure: float, near: float):
+        self.items = np.array(at)
+        rows, least = [], []
+        for j, i in enumerate(at):
+            w = np.array(items.words[i], np.uint64)
+            n, counted = len(w), w[np.isin(w, items.rare)]
+            if math.ceil(sure * n - 1e-9) <= n - len(counted):
+                counted = w
+            least.append([max(math.ceil(share * n - 1e-9) - n + len(counted), 0) for share in (near, sure)])
+            rows += [(c, j) for c in np.searchsorted(items.vocab, np.unique(counted)).tolist()]
         rows.sort()
         column = np.array([r[0] for r in rows], np.int64)
-        out.append((np.searchsorted(column, np.arange(len(items.vocab) + 1)), np.array([r[1] for r in rows], np.int64), np.array([r[2] for r in rows])))
-    return out
+        self.postings = np.searchsorted(column, np.arange(len(items.vocab) + 1)), np.array([r[1] for r in rows], np.int64)
+        self.near, self.sure = np.array(least).T
+        self.reach = -(-max(len(items.words[i]) for i in at) // HALF)
 
 
 def _summed(parts: DataFrame, scratch: Scratch, name: str) -> np.ndarray:
@@ -143,9 +150,11 @@ class Items:
         self.words = [words[i:j].tolist() for i, j in zip([0, *ends[:-1].tolist()], ends.tolist())]
         self.answers = [answers[i:j].tolist() for i, j in zip([0, *stops[:-1].tolist()], stops.tolist())]
         held = np.unique(np.concatenate([np.unique(np.array(w, np.uint64)) for w in self.words] or [words]), return_counts=True)
-        rare = held[0][held[1] <= max(3, COMMON * len(rows))]
-        alone = [w for w in self.words if not np.isin(np.array(w, np.uint64), rare).any()]  # items of common words only
-        self.vocab = np.unique(np.concatenate([rare, *[np.array(w, np.uint64) for w in alone]]))
+        self.vocab, self.rare = held[0], held[0][held[1] <= max(3, COMMON * len(rows))]
+
+    def tiles(self, sure: float, near: float) -> list[Tile]:
+        order = sorted((i for i, w in enumerate(self.words) if w), key=lambda i: len(self.words[i]))
+        return [Tile(self, order[lo : lo + TILE], sure, near) for lo in range(0, len(order), TILE)]
 
 
 def last_sentence(text: str) -> str:
@@ -210,10 +219,9 @@ def find(
     item_text: str = "text",
     item_id: str = "item_id",
     item_answer: str | None = None,
-    rank: int = 64,
-    extra: int = 8,
+    rank: int = 128,
+    extra: int = 16,
     cosine: float = 0.25,
-    shared_words: float = 0.3,
     sure: float = 0.7,
     near: float = 0.5,
     answer: float = 0.75,
@@ -228,9 +236,9 @@ def find(
     for r in rows.toLocalIterator():
         batch.append((r[0], r[1], r[2] if r[2] is not None else last_sentence(r[1])))
         if len(batch) == block:
-            out, batch = _with(out, _find(df, Items(batch), scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer, shared_words)), []
+            out, batch = _with(out, _find(df, Items(batch), scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer)), []
     if batch:
-        out = _with(out, _find(df, Items(batch), scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer, shared_words))
+        out = _with(out, _find(df, Items(batch), scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer))
     return spark.createDataFrame([], schema) if out is None else out
 
 
@@ -238,18 +246,18 @@ def _with(out: DataFrame | None, more: DataFrame) -> DataFrame:
     return more if out is None else out.unionByName(more)
 
 
-def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer, shared_words) -> DataFrame:
+def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, near, answer) -> DataFrame:
     spark = df.sparkSession
     if not len(items.vocab):
         return spark.createDataFrame([], schema)
     idf, basis = model(df, items, scratch, text, rank, extra)
     rows = (idf[:, None] * basis).astype(np.float32)
-    q = np.stack([rows[np.searchsorted(items.vocab, v)].sum(0) if len(v := np.array(w, np.uint64)[np.isin(np.array(w, np.uint64), items.vocab)]) else np.zeros(rows.shape[1], np.float32) for w in items.words])
+    q = np.stack([rows[np.searchsorted(items.vocab, np.array(w, np.uint64))].sum(0) if w else np.zeros(rows.shape[1], np.float32) for w in items.words])
     q /= np.maximum(np.linalg.norm(q, axis=1, keepdims=True), 1e-12)
-    shared = spark.sparkContext.broadcast((items, rows, q.T.copy(), _postings(items, idf)))
+    shared = spark.sparkContext.broadcast((items, rows, q.T.copy(), items.tiles(sure, near)))
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        items, rows, q, postings = shared.value
+        items, rows, q, tiles = shared.value
         masks, answers = [bits(w) for w in items.words], [bits(w) for w in items.answers]
         for b in batches:
             for s in pieces(b.column(1), SLICE):
@@ -259,12 +267,13 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                 y = x.sums(rows)
                 norm = np.sqrt(np.einsum("ij,ij->i", y, y))
                 at, item, near_by = [], [], []
-                for lo, hold in enumerate(postings):
-                    c = y @ q[:, lo * TILE : (lo + 1) * TILE]
-                    i, j = np.nonzero((c >= cosine * norm[:, None] + 1e-9) & (x.held(hold, c.shape[1]) >= shared_words))
+                for tile in tiles:
+                    c = y @ q[:, tile.items]
+                    count = x.held(tile.postings, len(tile.items), tile.reach)
+                    i, j = np.nonzero((count >= tile.sure) | (count >= tile.near) & (c >= cosine * norm[:, None] + 1e-9))
                     at.append(i)
-                    item.append(j + lo * TILE)
-                    near_by.append(c[i, j] / norm[i])
+                    item.append(tile.items[j])
+                    near_by.append(c[i, j] / np.maximum(norm[i], 1e-12))
                 at, item, near_by = np.concatenate(at), np.concatenate(item), np.concatenate(near_by)
                 doc = np.searchsorted(x.first, at, "right") - 1
                 order = np.lexsort((-near_by, item, doc))  # of each text and item, the passages by falling cosine until one passes
@@ -287,7 +296,7 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                             continue
                     a = len(items.answers[j])
                     said = common_subsequence(answers[j], a, words) / a if a else 0.0
-                    if share >= sure or said >= answer:
+                    if share >= sure or v > cosine and said >= answer:
                         best[d, j] = share, said, v
                 if best:
                     keys = list(best)

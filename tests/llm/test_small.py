@@ -257,6 +257,17 @@ def test_decontamination_tries_every_passage(spark):
     assert {(r.doc_id, r.item_id) for r in decontam.find(docs(spark, [text]), bench, Scratch(spark, "t")).collect()} == {(0, 0)}
 
 
+def test_decontamination_keeps_paraphrases_of_rare_words(spark):
+    common = [f"c{i}" for i in range(28)]
+    rare = lambda i, n: [f"r{i}x{k}" for k in range(n)]
+    mix = lambda r: [w for i in range(12) for w in (*common[2 * i : 2 * i + 2], r[i])] + common[24:]
+    bench = spark.createDataFrame([(i, " ".join(mix(rare(i, 12)))) for i in range(30)], "item_id long, text string")
+    kept = mix([*rare(0, 12)[:1], *rare(99, 11)])  # 29 of 40 words in order, one rare one among them
+    filler = " ".join(f"zz{i}" for i in range(60))
+    rows = docs(spark, [f"{filler} {' '.join(kept)} {filler}", filler])
+    assert (0, 0) in {(r.doc_id, r.item_id) for r in decontam.find(rows, bench, Scratch(spark, "t")).collect()}
+
+
 def test_pipeline(spark, sf):
     import corpus_pipeline
 
