@@ -8,14 +8,17 @@ the character before cannot belong to them (or where the last match ended), whic
 the leftmost matches as they are and keeps long runs linear.
 
 Bootstrapping.  Seeds are the base entities.  A lexical pattern is a kind and the one or
-two words before an entity.  Patterns that precede enough distinct seeds enter a graph of
-patterns and instances (the words that follow the pattern anywhere in the corpus).  Spark
+two whole words before the word in which an entity begins.  All patterns that precede enough
+distinct seeds, and whose words do so often enough of all times, enter a graph of patterns and
+instances: the base span of the kind that begins in the word after the pattern, or else the
+words there that carry digits or at signs, as many as the pattern's seeds have at most.  Spark
 scores the graph iteratively: a pattern's score is the occurrence-weighted mean of its
 instances' scores; an instance that is a seed has the score 1, another one the noisy-or of
-its patterns' scores.  Words that high-confidence patterns precede and that carry a digit
-or an at sign become new spans of the pattern's kind, unless they touch a base span.
+its patterns' scores.  Instances of high-confidence patterns that carry a digit or an at sign
+become new spans of the pattern's kind, unless they touch a base span, and seeds for further
+patterns, until no new one is admitted.
 
-Each round of bootstrapping promotes the best ``most_patterns`` patterns, so the table that
+The corpus is scanned for at most ``most_patterns`` patterns at a time, so the table that
 is broadcast to the corpus scan is bounded.  Null and empty texts have no spans; equal rows
 get equal results; an empty table gives none.
 """
@@ -39,6 +42,8 @@ PATTERNS = {
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
 }
 WORDS = r"\S+"
+#: Words up to which cues are sought as literals.
+LITERALS = 4096
 
 
 def spans(text: Column, pattern: str) -> Column:
@@ -121,10 +126,32 @@ def normal(word: Column) -> Column:
 
 
 def cues(left: Column) -> Column:
-    """The one and the two words before an entity, given the text at its left."""
-    words = F.filter(F.split(normal(left), r"\s+"), lambda w: w != "")
-    one, two = F.slice(words, -1, 1), F.slice(words, -2, 2)
-    return F.array_distinct(F.filter(F.array(F.array_join(one, " "), F.array_join(two, " ")), lambda w: w != ""))
+    """The one and the two whole words before the word in which an entity begins, given the text at its left."""
+    back = F.reverse(left)
+    one = normal(F.reverse(F.regexp_extract(back, r"^\S*+\s++(\S++)", 1)))
+    two = normal(F.reverse(F.regexp_extract(back, r"^\S*+\s++\S++\s++(\S++)", 1)))
+    return paired(two, one)
+
+
+def paired(two: Column, one: Column) -> Column:
+    """Cues of the word before and the one before that (null or empty if there is none)."""
+    return F.when(F.coalesce(one, F.lit("")) == "", F.array().cast("array<string>")).when(F.coalesce(two, F.lit("")) == "", F.array(one)).otherwise(F.array(one, F.concat_ws(" ", two, one)))
+
+
+def word_at(left: Column) -> Column:
+    """Number of the word in which an entity begins, given the text at its left."""
+    return F.regexp_count(left, F.lit(WORDS)) - F.right(left, F.lit(1)).rlike(r"\S").cast("int")
+
+
+def spaced(value: Column) -> Column:
+    return F.regexp_replace(value, r"\s+", " ")
+
+
+def run_length(words: Column) -> Column:
+    """How many of the words an instance takes: those with a digit or an at sign, up to closing punctuation; one at least."""
+    ok = F.transform(words, lambda w, i: w.rlike("[0-9@]") & ((i == 0) | ~F.coalesce(F.get(words, i - 1), F.lit("")).rlike("[.,;:!?]$")))
+    stop = F.array_position(ok, F.lit(False)).cast("int")
+    return F.when(stop == 0, F.size(words)).otherwise(F.greatest(stop - 1, F.lit(1)))
 
 
 def bare(word: Column) -> Column:
@@ -163,63 +190,94 @@ def bootstrap(
     """The base spans of every row, and doc_id, key and added spans of the rows in which patterns found more."""
     rows = df.select(F.col(row_id).alias("doc_id"), whole_text(text).alias("text"))
     keyed = rows.withColumn("key", F.xxhash64("text", F.lit(7)))
-    left = lambda x: F.col("text").substr(F.greatest(x["start"] - 47, F.lit(1)), F.least(x["start"], F.lit(48)))
-    base = scratch.table(
-        base_entities(keyed).select("doc_id", "key", "base", F.transform("base", lambda x: F.struct(x["kind"].alias("kind"), x["value"].alias("value"), cues(left(x)).alias("cues"))).alias("seeds")),
-        "base",
-    )
-    seeds = base.filter(F.size("seeds") > 0).select("doc_id", F.explode("seeds").alias("s")).select("doc_id", "s.*")
+    left = lambda x: F.col("text").substr(F.lit(1), x["start"])
+    seed = lambda x: F.struct(x["kind"].alias("kind"), spaced(x["value"]).alias("value"), x["start"].alias("start"), word_at(left(x)).alias("word"), F.size(F.split(x["value"], r"\s+")).alias("words"), cues(left(x)).alias("cues"))
+    base = scratch.table(base_entities(keyed).select("doc_id", "key", "base", F.transform("base", seed).alias("seeds")), "base")
+    seeds = base.filter(F.size("seeds") > 0).select("doc_id", "key", F.explode("seeds").alias("s")).select("doc_id", "key", "s.*")
     known = scratch.table(seeds.select("kind", F.lower("value").alias("value")).distinct(), "known")
-    supports = seeds.select("kind", "value", F.explode("cues").alias("cue")).groupBy("kind", "cue").agg(F.approx_count_distinct("value", 0.02).alias("seeds"), F.count("*").alias("hits"))
-    # The best patterns of each round are promoted; as many as the bound, whatever the corpus.
-    pool = scratch.table(supports.filter(F.col("seeds") >= min_seeds).orderBy(F.desc("seeds"), "kind", "cue").limit(most_patterns), "pool")
-
-    words = F.split(F.col("text"), r"\s+")
-    if not pool.isEmpty():
-        # How often the cues occur at all: each word and each pair of words of the corpus against the pool.
-        followed = rows.select(F.filter(words, lambda w: w != "").alias("w")).filter(F.size("w") > 1).select(F.posexplode("w"), "w").filter(F.col("pos") < F.size("w") - 1)
-        # The pool is bounded, so its cues are literal sets: each word is tested where it stands, and only counts go on.
-        cues_ = {r.cue for r in pool.select("cue").distinct().collect()}
-        pairs = {c for c in cues_ if " " in c}
-        word = followed.withColumn("last", normal(F.col("col")))
-        single = word.filter(F.col("last").isin(sorted(cues_ - pairs))).groupBy(F.col("last").alias("cue")).agg(F.count("*").alias("total"))
-        double = (
-            word.filter((F.col("pos") > 0) & F.col("last").isin(sorted({c.split(" ")[1] for c in pairs})))
-            .withColumn("cue", F.concat_ws(" ", normal(F.get(F.col("w"), F.col("pos") - 1)), "last"))
-            .filter(F.col("cue").isin(sorted(pairs)))
-            .groupBy("cue").agg(F.count("*").alias("total"))
-        )
-        totals = single.unionByName(double)
-        admitted = scratch.table(pool.join(totals, "cue").filter(F.col("hits") >= admission * F.col("total")), "admitted")
-        if not admitted.isEmpty():
-            return base, _discover(rows, keyed, known, admitted, scratch, confidence, rounds)
-    return base, None
-
-
-def _discover(rows: DataFrame, keyed: DataFrame, known: DataFrame, admitted: DataFrame, scratch: Scratch, confidence: float, rounds: int) -> DataFrame:
-    """Scores the graph of admitted patterns and their instances, and finds the new spans."""
-    cue = F.broadcast(admitted.select("kind", "cue", F.element_at(F.split("cue", " "), -1).alias("last"), F.contains("cue", F.lit(" ")).alias("two")))
-    parts = spans(F.col("text"), WORDS)
+    places = seeds.groupBy(F.col("doc_id").alias("__id"), F.col("key").alias("__key"), F.col("kind").alias("__kind"), F.col("word").alias("__word")).agg(F.min(F.struct("start", "value", "words")).alias("own"))
+    told, edges, done, hits = seeds.select("kind", "value", "words", "cues"), None, None, None
+    turn = 0
+    while True:  # each turn admits a pattern at least, and the corpus has finitely many
+        evidence = told if hits is None else told.unionByName(hits.select("kind", "value", "words", "cues"))
+        supports = evidence.withColumn("cue", F.explode("cues")).groupBy("kind", "cue").agg(F.approx_count_distinct("value", 0.02).alias("seeds"), F.count("*").alias("hits"), F.max("words").alias("words"))
+        pool = supports.filter(F.col("seeds") >= min_seeds)
+        pool = scratch.table(pool if done is None else pool.join(done, ["kind", "cue"], "left_anti"), f"pool{turn}")
+        if pool.isEmpty():
+            break
+        admitted = scratch.table(pool.join(_totals(rows, pool), "cue").filter(F.col("hits") >= admission * F.col("total")), f"admitted{turn}")
+        portion, n = [], 0
+        for r in admitted.orderBy(F.desc("seeds"), "kind", "cue").select("kind", "cue", "words").toLocalIterator():
+            portion.append(tuple(r))
+            if len(portion) == most_patterns:
+                edges, portion, n = _more(edges, _edges(keyed, places, portion, scratch, f"edges{turn}-{n}")), [], n + 1
+        if portion:
+            edges, n = _more(edges, _edges(keyed, places, portion, scratch, f"edges{turn}-{n}")), n + 1
+        if not n:
+            break
+        done = _more(done, admitted.select("kind", "cue"))
+        hits = _score(edges, known, scratch, confidence, rounds, turn)
+        turn += 1
+    return base, None if hits is None else _placed_hits(keyed, hits)
+
+
+def _more(out: DataFrame | None, more: DataFrame) -> DataFrame:
+    return more if out is None else out.unionByName(more)
+
+
+def _totals(rows: DataFrame, pool: DataFrame) -> DataFrame:
+    """cue, total: how often each cue of the pool precedes a word, by counts of words and pairs of words."""
+    few = [r[0] for r in pool.select(F.explode(F.split("cue", " ")).alias("w")).distinct().limit(LITERALS + 1).collect()]
+    word = rows.select(F.regexp_extract_all(normal(F.col("text")), F.lit(WORDS), F.lit(0)).alias("w")).filter(F.size("w") > 1).select(F.posexplode("w").alias("pos", "last"), "w").filter(F.col("pos") < F.size("w") - 1)
+    word = word.withColumn("prev", F.when(F.col("pos") > 0, F.get("w", F.col("pos") - 1)))
+    if len(few) <= LITERALS:  # spares counts of words that no cue has; the totals are the same without
+        word = word.filter(F.col("last").isin(few)).withColumn("prev", F.when(F.col("prev").isin(few), F.col("prev")))
+    counts = word.groupBy("prev", "last").agg(F.count("*").alias("n"))
+    both = counts.select(F.explode(F.when(F.col("prev").isNull(), F.array("last")).otherwise(F.array(F.col("last"), F.concat_ws(" ", "prev", "last")))).alias("cue"), "n")
+    return both.groupBy("cue").agg(F.sum("n").alias("total"))
+
+
+def _edges(keyed: DataFrame, places: DataFrame, portion: list, scratch: Scratch, name: str) -> DataFrame:
+    """Instances of a portion of patterns: doc_id, key, kind, cue, at (number of the first word), words, value and cues.
+
+    Where a base span of the pattern's kind begins in the word, it is the instance; else the words of run_length(), at
+    most as many as the pattern's seeds have.
+    """
+    cue = keyed.sparkSession.createDataFrame(portion, "kind string, cue string, words int").select("*", F.element_at(F.split("cue", " "), -1).alias("last"), F.contains("cue", F.lit(" ")).alias("two"))
     word = keyed.select("doc_id", "key", F.regexp_extract_all("text", F.lit(WORDS), F.lit(0)).alias("w")).filter(F.size("w") > 1)
     word = word.select("doc_id", "key", "w", F.posexplode("w").alias("pos", "col")).filter(F.col("pos") < F.size("w") - 1)
-    met = word.withColumn("last", normal(F.col("col"))).join(cue, "last")
-    met = met.filter(~F.col("two") | (F.concat_ws(" ", normal(F.get("w", F.col("pos") - 1)), F.col("last")) == F.col("cue")))
-    edges = scratch.table(met.select("doc_id", "key", "kind", "cue", F.col("pos") + 1, bare(F.get("w", F.col("pos") + 1))).toDF("doc_id", "key", "kind", "cue", "at", "value"), "edges")
-    graph = scratch.table(edges.groupBy("kind", "cue", F.lower("value").alias("value")).agg(F.count("*").alias("n")), "graph")
+    met = word.withColumn("last", normal(F.col("col"))).join(F.broadcast(cue), "last")
+    prev = normal(F.get("w", F.col("pos") - 1))
+    met = met.filter(~F.col("two") | (F.concat_ws(" ", prev, F.col("last")) == F.col("cue")))
+    met = met.withColumn("run", F.slice("w", F.col("pos") + 2, F.col("words"))).withColumn("words", run_length(F.col("run"))).withColumn("run", F.slice("run", F.lit(1), F.col("words")))
+    met = met.select("doc_id", "key", "kind", "cue", (F.col("pos") + 1).alias("at"), "words", bare(F.array_join("run", " ")).alias("value"), paired(F.when(F.col("pos") > 0, prev), F.col("last")).alias("cues"))
+    own = met.join(places, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("key") == F.col("__key")) & (F.col("kind") == F.col("__kind")) & (F.col("at") == F.col("__word")), "left")
+    return scratch.table(own.select("doc_id", "key", "kind", "cue", "at", F.coalesce("own.words", "words").alias("words"), F.coalesce("own.value", "value").alias("value"), "cues"), name)
+
+
+def _score(edges: DataFrame, known: DataFrame, scratch: Scratch, confidence: float, rounds: int, turn: int) -> DataFrame:
+    """Scores the graph of admitted patterns and their instances: doc_id, key, kind, at, words, value and cues of what is new."""
+    graph = scratch.table(edges.groupBy("kind", "cue", F.lower("value").alias("value")).agg(F.count("*").alias("n")), f"graph{turn}")
     score = graph.join(known.withColumn("seed", F.lit(1.0)), ["kind", "value"], "left").withColumn("score", F.coalesce("seed", F.lit(0.0)))
     for r in range(rounds):
         pattern = score.groupBy("kind", "cue").agg((F.sum(F.col("n") * F.col("score")) / F.sum("n")).alias("p"))
         doubt = score.select("kind", "cue", "value", "n", "seed").join(pattern, ["kind", "cue"])
         noisy = doubt.groupBy("kind", "value").agg((1 - F.exp(F.sum(F.log(F.greatest(1 - F.col("p"), F.lit(1e-9)))))).alias("or"))
-        score = scratch.table(doubt.join(noisy, ["kind", "value"]).select("kind", "cue", "value", "n", "seed", "p", F.coalesce("seed", F.col("or")).alias("score")), f"score{r}")
+        score = scratch.table(doubt.join(noisy, ["kind", "value"]).select("kind", "cue", "value", "n", "seed", "p", F.coalesce("seed", F.col("or")).alias("score")), f"score{turn}-{r}")
     sure = score.filter((F.col("p") >= confidence) & (F.col("score") >= confidence) & F.col("seed").isNull() & F.col("value").rlike("[0-9@]")).select("kind", "cue", "value").distinct()
     hits = edges.withColumn("low", F.lower("value")).join(sure.withColumnRenamed("value", "low"), ["kind", "cue", "low"], "left_semi")
-    hits = hits.groupBy("doc_id", "key").agg(F.collect_set(F.struct("at", "kind", "value")).alias("hits"))
-    whole = keyed.join(hits, ["doc_id", "key"]).withColumn("__w", parts)
+    return scratch.table(hits.select("doc_id", "key", "kind", "at", "words", "value", "cues").distinct(), f"hits{turn}")
+
+
+def _placed_hits(keyed: DataFrame, hits: DataFrame) -> DataFrame:
+    """doc_id, key and added spans of the hits, by the places of their words in the text."""
+    some = hits.groupBy("doc_id", "key").agg(F.collect_set(F.struct("at", "words", "kind")).alias("hits")).toDF("__id", "__key", "hits")
+    whole = keyed.join(some, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("key") == F.col("__key"))).withColumn("__w", spans(F.col("text"), WORDS))
     rank = reduce(lambda acc, k: acc.when(F.col("h.kind") == k[1], F.lit(k[0])), enumerate(KINDS), F.when(F.lit(False), F.lit(0)))
-    before = F.aggregate(F.slice("__w.found", F.lit(1), F.col("h.at")), F.lit(0), lambda a, x: a + F.length(x)) + F.aggregate(F.slice("__w.between", F.lit(1), F.col("h.at") + 1), F.lit(0), lambda a, x: a + F.length(x))
-    found = whole.select("doc_id", "key", "__w", F.explode("hits").alias("h")).select("doc_id", "key", before.alias("start"), rank.alias("rank"), F.col("h.kind").alias("kind"), F.col("h.value").alias("value"))
-    span = F.struct("start", "rank", (F.col("start") + F.length("value")).cast("int").alias("end"), "kind", "value")
+    before = lambda i: F.aggregate(F.slice("__w.found", F.lit(1), i), F.lit(0), lambda a, x: a + F.length(x)) + F.aggregate(F.slice("__w.between", F.lit(1), i + 1), F.lit(0), lambda a, x: a + F.length(x))
+    last = F.col("h.at") + F.col("h.words") - 1
+    found = whole.select("doc_id", "key", "text", "__w", F.explode("hits").alias("h")).select("doc_id", "key", "text", before(F.col("h.at")).alias("start"), rank.alias("rank"), (before(last) + F.length(bare(F.get("__w.found", last)))).cast("int").alias("end"), F.col("h.kind").alias("kind"))
+    span = F.struct("start", "rank", "end", "kind", F.col("text").substr(F.col("start") + 1, F.col("end") - F.col("start")).alias("value"))
     return found.groupBy("doc_id", "key").agg(F.array_sort(F.collect_set(span)).alias("added"))
 
 

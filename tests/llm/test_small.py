@@ -154,6 +154,20 @@ def test_pii(spark):
     assert pii.detect(docs(spark, []), Scratch(spark, "t")).count() == 0
 
 
+def test_pii_patterns_beyond_the_first(spark):
+    told = [f"see the user{i}@mail.example.com" for i in range(60)] + ["see the cat"] * 600
+    told += [f"account holder: some{i}@mail.example.com went" for i in range(20)] + ["account holder: jo4#mail9 came"]
+    told += ["login name: jo4#mail9 x"] + [f"login name: ab{i}#mail9 x" for i in range(1, 3)]
+    found = {r.doc_id: r.spans for r in pii.report(pii.detect(docs(spark, told), Scratch(spark, "t"), most_patterns=1)).collect()}
+    assert found[680] == "email:16:25" and found[682] == ""
+
+
+def test_pii_patterns_of_spaced_values(spark):
+    told = [f"my own {'x' * 60}: +1 (555) 555-1{i:03d} please" for i in range(30)] + [f"my own {'x' * 60}: 555 123 4567, 2 of"]
+    found = {r.doc_id: r.spans for r in pii.report(pii.detect(docs(spark, told), Scratch(spark, "t"))).collect()}
+    assert found[30] == "phone:69:81"
+
+
 def test_near_duplicates(spark):
     rng = np.random.default_rng(1)
     base, texts = [f"w{i}" for i in range(146)], list(ODD)
