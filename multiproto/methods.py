@@ -358,9 +358,8 @@ def _fit(spark, sf: str, name: str, method: str, **options) -> tuple:
     return res, truth, time.perf_counter() - t
 
 
-#: Caps of the inner and outer passes in the catalogue's runs over the tables, so that each stays short.
+#: Caps of the inner and outer passes in the experiments, so that each stays short.
 CAPS = {"max_outer": 4, "max_inner": 40}
-_HEAVY = {"lineitem", "lineitem_codes"}
 
 
 def _labels_of(spark, sf, name, method, **o):
@@ -368,9 +367,15 @@ def _labels_of(spark, sf, name, method, **o):
     return spark.createDataFrame(list(zip(res.ids.tolist(), res.labels.tolist())), "id long, cluster int")
 
 
+def _table_fit(spark, sf, name):
+    """id, cluster and the fit's flag (empty if it has converged), by the engine's own limits."""
+    res, _, _ = _fit(spark, sf, name, "block")
+    return spark.createDataFrame(list(zip(res.ids.tolist(), res.labels.tolist())), "id long, cluster int").withColumn("flag", F.lit(res.flag))
+
+
 for _n in features.WORKLOADS:
     if _n != "arcs":
-        query(f"fit_{_n}")(lambda s, d, n=_n: _labels_of(s, d, n, "block", **(CAPS | ({"max_outer": 1, "max_inner": 8} if n in _HEAVY else {}))))
+        query(f"fit_{_n}")(lambda s, d, n=_n: _table_fit(s, d, n))
 
 
 def _recovered(method: str, **o):

@@ -63,6 +63,13 @@ def test_workload_reads_long_texts_whole(spark, tmp_path):
     assert np.abs(a - b).max() > 0.1
 
 
+def test_table_fits_return_their_flag(spark, sf):
+    out = workloads.queries()["fit_part"](spark, sf)
+    assert out.columns == ["id", "cluster", "flag"]
+    (flag,) = [r.flag for r in out.select("flag").distinct().collect()]
+    assert flag in ("not_converged", "max_outer") or out.select("cluster").distinct().count() == 25
+
+
 def test_entry(spark, sf):
     assert workloads.entry(spark, sf).count() == 200
 
