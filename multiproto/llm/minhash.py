@@ -234,15 +234,15 @@ def components(pairs: DataFrame, scratch: Scratch, name: str = "labels") -> Data
 
 
 def classes(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "doc_id", **options) -> DataFrame:
-    """doc_id, node, class_id and n_links (links of its text to different texts) of every row."""
+    """doc_id, node, class_id and n_verified (links of its text that were verified: with leaders, and between classes; not all similar texts) of every row."""
     members, found = links(df, scratch, text, row_id, **options)
     first = members.filter(F.col("node").isNotNull()).groupBy("node").agg(F.min("doc_id").alias("own"))
     label = components(found, scratch)
-    n = found.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("n_links"))
+    n = found.select(F.explode(F.array("a", "b")).alias("node")).groupBy("node").agg(F.count("*").alias("n_verified"))
     named = first.join(label, "node").groupBy("label").agg(F.min("own").alias("class"))
-    linked = label.join(named, "label").join(n, "node").select("node", "class", "n_links")
-    whole = scratch.table(first.join(linked, "node", "left").select("node", F.coalesce("class", "own").alias("class"), F.coalesce("n_links", F.lit(0)).alias("n_links")), "classes")
-    return members.join(whole, "node", "left").select("doc_id", "node", F.coalesce("class", "doc_id").alias("class_id"), F.coalesce("n_links", F.lit(0)).cast("long").alias("n_links"))
+    linked = label.join(named, "label").join(n, "node").select("node", "class", "n_verified")
+    whole = scratch.table(first.join(linked, "node", "left").select("node", F.coalesce("class", "own").alias("class"), F.coalesce("n_verified", F.lit(0)).alias("n_verified")), "classes")
+    return members.join(whole, "node", "left").select("doc_id", "node", F.coalesce("class", "doc_id").alias("class_id"), F.coalesce("n_verified", F.lit(0)).cast("long").alias("n_verified"))
 
 
 def dedupe(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "doc_id", **options) -> DataFrame:

@@ -23,7 +23,7 @@ def op2_bootstrapped(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op3_prob_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "near")
-    return scratch.keep_for(minhash.classes(documents(spark, sf_dir), scratch).select("doc_id", "class_id", "n_links"))
+    return scratch.keep_for(minhash.classes(documents(spark, sf_dir), scratch).select("doc_id", "class_id", "n_verified"))
 
 
 def op4_digest_cache(spark: SparkSession, sf_dir: str) -> DataFrame:

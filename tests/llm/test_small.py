@@ -195,6 +195,10 @@ def test_near_duplicates(spark):
     assert minhash.classes(docs(spark, []), Scratch(spark, "t")).count() == 0
 
 
+def test_near_duplicate_columns(spark):
+    assert minhash.classes(docs(spark, ["one two three four five six"] * 2), Scratch(spark, "t")).columns == ["doc_id", "node", "class_id", "n_verified"]
+
+
 def test_signatures_estimate_probability_jaccard():
     rng = np.random.default_rng(2)
     items = rng.integers(1, 1 << 62, 60, dtype=np.uint64)
