@@ -3,23 +3,26 @@
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
-import weakref
-from collections.abc import Iterator
+from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-_stale: list[tuple[SparkSession, str]] = []
+#: Folders of scratch tables that are not released yet.
+_open: dict[str, SparkSession] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The shared folder that the session names; a local one only where it names none (tests)."""
+    """The shared folder that the session names; a local one only where it names none and the master is local (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
         found = tempfile.mkdtemp(prefix="multiproto-")
         spark.sparkContext.setCheckpointDir(found)
     return found
@@ -32,30 +35,48 @@ def remove(spark: SparkSession, path: str) -> None:
 
 
 class Scratch:
-    """A folder of written tables that cut lineage; it goes some time after the result that reads it."""
+    """A folder of written tables that cut lineage.
+
+    Operators drop what later steps do not read.  What a result reads stays until release(), the end of a with block
+    over the scratch, or the end of the program, whichever comes first; never until some object is collected.
+    """
 
     def __init__(self, spark: SparkSession, name: str):
-        while _stale:
-            remove(*_stale.pop())
-        self.spark = spark
+        self.spark, self.names = spark, []
         self.path = f"{shared_dir(spark)}/multiproto-{name}-{uuid.uuid4().hex}"
+        _open[self.path] = spark
 
     def table(self, df: DataFrame, name: str) -> DataFrame:
         """df, written once and read back: later steps and lost executors start from the files."""
         at = f"{self.path}/{name}"
         df.write.parquet(at)
+        self.names.append(name)
         return self.spark.read.schema(df.schema).parquet(at)
 
-    def drop(self, name: str) -> None:
-        remove(self.spark, f"{self.path}/{name}")
+    def drop(self, *names: str) -> None:
+        for n in names:
+            remove(self.spark, f"{self.path}/{n}")
+            self.names.remove(n)
+
+    def keep_only(self, *names: str) -> None:
+        """Drops all tables but these."""
+        self.drop(*[n for n in self.names if n not in names])
+
+    def release(self) -> None:
+        """Removes the folder; results that read it end here."""
+        self.names = []
+        if _open.pop(self.path, None) is not None:
+            remove(self.spark, self.path)
 
-    def keep_for(self, df: DataFrame) -> DataFrame:
-        weakref.finalize(df, _stale.append, (self.spark, self.path)).atexit = False
-        return df
+    def __enter__(self) -> Scratch:
+        return self
+
+    def __exit__(self, *_) -> None:
+        self.release()
 
 
 def _sweep() -> None:
-    for spark, path in _stale:
+    for path, spark in _open.items():
         try:
             remove(spark, path)
         except Exception:  # noqa: BLE001  the session may be gone by now
@@ -65,6 +86,17 @@ def _sweep() -> None:
 atexit.register(_sweep)
 
 
+def fresh(taken: Iterable[str], *wanted: str) -> list[str]:
+    """The wanted names, changed where a column has them already (in any case of letters)."""
+    held, out = {c.lower() for c in taken}, []
+    for w in wanted:
+        while w.lower() in held:
+            w += "_"
+        held.add(w.lower())
+        out.append(w)
+    return out
+
+
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/documents.parquet")
 

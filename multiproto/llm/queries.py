@@ -12,24 +12,21 @@ from .common import Scratch, documents
 
 
 def op1_latent(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scratch = Scratch(spark, "leaks")
-    return scratch.keep_for(decontam.find(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), scratch))
+    return decontam.find(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"), Scratch(spark, "leaks"))
 
 
 def op2_bootstrapped(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scratch = Scratch(spark, "pii")
-    return scratch.keep_for(pii.report(pii.detect(documents(spark, sf_dir), scratch)))
+    return pii.report(pii.detect(documents(spark, sf_dir), Scratch(spark, "pii")))
 
 
 def op3_prob_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scratch = Scratch(spark, "near")
-    return scratch.keep_for(minhash.classes(documents(spark, sf_dir), scratch).select("doc_id", "class_id", "n_verified"))
+    return minhash.classes(documents(spark, sf_dir), Scratch(spark, "near")).select("doc_id", "class_id")
 
 
 def op4_digest_cache(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "counts")
     n = tokencount.count_tokens(documents(spark, sf_dir), f"{scratch.path}/cache", scratch)
-    return scratch.keep_for(n.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 512).alias("over_limit")))
+    return n.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 512).alias("over_limit"))
 
 
 def _remainder(n: int):
@@ -62,7 +59,7 @@ def op8_attention(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op9_rans(spark: SparkSession, sf_dir: str) -> DataFrame:
     scratch = Scratch(spark, "tokens")
     rans.write(documents(spark, sf_dir), f"{scratch.path}/file")
-    return scratch.keep_for(rans.read(spark, f"{scratch.path}/file", with_ids=False))
+    return rans.read(spark, f"{scratch.path}/file", with_ids=False)
 
 
 def op10_longest_first(spark: SparkSession, sf_dir: str) -> DataFrame:

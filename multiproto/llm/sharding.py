@@ -75,4 +75,4 @@ def shard(df: DataFrame, text: str = "text", row_id: str = "doc_id", shards: int
         (F.col("start") + F.col("n") - 1).alias("slot"),
         F.lit(None).cast("int").alias("grown_shard"),
     )
-    return scratch.keep_for(out)
+    return out

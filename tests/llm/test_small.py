@@ -12,7 +12,6 @@ from pyspark.sql import functions as F
 from multiproto.llm import bpe, decontam, langid, minhash, pii, quality, rans, sharding, tokencount, topk
 from multiproto.llm.common import Scratch, tokenizer_file
 from multiproto.llm.wordbpe import WordBpe
-from multiproto.llm.words import counted, windows, word_hashes
 
 ODD = [None, "", "   ", "a", "a<|endoftext|>b", "İSTANBUL ΑΣ Σ", "don't  x\x1cy", "é é", "🎉" * 50, "w" * 5000, "one two three four", "one two three four", " 　\n\t"]
 EMPTY = "doc_id long, text string, lang string, source string, n_chars long"
@@ -177,14 +176,11 @@ def test_near_duplicates(spark):
             w[rng.integers(0, 146)] = f"x{rng.integers(0, 10**6)}"
         texts.append(" ".join(w))
     texts += [texts[-1], texts[-1].upper(), "line one two three four five\n" * 30, "line one two three four five\n" * 31]
-    h, ends = word_hashes(texts)
-    d, s, w = counted(*windows(h, ends, 5))
-    cut = np.searchsorted(d, np.arange(len(texts) + 1))
-    packed = [((s[i:j] >> np.uint64(16)) << np.uint64(16)) | w[i:j].astype(np.uint64) for i, j in zip(cut[:-1], cut[1:])]
+    packed = [(np.frombuffer(h, "<u8"), np.frombuffer(w, "<u4")) for h, w in minhash.shingle_sets(texts)]
     top = list(range(len(texts)))
     for i in range(len(texts)):
         for j in range(i):
-            if len(packed[i]) and minhash.similarity(packed[i], packed[j]) >= 0.8:
+            if len(packed[i][0]) and minhash.similarity(*packed[i], *packed[j]) >= 0.8:
                 a, b = top[i], top[j]
                 top = [min(a, b) if t in (a, b) else t for t in top]
     got = {r.doc_id: r.class_id for r in minhash.classes(docs(spark, texts), Scratch(spark, "t")).collect()}
@@ -196,7 +192,7 @@ def test_near_duplicates(spark):
 
 
 def test_near_duplicate_columns(spark):
-    assert minhash.classes(docs(spark, ["one two three four five six"] * 2), Scratch(spark, "t")).columns == ["doc_id", "node", "class_id", "n_verified"]
+    assert minhash.classes(docs(spark, ["one two three four five six"] * 2), Scratch(spark, "t")).columns == ["doc_id", "node", "class_id"]
 
 
 def test_signatures_estimate_probability_jaccard():
