@@ -26,20 +26,17 @@ def language_id(spark, docs, sf_dir):
 
 def near_dedup(spark, docs, sf_dir):
     """Keeps one document, that of the smallest id, of each class of near duplicates."""
-    scratch = Scratch(spark, "dedup")
-    return scratch.keep_for(minhash.dedupe(docs, scratch))
+    return minhash.dedupe(docs, Scratch(spark, "dedup"))
 
 
 def decontaminate(spark, docs, sf_dir):
     """Drops documents that hold a benchmark item."""
-    scratch = Scratch(spark, "clean")
-    return scratch.keep_for(decontam.clean(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), scratch))
+    return decontam.clean(docs, spark.read.parquet(f"{sf_dir}/benchmark.parquet"), Scratch(spark, "clean"))
 
 
 def mask_pii(spark, docs, sf_dir):
     """Replaces personal data by its kind."""
-    scratch = Scratch(spark, "mask")
-    return scratch.keep_for(pii.mask(docs, scratch))
+    return pii.mask(docs, Scratch(spark, "mask"))
 
 
 def encode(spark, docs, sf_dir):
@@ -68,4 +65,4 @@ def run(spark, sf_dir):
         if i:
             scratch.drop(f"{i - 1}-{STAGES[i - 1][0]}")
         docs = out
-    return scratch.keep_for(docs)
+    return docs
