@@ -17,6 +17,8 @@ the item; from ``near`` on it does if the cosine allows and the answer, too, is
 ``answer`` of its words): paraphrases keep the answer.  Where the benchmark has no answer
 column, the last sentence of an item is its answer.
 
+Texts of any length are searched whole, in stripes of passages.  An empty table or an empty
+benchmark gives an empty result; columns of any name may stand beside the text.
 Nothing is shuffled but the partial sums.  The benchmark is sent to the executors in blocks
 of at most ``block`` items.  Null and empty texts and items match nothing; an item matches
 a text once (at the passage of the best cosine that passes); equal rows get equal results.
@@ -32,15 +34,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, pieces, whole_text
+from .common import Scratch, fresh, pieces, whole_text
 from .words import word_hashes
 
 PASSAGE = 32
 HALF = PASSAGE // 2
 #: Words in more than this share of the items (and in over three) are not counted before the word check; bytes of text in a step.
 COMMON, SLICE = 0.05, 400_000
-#: Items that a batch is compared with at a time.
-TILE = 512
+#: Items and passages that are compared at a time, whatever the length of a text.
+TILE, STRIPE = 512, 4096
 
 
 def common_subsequence(item: dict[int, int], size: int, words: list[int]) -> int:
@@ -81,15 +83,17 @@ class Halves:
         if self.total:
             self.last[(self.first + self.count - 1)[self.count > 0]] = True
 
-    def held(self, postings: tuple[np.ndarray, np.ndarray], items: int, reach: int) -> np.ndarray:
-        """Bound of the counted words of each item in a passage and the ``reach`` halves at its sides (passages x items)."""
-        start, item = postings
-        n = start[self.column + 1] - start[self.column]
-        at = np.repeat(start[self.column] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
-        total = np.zeros((self.total + 2 * reach + 2, items), np.int32)  # over a text's border it holds at most too much
-        total[reach + 1 : reach + 1 + self.total] = np.bincount(np.repeat(self.half, n) * items + item[at], minlength=self.total * items).reshape(self.total, items)
+    def held(self, postings: tuple[np.ndarray, np.ndarray], items: int, reach: int, lo: int, hi: int) -> np.ndarray:
+        """Bound of the counted words of each item in passages lo to hi and the ``reach`` halves at their sides (passages x items)."""
+        first, size = lo - reach, hi - lo + 2 * reach + 1
+        a, b = np.searchsorted(self.half, [max(first, 0), first + size])
+        column, (start, item) = self.column[a:b], postings
+        n = start[column + 1] - start[column]
+        at = np.repeat(start[column] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+        total = np.zeros((size + 1, items), np.int32)  # over a text's border it holds at most too much
+        total[1:] = np.bincount(np.repeat(self.half[a:b] - first, n) * items + item[at], minlength=size * items).reshape(size, items)
         np.cumsum(total, 0, out=total)
-        return total[2 * reach + 2 :] - total[: self.total]
+        return total[2 * reach + 2 :] - total[: hi - lo]
 
     def sums(self, rows: np.ndarray) -> np.ndarray:
         """Sums of rows[column] over passages; passage p is half p and the next one of the same text."""
@@ -267,13 +271,14 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                 y = x.sums(rows)
                 norm = np.sqrt(np.einsum("ij,ij->i", y, y))
                 at, item, near_by = [], [], []
-                for tile in tiles:
-                    c = y @ q[:, tile.items]
-                    count = x.held(tile.postings, len(tile.items), tile.reach)
-                    i, j = np.nonzero((count >= tile.sure) | (count >= tile.near) & (c >= cosine * norm[:, None] + 1e-9))
-                    at.append(i)
+                for tile, lo in ((t, lo) for t in tiles for lo in range(0, x.total, STRIPE)):
+                    hi = min(lo + STRIPE, x.total)
+                    c = y[lo:hi] @ q[:, tile.items]
+                    count = x.held(tile.postings, len(tile.items), tile.reach, lo, hi)
+                    i, j = np.nonzero((count >= tile.sure) | (count >= tile.near) & (c >= cosine * norm[lo:hi, None] + 1e-9))
+                    at.append(lo + i)
                     item.append(tile.items[j])
-                    near_by.append(c[i, j] / np.maximum(norm[i], 1e-12))
+                    near_by.append(c[i, j] / np.maximum(norm[lo + i], 1e-12))
                 at, item, near_by = np.concatenate(at), np.concatenate(item), np.concatenate(near_by)
                 doc = np.searchsorted(x.first, at, "right") - 1
                 order = np.lexsort((-near_by, item, doc))  # of each text and item, the passages by falling cosine until one passes
@@ -310,6 +315,8 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
 
 
 def clean(df: DataFrame, benchmark: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "doc_id", **options) -> DataFrame:
-    """df without the rows that hold a benchmark item."""
-    held = scratch.table(find(df, benchmark, scratch, text, row_id, **options).select(F.col("doc_id").alias("__id")).distinct(), "held")
-    return df.join(held, F.col(row_id).eqNullSafe(F.col("__id")), "left_anti")
+    """df without the rows that hold a benchmark item; of repeated ids, all rows go if one holds an item."""
+    (own,) = fresh(df.columns, "held_id")
+    held = scratch.table(find(df, benchmark, scratch, text, row_id, **options).select(F.col("doc_id").alias(own)).distinct(), "held")
+    scratch.keep_only("held")
+    return df.join(held, F.col(f"`{row_id}`").eqNullSafe(F.col(own)), "left_anti")
