@@ -7,7 +7,8 @@ alternate, so running sums of their lengths are the offsets.  Matches may only b
 the character before cannot belong to them (or where the last match ended), which leaves
 the leftmost matches as they are and keeps long runs linear.
 
-Bootstrapping.  Seeds are the base entities.  A lexical pattern is a kind and the one or
+Bootstrapping.  Seeds are the base entities and secrets (bare words of 32 to 64 hexadecimal
+digits, lower case); the spans of secrets that touch no base span are added ones.  A lexical pattern is a kind and the one or
 two whole words before the word in which an entity begins.  All patterns that precede enough
 distinct seeds, and whose words do so often enough of all times, enter a graph of patterns and
 instances: the base span of the kind that begins in the word after the pattern, or else the
@@ -19,8 +20,9 @@ become new spans of the pattern's kind, unless they touch a base span, and seeds
 patterns, until no new one is admitted.
 
 The corpus is scanned for at most ``most_patterns`` patterns at a time, so the table that
-is broadcast to the corpus scan is bounded.  Null and empty texts have no spans; equal rows
-get equal results; an empty table gives none.
+is broadcast to the corpus scan is bounded.  Null and empty texts have no spans; a null id is
+an id; equal rows get equal results; very long texts are read whole, and work is linear in their
+words; an empty table gives none.  Columns of any name may stand beside the text.
 """
 
 from __future__ import annotations
@@ -30,9 +32,12 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, whole_text
+from .common import Scratch, fresh, whole_text
 
 KINDS = ("email", "ip", "card", "phone")
+#: Kinds whose seeds are no base entities; their spans are among the added ones.
+MORE = ("secret",)
+ALL = KINDS + MORE
 _USER = "A-Za-z0-9._%+-"
 #: Possessive groups and start conditions keep the matches of the plain patterns (see above).
 PATTERNS = {
@@ -40,6 +45,7 @@ PATTERNS = {
     "ip": r"(?:\G|(?<![0-9]))[0-9]++(?:\.[0-9]++){3}",
     "card": r"[0-9](?:[\x20-]?[0-9])++",
     "phone": r"\+[0-9][\x20().0-9-]+[0-9]",
+    "secret": r"(?<![A-Za-z0-9])(?=[a-f]*+[0-9])[0-9a-f]{32,64}+(?![A-Za-z0-9])",
 }
 WORDS = r"\S+"
 #: Words up to which cues are sought as literals.
@@ -103,17 +109,20 @@ def _count(kind: str) -> Column:
     return F.size(F.filter("base", lambda x: x["kind"] == kind)).cast("long").alias(f"n_{kind}")
 
 
-def base_entities(df: DataFrame, text: str = "text") -> DataFrame:
-    """df with the column base: array of (start, rank, end, kind, value) by start, then kind as listed."""
-    t = F.col(text)
-    might = {"email": F.contains(t, F.lit("@")), "ip": t.rlike(r"[0-9]\.[0-9]"), "card": t.rlike("[0-9]"), "phone": F.contains(t, F.lit("+"))}
+def base_entities(df: DataFrame, text: str = "text", base: str = "base", more: str = "more") -> DataFrame:
+    """df with the columns base and more (base kinds; the others' spans clear of them): arrays of (start, rank, end, kind, value) by start, then kind as listed."""
+    t = F.col(f"`{text}`")
+    hexa = t.rlike("[0-9a-f]{32}")
+    might = {"email": F.contains(t, F.lit("@")), "ip": t.rlike(r"[0-9]\.[0-9]"), "card": t.rlike("[0-9]"), "phone": F.contains(t, F.lit("+")), "secret": hexa}
+    raw, at = fresh([*df.columns, base, more], *[f"raw_{k}" for k in ALL]), fresh([*df.columns, base, more], *[f"at_{k}" for k in ALL])
     out = df
-    for k in KINDS:
-        out = out.withColumn(f"__raw_{k}", F.when(might[k], spans(t, PATTERNS[k])))
-    for r, k in enumerate(KINDS):
-        out = out.withColumn(f"__at_{k}", _checked(F.col(f"__raw_{k}"), r, k))
-    out = out.withColumn("base", F.array_sort(F.concat(*[F.col(f"__at_{k}") for k in KINDS])))
-    return out.drop(*[f"__raw_{k}" for k in KINDS], *[f"__at_{k}" for k in KINDS])
+    for k, c in zip(ALL, raw):
+        out = out.withColumn(c, F.when(might[k], spans(t, PATTERNS[k])))
+    for r, (k, c, a) in enumerate(zip(ALL, raw, at)):
+        out = out.withColumn(a, _checked(F.col(c), r, k))
+    out = out.withColumn(base, F.array_sort(F.concat(*[F.col(a) for a in at[: len(KINDS)]])))
+    out = out.withColumn(more, clear_of(F.array_sort(F.concat(*[F.col(a) for a in at[len(KINDS) :]])), F.col(base)))
+    return out.drop(*raw, *at)
 
 
 def listed(c: Column) -> Column:
@@ -166,9 +175,13 @@ def detect(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "d
     """doc_id, key (hash of the text), base and added spans of every row; options as for bootstrap()."""
     base, added = bootstrap(df, scratch, text, row_id, **options)
     if added is None:
-        return base.select("doc_id", "key", "base", F.array().cast(SPANS).alias("added"))
+        return base.select("doc_id", "key", "base", F.col("more").alias("added"))
     some = base.join(added, base["doc_id"].eqNullSafe(added["doc_id"]) & (base["key"] == added["key"]), "left")
-    return some.select(base["doc_id"], base["key"], "base", clear_of(F.col("added"), F.col("base")).alias("added"))
+    return some.select(base["doc_id"], base["key"], "base", all_added(F.col("added"), F.col("base"), F.col("more")).alias("added"))
+
+
+def all_added(added: Column, base: Column, more: Column) -> Column:
+    return F.array_sort(F.concat(more, clear_of(added, F.concat(base, more))))
 
 
 def clear_of(added: Column, base: Column) -> Column:
@@ -192,7 +205,7 @@ def bootstrap(
     keyed = rows.withColumn("key", F.xxhash64("text", F.lit(7)))
     left = lambda x: F.col("text").substr(F.lit(1), x["start"])
     seed = lambda x: F.struct(x["kind"].alias("kind"), spaced(x["value"]).alias("value"), x["start"].alias("start"), word_at(left(x)).alias("word"), F.size(F.split(x["value"], r"\s+")).alias("words"), cues(left(x)).alias("cues"))
-    base = scratch.table(base_entities(keyed).select("doc_id", "key", "base", F.transform("base", seed).alias("seeds")), "base")
+    base = scratch.table(base_entities(keyed).select("doc_id", "key", "base", "more", F.transform(F.concat("base", "more"), seed).alias("seeds")), "base")
     seeds = base.filter(F.size("seeds") > 0).select("doc_id", "key", F.explode("seeds").alias("s")).select("doc_id", "key", "s.*")
     known = scratch.table(seeds.select("kind", F.lower("value").alias("value")).distinct(), "known")
     places = seeds.groupBy(F.col("doc_id").alias("__id"), F.col("key").alias("__key"), F.col("kind").alias("__kind"), F.col("word").alias("__word")).agg(F.min(F.struct("start", "value", "words")).alias("own"))
@@ -228,9 +241,13 @@ def _more(out: DataFrame | None, more: DataFrame) -> DataFrame:
 def _totals(rows: DataFrame, pool: DataFrame) -> DataFrame:
     """cue, total: how often each cue of the pool precedes a word, by counts of words and pairs of words."""
     few = [r[0] for r in pool.select(F.explode(F.split("cue", " ")).alias("w")).distinct().limit(LITERALS + 1).collect()]
-    word = rows.select(F.regexp_extract_all(normal(F.col("text")), F.lit(WORDS), F.lit(0)).alias("w")).filter(F.size("w") > 1).select(F.posexplode("w").alias("pos", "last"), "w").filter(F.col("pos") < F.size("w") - 1)
-    word = word.withColumn("prev", F.when(F.col("pos") > 0, F.get("w", F.col("pos") - 1)))
+    words = rows.select(F.regexp_extract_all(normal(F.col("text")), F.lit(WORDS), F.lit(0)).alias("w")).filter(F.size("w") > 1)
+    some = F.lit(True)
     if len(few) <= LITERALS:  # spares counts of words that no cue has; the totals are the same without
+        some = F.size(F.array_intersect("w", F.lit(few))) > 0
+    pair = F.transform(F.slice("w", F.lit(1), F.size("w") - 1), lambda x, i: F.struct(x.alias("last"), F.when(i > 0, F.get("w", i - 1)).alias("prev")))
+    word = words.filter(some).select(F.explode(pair).alias("p")).select("p.*")
+    if len(few) <= LITERALS:
         word = word.filter(F.col("last").isin(few)).withColumn("prev", F.when(F.col("prev").isin(few), F.col("prev")))
     counts = word.groupBy("prev", "last").agg(F.count("*").alias("n"))
     both = counts.select(F.explode(F.when(F.col("prev").isNull(), F.array("last")).otherwise(F.array(F.col("last"), F.concat_ws(" ", "prev", "last")))).alias("cue"), "n")
@@ -244,13 +261,13 @@ def _edges(keyed: DataFrame, places: DataFrame, portion: list, scratch: Scratch,
     most as many as the pattern's seeds have.
     """
     cue = keyed.sparkSession.createDataFrame(portion, "kind string, cue string, words int").select("*", F.element_at(F.split("cue", " "), -1).alias("last"), F.contains("cue", F.lit(" ")).alias("two"))
-    word = keyed.select("doc_id", "key", F.regexp_extract_all("text", F.lit(WORDS), F.lit(0)).alias("w")).filter(F.size("w") > 1)
-    word = word.select("doc_id", "key", "w", F.posexplode("w").alias("pos", "col")).filter(F.col("pos") < F.size("w") - 1)
-    met = word.withColumn("last", normal(F.col("col"))).join(F.broadcast(cue), "last")
-    prev = normal(F.get("w", F.col("pos") - 1))
-    met = met.filter(~F.col("two") | (F.concat_ws(" ", prev, F.col("last")) == F.col("cue")))
-    met = met.withColumn("run", F.slice("w", F.col("pos") + 2, F.col("words"))).withColumn("words", run_length(F.col("run"))).withColumn("run", F.slice("run", F.lit(1), F.col("words")))
-    met = met.select("doc_id", "key", "kind", "cue", (F.col("pos") + 1).alias("at"), "words", bare(F.array_join("run", " ")).alias("value"), paired(F.when(F.col("pos") > 0, prev), F.col("last")).alias("cues"))
+    lasts, longest = sorted({c.split(" ")[-1] for _, c, _ in portion}), max(n for _, _, n in portion)
+    words = keyed.select("doc_id", "key", F.regexp_extract_all("text", F.lit(WORDS), F.lit(0)).alias("w")).filter(F.size("w") > 1)
+    near = F.transform(F.slice("w", F.lit(1), F.size("w") - 1), lambda x, i: F.struct(i.alias("pos"), normal(x).alias("last"), F.when(i > 0, normal(F.get("w", i - 1))).alias("prev"), F.slice("w", i + 2, F.lit(longest)).alias("run")))
+    word = words.select("doc_id", "key", F.explode(F.filter(near, lambda x: x["last"].isin(lasts))).alias("p")).select("doc_id", "key", "p.*")
+    met = word.join(F.broadcast(cue), "last").filter(~F.col("two") | (F.concat_ws(" ", "prev", "last") == F.col("cue")))
+    met = met.withColumn("run", F.slice("run", F.lit(1), F.col("words"))).withColumn("words", run_length(F.col("run"))).withColumn("run", F.slice("run", F.lit(1), F.col("words")))
+    met = met.select("doc_id", "key", "kind", "cue", (F.col("pos") + 1).alias("at"), "words", bare(F.array_join("run", " ")).alias("value"), paired(F.col("prev"), F.col("last")).alias("cues"))
     own = met.join(places, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("key") == F.col("__key")) & (F.col("kind") == F.col("__kind")) & (F.col("at") == F.col("__word")), "left")
     return scratch.table(own.select("doc_id", "key", "kind", "cue", "at", F.coalesce("own.words", "words").alias("words"), F.coalesce("own.value", "value").alias("value"), "cues"), name)
 
@@ -273,7 +290,7 @@ def _placed_hits(keyed: DataFrame, hits: DataFrame) -> DataFrame:
     """doc_id, key and added spans of the hits, by the places of their words in the text."""
     some = hits.groupBy("doc_id", "key").agg(F.collect_set(F.struct("at", "words", "kind")).alias("hits")).toDF("__id", "__key", "hits")
     whole = keyed.join(some, F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("key") == F.col("__key"))).withColumn("__w", spans(F.col("text"), WORDS))
-    rank = reduce(lambda acc, k: acc.when(F.col("h.kind") == k[1], F.lit(k[0])), enumerate(KINDS), F.when(F.lit(False), F.lit(0)))
+    rank = reduce(lambda acc, k: acc.when(F.col("h.kind") == k[1], F.lit(k[0])), enumerate(ALL), F.when(F.lit(False), F.lit(0)))
     before = lambda i: F.aggregate(F.slice("__w.found", F.lit(1), i), F.lit(0), lambda a, x: a + F.length(x)) + F.aggregate(F.slice("__w.between", F.lit(1), i + 1), F.lit(0), lambda a, x: a + F.length(x))
     last = F.col("h.at") + F.col("h.words") - 1
     found = whole.select("doc_id", "key", "text", "__w", F.explode("hits").alias("h")).select("doc_id", "key", "text", before(F.col("h.at")).alias("start"), rank.alias("rank"), (before(last) + F.length(bare(F.get("__w.found", last)))).cast("int").alias("end"), F.col("h.kind").alias("kind"))
@@ -282,8 +299,9 @@ def _placed_hits(keyed: DataFrame, hits: DataFrame) -> DataFrame:
 
 
 def report(found: DataFrame) -> DataFrame:
-    """doc_id, counts of base entities by kind, base_sha256 and all spans."""
-    return found.select("doc_id", *map(_count, KINDS), F.sha2(listed(F.col("base")), 256).alias("base_sha256"), listed(F.array_sort(F.concat("base", "added"))).alias("spans"))
+    """doc_id, counts of base entities by kind, base_sha256, all spans and their number."""
+    both = F.array_sort(F.concat("base", "added"))
+    return found.select("doc_id", *map(_count, KINDS), F.sha2(listed(F.col("base")), 256).alias("base_sha256"), listed(both).alias("spans"), F.size(both).cast("long").alias("n_spans"))
 
 
 def mask(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "doc_id", **options) -> DataFrame:
@@ -293,14 +311,16 @@ def mask(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "doc
     so texts are shuffled only if patterns have added spans.  A null text stays null.
     """
     _, added = bootstrap(df, scratch, text, row_id, **options)
-    t, names = whole_text("__t"), df.columns
-    own = base_entities(df.select(*[F.col(f"`{c}`") for c in names], F.col(text).alias("__t")).withColumnRenamed("base", "__base") if "base" in names else df.select("*", F.col(text).alias("__t")), "__t")
+    names = df.columns
+    plain, base, more, put, key, mark, hit = fresh(names, "plain", "base", "more", "put", "key_of", "id_of", "hit")
+    t = whole_text(plain)
+    own = base_entities(df.withColumn(plain, F.col(f"`{text}`")), plain, base, more)
     if added is None:
-        own = own.withColumn("__spans", F.col("base"))
+        own = own.withColumn(put, F.array_sort(F.concat(base, more)))
     else:
-        more = added.select(F.col("doc_id").alias("__id"), F.col("key").alias("__key"), F.col("added").alias("__added"))
-        own = own.join(more, F.col(row_id).eqNullSafe(F.col("__id")) & (F.xxhash64(t, F.lit(7)) == F.col("__key")), "left")
-        own = own.withColumn("__spans", F.array_sort(F.concat("base", clear_of(F.col("__added"), F.col("base")))))
+        extra = added.select(F.col("doc_id").alias(mark), F.col("key").alias(key), F.col("added").alias(hit))
+        own = own.join(extra, F.col(f"`{row_id}`").eqNullSafe(F.col(mark)) & (F.xxhash64(t, F.lit(7)) == F.col(key)), "left")
+        own = own.withColumn(put, F.array_sort(F.concat(F.col(base), all_added(F.col(hit), F.col(base), F.col(more)))))
     start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
 
     def step(acc: Column, x: Column) -> Column:
@@ -311,6 +331,6 @@ def mask(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "doc
             F.when(over, acc["out"]).otherwise(F.concat(acc["out"], F.array(gap, F.concat(F.lit("<"), x["kind"], F.lit(">"))))).alias("out"),
         )
 
-    put = F.aggregate("__spans", start, step, lambda acc: F.concat(F.array_join(acc["out"], ""), t.substr(acc["at"] + 1, F.length(t))))
-    new = F.when(F.size("__spans") > 0, put).otherwise(F.col("__t"))
-    return own.select(*[new.alias(c) if c == text else F.col("__base").alias(c) if c == "base" else F.col(f"`{c}`") for c in names])
+    whole = F.aggregate(put, start, step, lambda acc: F.concat(F.array_join(acc["out"], ""), t.substr(acc["at"] + 1, F.length(t))))
+    new = F.when(F.size(put) > 0, whole).otherwise(F.col(plain))
+    return own.select(*[new.alias(c) if c == text else F.col(f"`{c}`") for c in names])
