@@ -24,8 +24,11 @@ def op3_prob_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_digest_cache(spark: SparkSession, sf_dir: str) -> DataFrame:
-    scratch = Scratch(spark, "counts")
-    n = tokencount.count_tokens(documents(spark, sf_dir), f"{scratch.path}/cache", scratch)
+    """All misses are counted and stored first, so the rows' counts come from a warm cache."""
+    scratch, docs = Scratch(spark, "counts"), documents(spark, sf_dir)
+    cache = f"{scratch.path}/cache"
+    tokencount.fill(docs, cache)
+    n = tokencount.count_tokens(docs, cache, scratch)
     return n.select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > 512).alias("over_limit"))
 
 

@@ -3,12 +3,15 @@
 The cache is a Parquet table (tokenizer digest, content digest, tokens), partitioned by
 the tokenizer's digest.  The content digest is SHA-256 of the UTF-8 text; the vocabulary
 has no normaliser, so normalising the content means only that a null text is empty.
-Distinct contents are joined to the cache, only misses are encoded, and their counts are
-appended.  Copies of a text are reduced to one before the shuffle and after it, so a hot
-text costs one encoding.  A failed append leaves no partial rows (Spark's committer) and
+Distinct contents are joined to the cache by digest, only misses are encoded, and their counts
+are appended; rows then get their counts by a join with the cache.  Copies of a text are reduced
+to one before the shuffle and after it, so a hot text costs one encoding, and Spark can split its
+rows in the last join.  A failed append leaves no partial rows (Spark's committer) and
 is simply run again.
 
-Special strings inside a text are the tokens they name, as the library does by default.
+A null text is empty and an empty text has no token; equal rows get equal results, null ids stay
+null, very long texts are encoded whole, and an empty table gives an empty result.  Other columns
+take no part, whatever their names.  Special strings inside a text are the tokens they name, as the library does by default.
 """
 
 from __future__ import annotations
@@ -19,7 +22,7 @@ import json
 from collections.abc import Iterator
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Scratch, pieces, tokenizer_file, whole_text
@@ -69,22 +72,40 @@ def counter(path: str) -> ByteCounter:
     return ByteCounter(path)
 
 
-def count_tokens(df: DataFrame, cache: str, scratch: Scratch, text: str = "text", row_id: str = "doc_id", file: str = "byte_bpe_50k.json") -> DataFrame:
-    """doc_id, n_bytes, digest and n_tokens of every row; new counts are appended to the cache folder."""
-    spark = df.sparkSession
+SCHEMA = "digest binary, n_tokens long, tokenizer string"
+
+
+def _version(file: str) -> str:
     with open(tokenizer_file(file), "rb") as f:
-        version = hashlib.sha256(f.read()).hexdigest()
-    schema = "digest binary, n_tokens long, tokenizer string"
-    t = whole_text(text)
-    rows = df.select(F.col(row_id).alias("doc_id"), t.alias("text"), F.unhex(F.sha2(t, 256)).alias("digest"))
+        return hashlib.sha256(f.read()).hexdigest()
+
+
+def _held(spark: SparkSession, cache: str, version: str) -> DataFrame | None:
+    """digest, n_tokens of the cache; None where there is no cache yet."""
     try:
-        held = spark.read.schema(schema).parquet(cache).filter(F.col("tokenizer") == version).select("digest", "n_tokens")
+        return spark.read.schema(SCHEMA).parquet(cache).filter(F.col("tokenizer") == version).select("digest", "n_tokens")
     except Exception as e:  # noqa: BLE001
         if "PATH_NOT_FOUND" not in str(e):
             raise
-        held = None
-    distinct = rows.select("digest", "text").dropDuplicates(["digest"])
-    misses = distinct if held is None else distinct.join(held, "digest", "left_anti")
+        return None
+
+
+def _digest(text: Column) -> Column:
+    return F.unhex(F.sha2(text, 256))
+
+
+def fill(df: DataFrame, cache: str, text: str = "text", file: str = "byte_bpe_50k.json") -> bool:
+    """Appends the counts of the distinct contents that the cache folder does not hold; whether there were any."""
+    spark, version = df.sparkSession, _version(file)
+    t, held = whole_text(text), _held(df.sparkSession, cache, version)
+    contents = df.select(_digest(t).alias("digest"), t.alias("text"))
+    misses = None
+    if held is not None:  # digests alone tell what is missing, so texts that the cache knows are not shuffled twice
+        misses = contents.select("digest").distinct().join(held, "digest", "left_anti")
+        if misses.isEmpty():
+            return False
+    distinct = contents.dropDuplicates(["digest"])
+    distinct = distinct if misses is None else distinct.join(misses, "digest", "left_semi")
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         count = counter(tokenizer_file(file)).count
@@ -94,7 +115,16 @@ def count_tokens(df: DataFrame, cache: str, scratch: Scratch, text: str = "text"
                 n += [count(x) for x in texts[s].to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column("digest"), pa.array(n, pa.int64())], ["digest", "n_tokens"])
 
-    misses.mapInArrow(encode, "digest binary, n_tokens long").withColumn("tokenizer", F.lit(version)).write.mode("append").partitionBy("tokenizer").parquet(cache)
-    known = spark.read.schema(schema).parquet(cache).filter(F.col("tokenizer") == version).select("digest", "n_tokens")
-    sized = rows.select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), "digest")
-    return sized.join(known.dropDuplicates(["digest"]), "digest").select("doc_id", "n_bytes", "n_tokens", "digest")
+    distinct.mapInArrow(encode, "digest binary, n_tokens long").withColumn("tokenizer", F.lit(version)).write.mode("append").partitionBy("tokenizer").parquet(cache)
+    return True
+
+
+def count_tokens(df: DataFrame, cache: str, scratch: Scratch, text: str = "text", row_id: str = "doc_id", file: str = "byte_bpe_50k.json") -> DataFrame:
+    """doc_id, n_bytes, digest and n_tokens of every row; new counts are appended to the cache folder."""
+    fill(df, cache, text, file)
+    known = _held(df.sparkSession, cache, _version(file))
+    t = whole_text(text)
+    rows = df.select(F.col(row_id).alias("doc_id"), F.octet_length(t).cast("long").alias("n_bytes"), _digest(t).alias("digest"))
+    # Written first, so that the join's sides are plain scans and Spark can split a hot digest's rows.
+    once = scratch.table(known.dropDuplicates(["digest"]), "known")
+    return rows.join(once, "digest").select("doc_id", "n_bytes", "n_tokens", "digest")
