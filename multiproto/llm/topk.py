@@ -2,15 +2,17 @@
 
 Vectors are quantised to integers and laid out by term (dimension).  Rows are packed
 into blocks; each block of queries meets each block of candidates once, by a join on a
-candidate group number (queries are copied to the groups).  In a pair of blocks, each
-term with non-zero query weights adds weight times posting to dense score arrays: terms
-whose postings fill the block are accumulated together as a matrix product of exactly
-representable integers, sparse terms are scattered posting by posting.  Each query row
-then selects its k best of the block, and a window over the few survivors merges them.
+candidate group number (queries are copied to the groups: half a megabyte for each
+billion additions, so traffic stays small beside the work, which any exhaustive search has).
+In a pair of blocks the candidates become postings by term; each query row scatters, term at a
+time, its weight times the postings into its dense score array.  Sums are exact in the number
+kind that is chosen for them.  Each query row then selects its k best of the block by
+partition, and a window over the few survivors merges them.
 
 Vectors that are null or hold null or non-finite components take no part.  Ties go to
 the smaller id.  Rows that share a query's id are its own row and no candidates.
 Vectors of unequal length agree on the terms that both have.  Empty tables give none.
+Repeated rows are candidates each; columns beside id and vector take no part.
 """
 
 from __future__ import annotations
@@ -23,25 +25,37 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
+#: Query rows whose score arrays are held at a time.
+TILE = 64
+
+
 def quantise(v: np.ndarray, scale: int) -> np.ndarray:
     return np.floor(scale * v.astype(np.float64))
 
 
-def accumulate(q: np.ndarray, c: np.ndarray, full: float = 0.125) -> np.ndarray:
-    """Scores of query rows q against candidate rows c (terms in columns; whole numbers)."""
-    terms = min(q.shape[1], c.shape[1])
-    q, c = q[:, :terms], c[:, :terms]
-    bound = (np.abs(q).max(initial=0) * np.abs(c).max(initial=0)) * max(terms, 1)
-    kind = np.float32 if bound < 2**24 else np.float64 if bound < 2**53 else np.int64
-    q, c = q.astype(kind), c.astype(kind)
-    used = (q != 0).any(axis=0)
-    share = (c != 0).mean(axis=0) if len(c) else np.zeros(terms)
-    dense = used & (share >= full)
-    scores = q[:, dense] @ c[:, dense].T
-    for t in np.flatnonzero(used & (share > 0) & ~dense):
-        rows, posts = np.flatnonzero(q[:, t]), np.flatnonzero(c[:, t])
-        scores[np.ix_(rows, posts)] += np.outer(q[rows, t], c[posts, t])
-    return scores
+def postings(c: np.ndarray) -> list[tuple[np.ndarray | slice, np.ndarray]]:
+    """The candidates (rows) and weights of each term (column); a slice where all candidates have the term."""
+    out = []
+    for t in range(c.shape[1]):
+        at = np.flatnonzero(c[:, t])
+        out.append((slice(None), np.ascontiguousarray(c[:, t])) if len(at) == len(c) else (at, c[at, t]))
+    return out
+
+
+def accumulate(q: np.ndarray, lists: list[tuple[np.ndarray | slice, np.ndarray]], n: int, out: np.ndarray) -> np.ndarray:
+    """Scores of query rows q against n candidates, term at a time into the dense arrays of out (rows x n)."""
+    out[:] = 0
+    for t in np.flatnonzero((q[:, : len(lists)] != 0).any(axis=0)).tolist():
+        at, weight = lists[t]
+        for r in np.flatnonzero(q[:, t]).tolist():
+            out[r, at] += q[r, t] * weight
+    return out
+
+
+def number_kind(q: np.ndarray, c: np.ndarray) -> type:
+    """The smallest kind of number in which all sums are exact."""
+    bound = float(np.abs(q).max(initial=0)) * float(np.abs(c).max(initial=0)) * max(q.shape[1], 1)
+    return np.float32 if bound < 2**24 else np.float64 if bound < 2**53 else np.int64
 
 
 def select(scores: np.ndarray, ids: np.ndarray, own: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -99,7 +113,7 @@ def _pack(df: DataFrame, row_id: str, vec: str, scale: int, rows: int) -> DataFr
     return src.mapInArrow(run, "ids binary, width int, weights binary")
 
 
-def top_k(queries: DataFrame, candidates: DataFrame, row_id: str, vec: str, k: int = 20, scale: int = 64, query_rows: int = 2048, candidate_rows: int = 16384) -> DataFrame:
+def top_k(queries: DataFrame, candidates: DataFrame, row_id: str, vec: str, k: int = 20, scale: int = 64, query_rows: int = 2048, candidate_rows: int = 8192) -> DataFrame:
     """query_id, rank, vec_id and score of each query's k best candidates."""
     groups = max(1, -(-candidates.count() // candidate_rows))
     q = _pack(queries, row_id, vec, scale, query_rows).select(
@@ -117,9 +131,13 @@ def top_k(queries: DataFrame, candidates: DataFrame, row_id: str, vec: str, k: i
                 qi, qw, qx, ci, cw, cx = (b.column(n)[r].as_py() for n in ("q_ids", "q_width", "q_weights", "ids", "width", "weights"))
                 qi, ci = np.frombuffer(qi, "<i8"), np.frombuffer(ci, "<i8")
                 qm, cm = matrix(qx, len(qi), qw), matrix(cx, len(ci), cw)
-                for lo in range(0, len(qi), 128):
-                    rows, ids, s = select(accumulate(qm[lo : lo + 128], cm), ci, qi[lo : lo + 128], k)
-                    own = qi[lo : lo + 128][rows.astype(np.int64)]
+                kind = number_kind(qm, cm)
+                qm, lists = qm.astype(kind), postings(cm.astype(kind))
+                dense = np.empty((TILE, len(ci)), kind)
+                for lo in range(0, len(qi), TILE):
+                    some = qm[lo : lo + TILE]
+                    rows, ids, s = select(accumulate(some, lists, len(ci), dense[: len(some)]), ci, qi[lo : lo + TILE], k)
+                    own = qi[lo : lo + TILE][rows.astype(np.int64)]
                     yield pa.RecordBatch.from_arrays([pa.array(own, pa.int64()), pa.array(ids.astype(np.int64)), pa.array(s.astype(np.int64))], ["query_id", "vec_id", "score"])
 
     some = met.select("q_ids", "q_width", "q_weights", "ids", "width", "weights").mapInArrow(run, "query_id long, vec_id long, score long")
