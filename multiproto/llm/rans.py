@@ -6,10 +6,11 @@ all its blocks share.  A block holds whole documents of about a million tokens,
 up to 2,048 interleaved lanes: token i belongs to lane i mod lanes, all lanes step
 together as vectors, and renormalisation words follow each other in the order in which
 the decoder wants them.  Blocks are independent; checkpoints inside a block hold the
-lanes' states and the word position, so a block can be decoded from several places at
-once; a CRC-32 of the ids guards each block.
+lanes' states and the word position, so a block is decoded from all of them at once, and
+each segment must end in the next one's states; a CRC-32 of the ids guards each block.
 
-Layout (a folder of Parquet files, one row a block): part, block, n_docs, doc_ids (int64),
+Layout (a folder of Parquet files, one row a block): part, block, n_docs, null_ids (how many of
+the first documents have a null id, which comes before all others), doc_ids (int64),
 lengths (int64), n_tokens, lanes, table (deflated symbols and frequencies; equal within a
 part, so stored once a file), states (uint64 a lane), words (uint32), checkpoints (step,
 word position and states of each), crc32.
@@ -35,7 +36,7 @@ from .common import partitions_for, pieces, tokenizer_file, whole_text
 BITS, LOW = 18, np.uint64(1 << 31)
 _32, _MASK32, _BITS, _SLOTS = np.uint64(32), np.uint64(0xFFFFFFFF), np.uint64(BITS), np.uint64((1 << BITS) - 1)
 BLOCK_TOKENS, CHECK_STEPS = 1 << 20, 128
-SCHEMA = "part int, block int, n_docs long, doc_ids binary, lengths binary, n_tokens long, lanes int, table binary, states binary, words binary, checkpoints binary, crc32 long"
+SCHEMA = "part int, block int, n_docs long, null_ids long, doc_ids binary, lengths binary, n_tokens long, lanes int, table binary, states binary, words binary, checkpoints binary, crc32 long"
 
 
 def scaled(counts: np.ndarray) -> np.ndarray:
@@ -115,7 +116,8 @@ def decode_steps(x: np.ndarray, flow: np.ndarray, at: int, first: int, last: int
 
 
 def decode_block(states: bytes, words: bytes, checkpoints: bytes, n: int, lanes: int, table: Table, segment: int | None = None) -> np.ndarray:
-    """Ids of a block; with a segment number, only that stretch between checkpoints is filled in."""
+    """Ids of a block: the segments between its checkpoints step together as one wide vector, each from its own states
+    and word position.  With a segment number, only that stretch is filled in."""
     flow, steps = np.frombuffer(words, "<u4").astype(np.uint64), -(-n // lanes)
     size = 16 + 8 * lanes
     starts = [(0, 0, states)]
@@ -124,10 +126,26 @@ def decode_block(states: bytes, words: bytes, checkpoints: bytes, n: int, lanes:
         starts.append((t, at, checkpoints[i + 16 : i + size]))
     ends = [s[0] for s in starts[1:]] + [steps]
     out = np.zeros(n, np.uint32)
-    wanted = [0] if segment is None else [segment]
-    for i in wanted:
-        t, at, raw = starts[i]
-        decode_steps(np.frombuffer(raw, "<u8").copy(), flow, at, t, steps if segment is None else ends[i], n, lanes, table, out)
+    if segment is not None:
+        t, at, raw = starts[segment]
+        decode_steps(np.frombuffer(raw, "<u8").copy(), flow, at, t, ends[segment], n, lanes, table, out)
+        return out
+    whole, every = len(starts) - 1, ends[0]
+    if whole:  # all but the last one have equally many full steps
+        x = np.stack([np.frombuffer(raw, "<u8") for _, _, raw in starts[:whole]])
+        at, put = np.array([s[1] for s in starts[:whole]]), out[: whole * every * lanes].reshape(whole, every, lanes)
+        for t in range(every):
+            slot = (x & _SLOTS).astype(np.int64)
+            put[:, t] = table.symbols[slot]
+            x = table.freq[slot] * (x >> _BITS) + table.bias[slot]
+            low = x < LOW
+            taken = np.cumsum(low, axis=1)
+            x[low] = (x[low] << _32) | flow[(at[:, None] + taken - 1)[low]]
+            at += taken[:, -1]
+        if (at != [s[1] for s in starts[1:]]).any() or any((x[i] != np.frombuffer(s[2], "<u8")).any() for i, s in enumerate(starts[1:])):
+            raise ValueError("a segment does not end at its checkpoint")
+    t, at, raw = starts[-1]
+    decode_steps(np.frombuffer(raw, "<u8").copy(), flow, at, t, steps, n, lanes, table, out)
     return out
 
 
@@ -162,7 +180,7 @@ def write(df: DataFrame, path: str, text: str = "text", row_id: str = "doc_id",
             ids = flat[begin : int(ends[last - 1])]
             lanes = lanes_for(len(ids))
             states, words, checks = encode_block(ids, freq, lanes)
-            row = [part, block, last - first, np.array(docs[first:last], "<i8").tobytes(), np.array(lengths[first:last], "<i8").tobytes(), len(ids), lanes, table, states, words, checks, zlib.crc32(ids.astype("<u4").tobytes())]
+            row = [part, block, last - first, sum(x is None for x in docs[first:last]), np.array([x or 0 for x in docs[first:last]], "<i8").tobytes(), np.array(lengths[first:last], "<i8").tobytes(), len(ids), lanes, table, states, words, checks, zlib.crc32(ids.astype("<u4").tobytes())]
             yield pa.RecordBatch.from_arrays([pa.array([v], k) for v, k in zip(row, KINDS)], names=NAMES)
             first, block = last, block + 1
 
@@ -197,7 +215,7 @@ def read(spark, path: str, with_ids: bool = True) -> DataFrame:
                 ends = np.cumsum(np.frombuffer(row["lengths"], "<i8"))
                 own = [raw[4 * i : 4 * j] for i, j in zip([0, *ends[:-1].tolist()], ends.tolist())]
                 n = len(ends)
-                made = [pa.array(np.frombuffer(row["doc_ids"], "<i8")), pa.array(np.full(n, row["part"], np.int32)), pa.array(np.full(n, row["block"], np.int32)), pa.array(np.concatenate([[0], ends[:-1]]).astype(np.int64)), pa.array(np.diff(ends, prepend=0).astype(np.int64)), pa.array([zlib.crc32(x) for x in own], pa.int64())]
+                made = [pa.array(np.frombuffer(row["doc_ids"], "<i8"), mask=np.arange(n) < row["null_ids"]), pa.array(np.full(n, row["part"], np.int32)), pa.array(np.full(n, row["block"], np.int32)), pa.array(np.concatenate([[0], ends[:-1]]).astype(np.int64)), pa.array(np.diff(ends, prepend=0).astype(np.int64)), pa.array([zlib.crc32(x) for x in own], pa.int64())]
                 if with_ids:
                     made.append(pa.array(own, pa.binary()))
                 yield pa.RecordBatch.from_arrays(made, names=names)
