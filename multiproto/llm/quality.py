@@ -4,11 +4,15 @@ A document is a bag of passages (runs of ``PASSAGE`` characters, cut at white sp
 passage is encoded by shares of character classes and word shapes and by signed sums of
 hashed words; a gated attention layer, learned from document labels alone, weighs the
 passages; the weighted passage representation is scored by a logistic layer.  The network
-is small enough to be trained on the driver from at most ``most`` labelled texts (drawn by
-hash); every whole text is scored, all its passages in one matrix product a batch.
+is small enough to be trained on the driver from at most ``most`` labelled ids (the first by
+hash), of whose texts executors encode at most ``most_passages`` passages, spread evenly; every
+whole text is scored, all its passages in one matrix product a batch.
 
 Null and empty texts are one empty passage, and get the score of that.  With labels of one
-value only (or none), every score is that value's smoothed share.
+value only (or none), every score is that value's smoothed share; an empty table gives an empty
+result.  Of several labels of an id the highest holds, null labels and ids are left out; repeated
+rows of a drawn id are bags each (2 * ``most`` in all at most).  Equal texts get equal scores.  Columns
+of any name may stand beside the text; one named as the output is replaced.
 """
 
 from __future__ import annotations
@@ -139,21 +143,30 @@ def encode_texts(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
     return encode([p for c in cut for p in c]), np.repeat(np.arange(len(cut)), list(map(len, cut)))
 
 
-def train(df: DataFrame, labels: DataFrame, text: str = "text", row_id: str = "doc_id", label: str = "quality", most: int = 4000, **options) -> Attention | float:
-    """A model from at most so many labelled rows, drawn by hash of the id; a constant if labels have one value."""
-    y = labels.filter(F.col(label).isNotNull()).select(F.col(row_id).alias("__id"), F.col(label).cast("double").alias("__y")).dropDuplicates(["__id"])
-    sizes = {r["__y"]: r["count"] for r in y.groupBy("__y").count().collect()}
+def train(df: DataFrame, labels: DataFrame, text: str = "text", row_id: str = "doc_id", label: str = "quality", most: int = 4000, most_passages: int = 64, **options) -> Attention | float:
+    """A model from at most so many labelled ids (drawn by hash) and passages of each; a constant if labels have one value."""
+    y = labels.filter(F.col(label).isNotNull() & F.col(row_id).isNotNull()).groupBy(F.col(row_id).alias("id")).agg(F.max(F.col(label).cast("double")).alias("y"))
+    sizes = {r["y"]: r["count"] for r in y.groupBy("y").count().collect()}
     if len(sizes) < 2:
         return (sum(v * n for v, n in sizes.items()) + 0.5) / (sum(sizes.values()) + 1)
-    share = min(1.0, most / sum(sizes.values()))
-    place = F.pmod(F.xxhash64("__id", F.lit("quality")), F.lit(1 << 40)) / float(1 << 40)
-    drawn = y.filter(place < share).limit(most)
-    rows = df.join(F.broadcast(drawn), df[row_id] == drawn["__id"]).select(whole_text(text).alias("t"), "__y", F.col(row_id).cast("string").alias("i")).collect()
-    rows = sorted(rows, key=lambda r: r["i"])[: 2 * most]
-    if len({r["__y"] for r in rows}) < 2:
-        return float(np.mean([r["__y"] for r in rows] or [0.5]))
-    bags = [encode(passages(r["t"].encode())) for r in rows]
-    return Attention(np.concatenate(bags)).fit(bags, np.array([r["__y"] for r in rows]), **options)
+    drawn = y.orderBy(F.xxhash64("id", F.lit("quality")), "id").limit(most)
+    rows = df.select(F.col(row_id).alias("id"), whole_text(text).alias("t")).join(F.broadcast(drawn), "id").select(F.col("id").cast("string").alias("i"), "y", "t")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            made = []
+            for t in b.column(2).to_pylist():
+                cut = passages(t.encode())
+                some = cut if len(cut) <= most_passages else [cut[i] for i in np.linspace(0, len(cut) - 1, most_passages).astype(int)]
+                made.append(encode(some).astype("<f4").tobytes())
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(made, pa.binary())], ["i", "y", "x"])
+
+    taken = rows.mapInArrow(run, "i string, y double, x binary").orderBy("i", F.xxhash64("x")).limit(2 * most).collect()
+    if len({r["y"] for r in taken}) < 2:
+        return float(np.mean([r["y"] for r in taken] or [0.5]))
+    wide = encode([b""]).shape[1]
+    bags = [np.frombuffer(r["x"], "<f4").reshape(-1, wide).astype(np.float64) for r in taken]
+    return Attention(np.concatenate(bags)).fit(bags, np.array([r["y"] for r in taken]), **options)
 
 
 def score(df: DataFrame, model: Attention | float, text: str = "text", out: str = "score") -> DataFrame:
