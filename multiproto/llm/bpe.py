@@ -2,7 +2,9 @@
 
 Both are narrow maps over Arrow batches: no shuffle, memory bounded by the slice size
 and the caches' entry counts.  A null text is empty; an empty text has no ids and the
-empty decoding.
+empty decoding.  Very long texts are coded whole; equal rows get equal results; an empty table
+gives an empty one.  Columns of any name may stand beside the text; one named as an output is
+replaced.
 """
 
 from __future__ import annotations
