@@ -43,6 +43,8 @@ HALF = PASSAGE // 2
 COMMON, SLICE = 0.05, 400_000
 #: Items and passages that are compared at a time, whatever the length of a text.
 TILE, STRIPE = 512, 4096
+#: Words (times 64-bit rows of their items) of the stretches that are compared together.
+CHUNK = 1_000_000
 
 
 def common_subsequence(item: dict[int, int], size: int, words: list[int]) -> int:
@@ -57,6 +59,72 @@ def common_subsequence(item: dict[int, int], size: int, words: list[int]) -> int
     return size - bin(row).count("1")
 
 
+def common_lengths(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.ndarray, items: Items) -> np.ndarray:
+    """Length of the longest common subsequence of each stretch word[lo:hi] (columns) with its item.
+
+    The same recurrence as above with rows of 64-bit words, all stretches stepping together.
+    """
+    out = np.zeros(len(item), np.int64)
+    size, limbs = hi - lo, -(-items.sizes[item] // 64)
+    order = np.lexsort((item, limbs))
+    cost = np.cumsum((np.maximum.accumulate(size[order]) * limbs[order]))  # of a chunk, near enough
+    at = 0
+    while at < len(order):
+        last = max(at + 1, int(np.searchsorted(cost, (cost[at - 1] if at else 0) + CHUNK)))
+        some = order[at:last]
+        out[some] = _step_together(word, lo[some], hi[some], item[some], items)
+        at = last
+    return out
+
+
+def _step_together(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.ndarray, items: Items) -> np.ndarray:
+    n, width, limbs, none = len(item), int((hi - lo).max()), int(-(-items.sizes[item].max() // 64)), len(items.vocab)
+    at = lo + np.arange(width)[:, None]
+    column = np.where(at < hi, word[np.minimum(at, len(word) - 1)], none)
+    full, sizes = np.zeros((limbs, n), np.uint64), items.sizes[item]
+    for w in range(limbs):
+        used = np.clip(sizes - 64 * w, 0, 64).astype(np.uint64)
+        full[w] = np.where(used == 64, ~np.uint64(0), (np.uint64(1) << np.minimum(used, np.uint64(63))) - np.uint64(1))
+    hits = np.empty((width, limbs, n), np.uint64)
+    table = np.zeros((limbs, none + 1), np.uint64)
+    cuts = np.flatnonzero(np.diff(item, prepend=-1, append=-1))
+    for i, j in zip(cuts[:-1].tolist(), cuts[1:].tolist()):
+        own, mask = items.masks[item[i]]
+        table[: mask.shape[0], own] = mask
+        for w in range(limbs):
+            hits[:, w, i:j] = table[w].take(column[:, i:j])
+        table[:, own] = 0
+    row = full
+    for hit in hits:
+        used = row & hit
+        if limbs == 1:
+            row = row + used | row - used
+            continue
+        carry, new = np.zeros(n, np.uint64), np.empty_like(row)
+        for w in range(limbs):
+            total = row[w] + used[w]
+            over = total < row[w]
+            total = total + carry
+            over |= total < carry
+            carry = over.astype(np.uint64)
+            new[w] = total | row[w] - used[w]
+        row = new
+    return sizes - np.bitwise_count(row & full).sum(0)
+
+
+def add_groups(index: np.ndarray, take: np.ndarray, source: np.ndarray, out: np.ndarray) -> None:
+    """out[index] += source[take] for a sorted index: rows of small groups together, large groups one by one."""
+    first = np.flatnonzero(np.diff(index, prepend=-1))
+    size = np.diff(first, append=len(index))
+    small = size <= HALF
+    for k in range(min(HALF, int(size.max(initial=0)))):
+        g = first[small & (size > k)]
+        out[index[g]] += source[take[g + k]]
+    for f, n in zip(first[~small].tolist(), size[~small].tolist()):
+        for lo in range(f, f + n, 8192):
+            out[index[f]] += source[take[lo : min(lo + 8192, f + n)]].sum(0)
+
+
 def bits(words: list[int]) -> dict[int, int]:
     out: dict[int, int] = {}
     for i, w in enumerate(words):
@@ -77,6 +145,7 @@ class Halves:
         half = self.first[doc] + within // HALF if len(self.h) else np.zeros(0, np.int64)
         at = np.minimum(np.searchsorted(vocab, self.h), len(vocab) - 1)
         ok = vocab[at] == self.h
+        self.word = np.where(ok, at, len(vocab)).astype(np.int32)  # each word's column; one past the last for any other word
         self.column, self.half = at[ok], half[ok]
         self.total = int(self.count.sum())
         self.last = np.zeros(self.total, bool)  # the last half of a text pairs with none after it
@@ -98,9 +167,7 @@ class Halves:
     def sums(self, rows: np.ndarray) -> np.ndarray:
         """Sums of rows[column] over passages; passage p is half p and the next one of the same text."""
         out = np.zeros((self.total + 1, rows.shape[1]), rows.dtype)
-        if len(self.half):
-            at = np.flatnonzero(np.diff(self.half, prepend=-1))
-            out[self.half[at]] = np.add.reduceat(rows[self.column], at)
+        add_groups(self.half, self.column, rows, out)
         return out[:-1] + np.where(self.last[:, None], 0, out[1:])
 
 
@@ -155,6 +222,14 @@ class Items:
         self.answers = [answers[i:j].tolist() for i, j in zip([0, *stops[:-1].tolist()], stops.tolist())]
         held = np.unique(np.concatenate([np.unique(np.array(w, np.uint64)) for w in self.words] or [words]), return_counts=True)
         self.vocab, self.rare = held[0], held[0][held[1] <= max(3, COMMON * len(rows))]
+        self.sizes = np.array(list(map(len, self.words)), np.int64)
+        self.masks = []  # of each item its words' columns, with their positions as bits
+        for w in self.words:
+            limbs, at = max(1, -(-len(w) // 64)), np.searchsorted(self.vocab, np.array(w, np.uint64))
+            own, where = np.unique(at, return_inverse=True)
+            place, mask = np.arange(len(w)), np.zeros((limbs, len(own)), np.uint64)
+            np.bitwise_or.at(mask, (place // 64, where), np.uint64(1) << (place % 64).astype(np.uint64))
+            self.masks.append((own, mask))
 
     def tiles(self, sure: float, near: float) -> list[Tile]:
         order = sorted((i for i, w in enumerate(self.words) if w), key=lambda i: len(self.words[i]))
@@ -188,14 +263,14 @@ def model(df: DataFrame, items: Items, scratch: Scratch, text: str, rank: int, e
                 n += x.total
                 if not len(x.half):
                     continue
-                seen += np.bincount(np.unique(x.half * size + x.column) % size, minlength=size)
                 y = x.sums(rows)
                 both = y.copy()  # a word belongs to the passage of its half and to the one before
                 both[1:] += np.where(x.last[:-1, None], 0, y[:-1])
                 order = np.argsort(x.column, kind="stable")
-                c = x.column[order]
-                at = np.flatnonzero(np.diff(c, prepend=-1))
-                total[c[at]] += np.add.reduceat(both[x.half[order]], at)
+                column, half = x.column[order], x.half[order]
+                once = (np.diff(column, prepend=-1) != 0) | (np.diff(half, prepend=-1) != 0)
+                seen += np.bincount(column[once], minlength=size)
+                add_groups(column, half, both, total)
         blocks = -(-size // per)
         raw = [total[i * per : (i + 1) * per].astype("<f8").tobytes() for i in range(blocks)] + [np.append(seen, n).astype("<f8").tobytes()]
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(blocks + 1, dtype=np.int32)), pa.array(raw)], ["block", "raw"])
@@ -262,7 +337,7 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         items, rows, q, tiles = shared.value
-        masks, answers = [bits(w) for w in items.words], [bits(w) for w in items.answers]
+        answers = [bits(w) for w in items.answers]
         for b in batches:
             for s in pieces(b.column(1), SLICE):
                 x = Halves(b.column(1)[s].to_pylist(), items.vocab)
@@ -281,28 +356,33 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                     near_by.append(c[i, j] / np.maximum(norm[lo + i], 1e-12))
                 at, item, near_by = np.concatenate(at), np.concatenate(item), np.concatenate(near_by)
                 doc = np.searchsorted(x.first, at, "right") - 1
-                order = np.lexsort((-near_by, item, doc))  # of each text and item, the passages by falling cosine until one passes
-                best: dict[tuple[int, int], tuple[float, float, float]] = {}
                 sizes = np.diff(x.ends, prepend=0)
-                for p, j, d, v in zip(at[order].tolist(), item[order].tolist(), doc[order].tolist(), near_by[order].tolist()):
+                n = items.sizes[item]
+                begin, mid = x.ends[doc] - sizes[doc], (at - x.first[doc]) * HALF
+                lo, hi = begin + np.maximum(0, mid - n), begin + np.minimum(sizes[doc], mid + PASSAGE + n)
+                share = common_lengths(x.word, lo, hi, item, items) / n
+                # Common words add up over a wide stretch, so the item must lie close together.
+                tight, step = n + n // 2, np.maximum(1, n // 4)
+                wide = np.flatnonzero((share >= near) & (hi - lo > tight))
+                if len(wide):
+                    turns = -(-(hi - lo - tight)[wide] // step[wide]) + 1
+                    which = np.repeat(wide, turns)
+                    start = lo[which] + (np.arange(len(which)) - np.repeat(np.cumsum(turns) - turns, turns)) * step[which]
+                    found = common_lengths(x.word, start, np.minimum(start + tight[which], hi[which]), item[which], items) / n[which]
+                    share[wide] = np.maximum.reduceat(found, np.cumsum(turns) - turns)
+                left = np.flatnonzero(share >= near)
+                order = left[np.lexsort((-near_by[left], item[left], doc[left]))]  # of each text and item, the passages by falling cosine until one passes
+                best: dict[tuple[int, int], tuple[float, float, float]] = {}
+                for k, j, d, v, f in zip(order.tolist(), item[order].tolist(), doc[order].tolist(), near_by[order].tolist(), share[order].tolist()):
                     if (d, j) in best:
                         continue
-                    n = len(items.words[j])
-                    begin, mid = int(x.ends[d] - sizes[d]), (p - int(x.first[d])) * HALF
-                    lo, hi = max(0, mid - n), min(int(sizes[d]), mid + PASSAGE + n)
-                    words = x.h[begin + lo : begin + hi].tolist()
-                    share = common_subsequence(masks[j], n, words) / n
-                    if share < near:
+                    a, said = len(items.answers[j]), 0.0
+                    if f < sure and v <= cosine:
                         continue
-                    tight, step = n + n // 2, max(1, n // 4)
-                    if len(words) > tight:  # common words add up over a wide stretch, so the item must lie close together
-                        share = max(common_subsequence(masks[j], n, words[k : k + tight]) for k in range(0, len(words) - tight + step, step)) / n
-                        if share < near:
-                            continue
-                    a = len(items.answers[j])
-                    said = common_subsequence(answers[j], a, words) / a if a else 0.0
-                    if share >= sure or v > cosine and said >= answer:
-                        best[d, j] = share, said, v
+                    if a:
+                        said = common_subsequence(answers[j], a, x.h[int(lo[k]) : int(hi[k])].tolist()) / a
+                    if f >= sure or said >= answer:
+                        best[d, j] = f, said, v
                 if best:
                     keys = list(best)
                     took = pa.array([s.start + d for d, _ in keys])
