@@ -69,9 +69,36 @@ def hash_ngrams(df: DataFrame, text: str, n: int, dim: int) -> DataFrame:
     return df.withColumn("x", grams(F.col(text)))
 
 
-def _rows(df: DataFrame, keys: list[str]) -> DataFrame:
-    """df with id: position in the order of keys.  (One task sorts the few key columns; at scale: range sort and offsets.)"""
-    return df.withColumn("id", F.row_number().over(Window.orderBy(*keys)).cast("long") - 1)
+def _rows(df: DataFrame, keys: list[str], per: int = 1_000_000) -> DataFrame:
+    """df with id: position in the order of keys, the first of which is an integer.
+
+    Ranges of the first key of about ``per`` rows are numbered each in a task of its own, from offsets by their counts.
+    """
+    first = F.col(keys[0])
+    lo, hi, n = df.agg(F.min(first), F.max(first), F.count("*")).first()
+    if not n:
+        return df.withColumn("id", F.lit(0).cast("long"))
+    parts = max(8, -(-n // per))
+    ranged = df.withColumn("range", F.floor((first - F.lit(lo)) * F.lit(parts) / F.lit(hi - lo + 1)).cast("int"))
+    starts, before = [], 0
+    for r in sorted(ranged.groupBy("range").count().collect()):  # a row for each range
+        starts.append((r["range"], before))
+        before += r["count"]
+    offsets = F.broadcast(df.sparkSession.createDataFrame(starts, "range int, start long"))
+    within = F.row_number().over(Window.partitionBy("range").orderBy(*keys))
+    return ranged.join(offsets, "range").withColumn("id", F.col("start") + within - 1).drop("range", "start")
+
+
+#: Levels of a column that one-hot columns are made of.
+MOST_LEVELS = 1000
+
+
+def levels(df: DataFrame, c: str) -> list:
+    """All values of a column in order; raises where there are over ``MOST_LEVELS``."""
+    found = [r[0] for r in df.filter(F.col(c).isNotNull()).select(c).distinct().orderBy(c).limit(MOST_LEVELS + 1).collect()]
+    if len(found) > MOST_LEVELS:
+        raise ValueError(f"{c}: over {MOST_LEVELS} levels")
+    return found
 
 
 # -- workloads -----------------------------------------------------------------------------------
@@ -186,7 +213,7 @@ def lineitem_mixed(spark: SparkSession, sf: str) -> DataFrame:
         .join(table(spark, sf, "nation", ["n_nationkey", "n_regionkey"]), F.col("c_nationkey") == F.col("n_nationkey"))
     )
     num = ["l_quantity", "l_extendedprice", "l_discount", "l_tax", "p_size", "o_totalprice"]
-    kinds = {c: [r[0] for r in j.select(c).distinct().orderBy(c).limit(64).collect()] for c in ("p_type", "o_orderpriority", "c_mktsegment", "o_orderstatus")}
+    kinds = {c: levels(table(spark, sf, t, [c]), c) for c, t in (("p_type", "part"), ("o_orderpriority", "orders"), ("c_mktsegment", "customer"), ("o_orderstatus", "orders"))}
     lab = F.concat("l_returnflag", "l_linestatus")
     s = standardize(j.withColumn("p_size", F.col("p_size").cast("double")).withColumn("log_price", F.log1p("l_extendedprice")), num)
     month = F.month("l_shipdate")

@@ -15,8 +15,8 @@ import numpy as np
 from .protograph import Block
 
 
-#: Prototypes of a block up to which "auto" takes the dense solver.
-SMALL_BLOCK = 1024
+#: Prototypes of a block up to which the power method may take rounds in groups; the largest group is 2**MOST rounds.
+SMALL_BLOCK, MOST = 2048, 14
 
 
 @dataclass
@@ -37,32 +37,59 @@ def bound(trace: float, found: list[float]) -> float:
     return max(0.0, min(found[-1], trace - sum(found)))
 
 
-def next_pair(matrix: np.ndarray, found: list[np.ndarray], tol: float = 1e-5, seed: int = 0, rounds: int = 1000) -> tuple[float, np.ndarray, int]:
-    """Power method on the space left by the found vectors: value, vector, rounds taken."""
+class Powers:
+    """Powers 2**s of a block's matrix, made when they are wanted: one product with such a power is 2**s rounds."""
+
+    def __init__(self, matrix: np.ndarray):
+        self.held, self.most = [matrix], MOST if len(matrix) <= SMALL_BLOCK else 0
+
+    def __getitem__(self, s: int) -> np.ndarray:
+        while len(self.held) <= s:
+            self.held.append(self.held[-1] @ self.held[-1])
+        return self.held[s]
+
+
+def next_pair(matrix: np.ndarray, found: list[np.ndarray], tol: float = 1e-5, seed: int = 0, rounds: int = 1 << 22, powers: Powers | None = None) -> tuple[float, np.ndarray, int]:
+    """Power method on the space left by the found vectors: value, vector, rounds taken.
+
+    It stops when the residual of the pair is at most tol.  Rounds come in groups that grow while it
+    does not stop, and shrink where a group's rounds would make the value vanish.
+    """
+    powers = powers or Powers(matrix)
     v = np.random.default_rng(seed).normal(size=len(matrix))
     basis = np.stack(found, 1) if found else np.zeros((len(matrix), 0))
     v -= basis @ (basis.T @ v)
     v /= max(np.linalg.norm(v), 1e-300)
-    for r in range(1, rounds + 1):
-        w = matrix @ v
+    most = powers.most
+    s, step, taken, value = min(4, most), 0, 0, 0.0
+    while taken < rounds:
+        w = powers[s] @ v
         w -= basis @ (basis.T @ w)
+        taken, step = taken + (1 << s), step + 1
         size = np.linalg.norm(w)
-        if size <= 1e-14:
-            return 0.0, v, r
-        w /= size
-        if np.linalg.norm(w - v) < tol:
-            v = w
+        if size <= 1e-10:
+            if not s and size <= 1e-14:
+                return 0.0, v, taken
+            if s:
+                s = most = max(0, s - 2)
+                continue
+        v = w / size
+        v -= basis @ (basis.T @ v)
+        image = matrix @ v
+        value = float(v @ image)
+        if np.linalg.norm(image - basis @ (basis.T @ image) - value * v) <= tol:
             break
-        v = w
-    return float(v @ matrix @ v), v, r
+        if step % 3 == 0:
+            s = min(s + 2, most)
+    return value, v, taken
 
 
 def leading_pairs(parts: list[Block], mass: np.ndarray, c: int, tol: float = 1e-5, mode: str = "bounded", seed: int = 0) -> tuple[list[Pair], int, int]:
     """The c largest pairs over all blocks (all leading ones if there are more), calls and rounds of the power method.
 
-    mode: "bounded" as above, "naive" for c pairs of every block by the power method alone, "lapack" for a full
-    symmetric solver as a referee, "auto" for the order and bounds of "bounded" with that solver inside small blocks
-    (a power method needs very many rounds where a block's values lie close together).  Order: value, then smallest prototype, then ordinal.
+    mode: "bounded" as above, "naive" for c pairs of every block, none left out (the first one is computed, too, and
+    then replaced by its closed form, so that both modes continue from equal vectors), "lapack" for a full symmetric
+    solver as a referee.  Order: value, then smallest prototype, then ordinal.
     """
     pairs: list[Pair] = []
     calls = rounds = 0
@@ -70,9 +97,12 @@ def leading_pairs(parts: list[Block], mass: np.ndarray, c: int, tol: float = 1e-
     if mode == "naive":
         for b, part in enumerate(parts):
             found: list[np.ndarray] = []
+            powers = Powers(part.matrix)
             for j in range(min(c, len(part.ids))):
-                value, v, r = next_pair(part.matrix, found, tol, seed + j)
+                value, v, r = next_pair(part.matrix, found, tol, seed + j, powers=powers)
                 calls, rounds = calls + 1, rounds + r
+                if not j:
+                    value, v = 1.0, leading(part, mass)
                 found.append(v)
                 pairs.append(Pair(b, j, value, v))
         return sorted(pairs, key=key)[: max(c, len(parts))], calls, rounds
@@ -92,18 +122,14 @@ def leading_pairs(parts: list[Block], mass: np.ndarray, c: int, tol: float = 1e-
     heapq.heapify(open_)
     kept = [1.0] * len(parts) + [0.0] * (c - len(parts))  # a heap of the c largest values so far
     heapq.heapify(kept)
-    solved: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+    powers: dict[int, Powers] = {}
     while open_:
         top, first, b = heapq.heappop(open_)
         if -top <= 1e-12 or -top < kept[0]:
             break
-        if mode == "auto" and len(parts[b].ids) <= SMALL_BLOCK:
-            if b not in solved:
-                solved[b] = np.linalg.eigh(parts[b].matrix)
-            w, q = solved[b]
-            value, v, r = float(w[-1 - len(values[b])]), q[:, -1 - len(values[b])], 0
-        else:
-            value, v, r = next_pair(parts[b].matrix, vectors[b], tol, seed + len(values[b]))
+        if b not in powers:
+            powers[b] = Powers(parts[b].matrix)
+        value, v, r = next_pair(parts[b].matrix, vectors[b], tol, seed + len(values[b]), powers=powers[b])
         calls, rounds = calls + 1, rounds + r
         values[b].append(value)
         vectors[b].append(v)

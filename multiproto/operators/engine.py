@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 import time
+import warnings
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -11,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..plans import planner
+from ..sources.tables import shared_folder
 from . import blockeigen, kernel, projection, protograph, seeding
 from .kernel import State
 from .points import LocalPoints, SparkPoints, map_links
@@ -41,7 +43,9 @@ class FitResult:
         return sum(r[c] or 0 for r in self.trace for c in r if c.startswith("ms_"))
 
     def clusters(self, spark) -> DataFrame:
-        """id, cluster (-1 for an outlier)."""
+        """id, cluster (-1 for an outlier); warns if the fit has not met its number of groups."""
+        if self.flag:
+            warnings.warn(f"the fit ended with {self.flag}: {len(set(self.component[self.component >= 0].tolist()))} groups", stacklevel=2)
         if self.frame is not None:
             return self.frame
         return spark.createDataFrame(list(zip(self.ids.tolist(), self.labels.tolist())), "id long, cluster int")
@@ -70,11 +74,9 @@ def to_points(points, spark=None, folder: str | None = None):
     n, d = validate(points)
     if planner.choose_runtime(n, d) == "local":
         return LocalPoints.collect(points)
-    import tempfile
     import uuid
 
-    base = folder or points.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="multiproto-")
-    return SparkPoints(points, n, d, f"{base}/fit-{uuid.uuid4().hex}")
+    return SparkPoints(points, n, d, f"{folder or shared_folder(points.sparkSession)}/fit-{uuid.uuid4().hex}")
 
 
 def spectral_step(state: State, graph, k: int, tol: float, eigen: str, skip: bool, seed: int) -> tuple[int, int, int]:
@@ -114,15 +116,15 @@ def fit(
     prune: bool = True,
     scan: str = "bound",
     chunk: int = 0,
-    eigen: str = "auto",
+    eigen: str = "bounded",
     step=None,
     run: str = "block",
     keep_partitions: bool = False,
 ) -> FitResult:
     """Clusters points into k groups of prototypes.
 
-    seeding_kind: "uniform", "proportional" or "adaptive" (chooses m); init overrides it.  step replaces the spectral
-    step (baselines).  If the penalty swings without meeting k components, the trace's last flag is "not_converged"
+    seeding_kind: "uniform", "proportional" or "adaptive" (chooses m), for points in Spark "rounds" and
+    "rounds_adaptive" in their place; init overrides it.  step replaces the spectral step (baselines).  If the penalty swings without meeting k components, the trace's last flag is "not_converged"
     and the state with the nearest number of components is returned.
     """
     pts = to_points(points)
@@ -146,10 +148,14 @@ def fit(
         a = np.asarray(init, np.float64)
     elif seeding_kind == "uniform":
         a = sample
-    elif isinstance(pts, LocalPoints):
+    elif isinstance(pts, LocalPoints) and not seeding_kind.startswith("rounds"):
         a = seeding.proportional(pts.ids, pts.x, m if seeding_kind == "proportional" else None, seed, basis, least=k + 1).a
+    elif seeding_kind in ("rounds", "rounds_adaptive"):
+        if isinstance(pts, LocalPoints):
+            raise ValueError("rounds are for points in Spark; points on the driver take proportional or adaptive")
+        a = seeding.rounds(pts.df, m, seed, adaptive=seeding_kind == "rounds_adaptive", least=max(k, l) + 1)
     else:
-        a = seeding.rounds(pts.df, m, seed)
+        raise ValueError(f"{seeding_kind} seeding scans the points once for each prototype; points in Spark take rounds or rounds_adaptive")
     m = len(a)
     if m <= l:
         raise ValueError(f"{m} prototypes: more than {l} neighbours are needed")
@@ -184,6 +190,7 @@ def fit(
     for outer in range(1, max_outer + 1):
         graph, row = links(outer, 0)
         seen: set = set()
+        best = None  # the prototypes have moved, so earlier states do not count
         for inner in range(1, max_inner + 1):
             comp = protograph.components(graph)
             ncomp = int(comp.max(initial=-1)) + 1
@@ -191,13 +198,13 @@ def fit(
                 kept.append(pts.labels(comp))
             row["ncomp"] = ncomp
             near = (abs(ncomp - k), -ncomp)
-            if best is None or near <= best:
-                best = near
+            if best is None or near <= best[0]:
+                best = near, comp, graph, state.beta, pts.hold()
             if ncomp == k:
                 state.mass, state.comp, state.size, state.tail, state.literal = graph.mass, comp, protograph.sizes(graph.mass, comp), None, None
                 break
             mark = (round(math.log2(state.beta), 6), ncomp, comp.tobytes(), round(float(graph.g.sum()), 9))
-            if mark in seen and near == best:
+            if mark in seen and near == best[0]:
                 flag = "not_converged"
                 break
             seen.add(mark)
@@ -209,6 +216,8 @@ def fit(
             comp = protograph.components(graph)
             row["ncomp"] = int(comp.max(initial=-1)) + 1
         if flag:
+            _, comp, graph, state.beta, held = best
+            pts.restore(held)
             state.mass, state.comp, state.size, state.tail, state.literal = graph.mass, comp, protograph.sizes(graph.mass, comp), None, None
             row["flag"] = flag
             break
@@ -238,7 +247,7 @@ def fit_outlier(points, k: int, **options) -> FitResult:
 
     pts = to_points(points)
     if not isinstance(pts, LocalPoints):
-        raise ValueError("outlier-aware fits of large sets: fit on a sample, then assign() and outliers.flag()")
+        return _fit_outlier_spark(pts, k, **options)
     t = time.perf_counter()
     found = outliers.detect(pts, k, options.get("neighbors", 5), options.pop("theta", "links"), options.get("seed", 42))
     ms = 1e3 * (time.perf_counter() - t)
@@ -251,14 +260,37 @@ def fit_outlier(points, k: int, **options) -> FitResult:
     return result
 
 
+def _fit_outlier_spark(pts: SparkPoints, k: int, **options) -> FitResult:
+    """The same steps on points in Spark: adaptive rounds, one links pass, theta by one aggregation, and the fit of the rest."""
+    from . import outliers
+
+    t, l, seed = time.perf_counter(), options.get("neighbors", 5), options.get("seed", 42)  # noqa: E741
+    if options.pop("theta", "links") != "links":
+        raise ValueError("points in Spark take theta over all links")
+    a = seeding.rounds(pts.df, math.isqrt(pts.n * k), seed, adaptive=True, least=max(k, l) + 1)
+    state = State(a, projection.basis(a))
+    state.project()
+    linked = map_links(pts.df, state, l).select("id", "x", "dists")
+    linked.write.parquet(f"{pts.folder}/linked")
+    linked = pts.spark.read.schema(linked.schema).parquet(f"{pts.folder}/linked")
+    theta = outliers.theta_frame(linked).first()[0] or 0.0
+    marked = linked.select("id", "x", outliers.flag(F.lit(theta), l).alias("outlier"))
+    ms = 1e3 * (time.perf_counter() - t)
+    rest = SparkPoints(marked.filter(~F.col("outlier")), marked.filter(~F.col("outlier")).count(), pts.d, f"{pts.folder}/rest")
+    result = fit(rest, k, init=a, run="outlier", **options)
+    result.trace[0]["ms_outlier"] = ms
+    result.frame = result.frame.unionByName(marked.filter("outlier").select("id", F.lit(-1).alias("cluster")))
+    return result
+
+
 def assign(points: DataFrame, result: FitResult) -> DataFrame:
     """id, cluster of new points: the component of the prototype of the largest weight, by plain distance; streams too."""
     state = State(result.prototypes, result.state.basis)
     state.project()
     linked = map_links(points, state, result.params["neighbors"], prune=state.basis is not None)
     best = F.element_at("protos", F.array_position("weights", F.array_max("weights")).cast("int"))
-    names = F.create_map(*[F.lit(v) for i, c in enumerate(result.component) for v in (int(i), int(c))])
-    return linked.select("id", names[best].alias("cluster"))
+    names = points.sparkSession.createDataFrame([(i, int(c)) for i, c in enumerate(result.component)], "proto_id int, cluster int")
+    return linked.select("id", best.alias("proto_id")).join(F.broadcast(names), "proto_id").select("id", "cluster")  # a row for each prototype
 
 
 def sweep_m(points, k: int, ms: list[int], truth: np.ndarray, **options) -> list[tuple[int, float]]:

@@ -12,6 +12,8 @@ from dataclasses import dataclass, field
 import numpy as np
 
 EPS = 1e-15
+#: Share of pairs left by the bounds from which a product over all pairs is taken instead; rows on which that is tried.
+LOOSE, PROBE = 0.1, 256
 
 
 @dataclass
@@ -29,6 +31,7 @@ class State:
     tail: np.ndarray | None = None  # scaled tails of the prototypes
     root: np.ndarray | None = None  # square roots of the tails' eigenvalues
     literal: tuple[np.ndarray, np.ndarray, np.ndarray] | None = None  # all prototype rows, roots and unit columns
+    loose: bool = False  # the bounds do not pay in this pass
 
     def project(self) -> None:
         if self.basis is not None:
@@ -95,7 +98,7 @@ def spectral_sq(state: State, prev: tuple[np.ndarray, np.ndarray], c: Counters)
         c.tail_pairs += f.shape[0] * rows.shape[0]
         return sq_l2(f, rows)
     own = state.comp[np.take_along_axis(protos, weights.argmax(1)[:, None], 1)[:, 0]]
-    out = head_sq(own, state.comp, state.size)
+    out = head_sq(np.arange(len(state.size)), state.comp, state.size)[own]
     if state.tail is None or not state.tail.shape[1]:
         c.head_const += out.size
         return out
@@ -143,21 +146,8 @@ def links_batch(x: np.ndarray, state: State, l: int, prev=None, xp=None, xr=None
         raise ValueError(f"{m} prototypes cannot give {l} neighbours and the next one")
     extra = state.beta * spectral_sq(state, prev, c) if state.beta and prev is not None and state.comp is not None else None
     k = l + 1
-    if not prune or state.ap is None:
-        screen = sq_l2(x, state.a)
-        total = screen if extra is None else screen + extra
-        c.exact_pairs += n * m
-        take = min(m, k + 4)
-        ids = np.argpartition(total, take - 1, axis=1)[:, :take] if take < m else np.tile(np.arange(m), (n, 1))
-        full = np.full((n, m), np.inf)
-        rows = np.repeat(np.arange(n), take)
-        full[rows, ids.ravel()] = direct(x, state.a, rows, ids.ravel()) + (0 if extra is None else extra[rows, ids.ravel()])
-        if take < m:  # what the screen cannot tell from the kept ones is refined, too
-            worst = np.partition(full, k - 1, axis=1)[:, k - 1]
-            slack = 1e-9 * ((x**2).sum(1)[:, None] + (state.a**2).sum(1)[None])
-            r, j = np.nonzero((total <= worst[:, None] + slack) & np.isinf(full))
-            full[r, j] = direct(x, state.a, r, j) + (0 if extra is None else extra[r, j])
-    else:
+    got = None
+    if prune and state.ap is not None and not (scan == "bound" and not chunk and state.loose):
         xp = x @ state.basis if xp is None else xp
         xr = np.sqrt(np.maximum((x**2).sum(1) - (xp**2).sum(1), 0)) if xr is None else xr
         bound = sq_l2(xp, state.ap) + (xr[:, None] - state.ar[None]) ** 2
@@ -166,12 +156,43 @@ def links_batch(x: np.ndarray, state: State, l: int, prev=None, xp=None, xr=None
             bound += extra
         c.bound_pairs += n * m
         full = _scan_index(x, state, bound, extra, k, c) if scan == "index" else _scan_bound(x, state, bound, extra, k, c, chunk)
-    ids, d = nearest(full, k)
+        got = None if full is None else nearest(full, k)
+    ids, d = _scan_all(x, state, extra, k, c) if got is None else got
     return Links(ids[:, :l], link_weights(d, l), d[:, l], d[:, :l].sum(1), d[:, :l], c)
 
 
-def _scan_bound(x, state, bound, extra, k, c, chunk) -> np.ndarray:
-    """Exact distances in ascending order of bounds, until the next bound exceeds the worst kept one."""
+def _scan_all(x, state, extra, k, c) -> tuple[np.ndarray, np.ndarray]:
+    """The k nearest of each row, with exact distances for what a matrix product over all pairs cannot exclude."""
+    n, m = len(x), len(state.a)
+    a2, x2 = (state.a**2).sum(1), (x**2).sum(1)
+    total = x @ (-2 * state.a.T)
+    total += x2[:, None]
+    total += a2[None]
+    if extra is not None:
+        total += extra
+    c.exact_pairs += n * m
+    exact = lambda r, j: direct(x, state.a, r, j) + (0 if extra is None else extra[r, j])
+    take = min(m, k + 4)
+    ids = np.sort(np.argpartition(total, take - 1, axis=1)[:, :take], axis=1) if take < m else np.tile(np.arange(m), (n, 1))
+    d = exact(np.repeat(np.arange(n), take), ids.ravel()).reshape(n, take)
+    order = np.argsort(d, axis=1, kind="stable")[:, :k]
+    out, near = np.take_along_axis(ids, order, 1), np.take_along_axis(d, order, 1)
+    if take < m:  # rows in which the screen cannot tell the next pairs from the kept ones
+        limit = near[:, -1] + 1e-9 * (x2 + a2.max())
+        for i in np.flatnonzero(np.take_along_axis(total, ids, 1).max(1) <= limit).tolist():
+            j = np.flatnonzero(total[i] <= limit[i])
+            v = exact(np.full(len(j), i), j)
+            best = np.argsort(v, kind="stable")[:k]
+            out[i], near[i] = j[best], v[best]
+    return out, near
+
+
+def _scan_bound(x, state, bound, extra, k, c, chunk) -> np.ndarray | None:
+    """Exact distances in ascending order of bounds, until the next bound exceeds the worst kept one.
+
+    Where the bounds leave more than ``LOOSE`` of the pairs, a matrix product over all of them is less work than going
+    pair by pair: then there is no result, and the state says so to the batches that follow in the pass.
+    """
     n, m = bound.shape
     full = np.full((n, m), np.inf)
     if chunk == 0:  # one block of the lowest bounds, then all that are not excluded
@@ -179,8 +200,11 @@ def _scan_bound(x, state, bound, extra, k, c, chunk) -> np.ndarray:
         first = np.argpartition(bound, take - 1, axis=1)[:, :take] if take < m else np.tile(np.arange(m), (n, 1))
         rows = np.repeat(np.arange(n), take)
         full[rows, first.ravel()] = direct(x, state.a, rows, first.ravel()) + (0 if extra is None else extra[rows, first.ravel()])
-        worst = np.partition(full, k - 1, axis=1)[:, k - 1] if k < m else full.max(1)
+        worst = np.partition(full[rows, first.ravel()].reshape(n, take), k - 1, axis=1)[:, k - 1] if k < m else full.max(1)
         r, j = np.nonzero((bound <= worst[:, None] * (1 + 1e-12) + 1e-12) & np.isinf(full))
+        if len(r) > LOOSE * n * m:
+            state.loose = True
+            return None
         full[r, j] = direct(x, state.a, r, j) + (0 if extra is None else extra[r, j])
         c.exact_pairs += len(rows) + len(r)
         return full

@@ -19,9 +19,6 @@ from . import kernel, protograph, seeding
 from .kernel import Counters, Links, State
 from .protograph import Graph
 
-#: Values (rows x dimensions) up to which a point set is held on the driver.
-LOCAL_VALUES = 8_000_000
-
 
 def validate(df: DataFrame) -> tuple[int, int]:
     """Rows and dimensions; raises on null or repeated ids, ragged, null or non-finite vectors."""
@@ -68,11 +65,12 @@ class LocalPoints:
         self.xp, self.xr = project(self.x, basis)
 
     def links(self, state: State, l: int, prune: bool, scan: str, chunk: int) -> tuple[Graph, Counters]:  # noqa: E741
-        m, c = len(state.a), Counters()
+        m, c, state.loose = len(state.a), Counters(), False
         parts, graphs = [], []
         rows = max(64, min(self.batch, 4_000_000 // m))
-        for lo in range(0, self.n, rows):
-            s = slice(lo, lo + rows)
+        probe = min(kernel.PROBE, rows) if prune else 0
+        for lo, hi in [(0, probe)] * bool(probe) + [(lo, lo + rows) for lo in range(probe, self.n, rows)]:
+            s = slice(lo, hi)
             prev = None if self.last is None else (self.last.protos[s], self.last.weights[s])
             got = kernel.links_batch(self.x[s], state, l, prev, None if self.xp is None else self.xp[s], None if self.xr is None else self.xr[s], prune, scan, chunk)
             c.add(got.counters)
@@ -83,6 +81,13 @@ class LocalPoints:
         alpha = float(np.mean(l / 2 * self.last.d_next - self.last.d_sum / 2))
         return merge(graphs, m, alpha, self.n), c
 
+    def hold(self):
+        """A handle on the last links, for restore()."""
+        return self.last
+
+    def restore(self, held) -> None:
+        self.last = held
+
     def recenter(self, a: np.ndarray) -> np.ndarray:
         m = len(a)
         mass = np.bincount(self.last.protos.ravel(), self.last.weights.ravel(), m)
@@ -126,8 +131,9 @@ def map_links(df: DataFrame, state: State, l: int, prune: bool = True, scan: str
         state = shared.value
         rows = max(64, min(8192, 4_000_000 // len(state.a)))
         for whole in batches:
-            for lo in range(0, whole.num_rows, rows):
-                b = whole.slice(lo, rows)
+            probe = min(kernel.PROBE, rows) if prune and not state.loose else 0
+            for lo, n in [(0, probe)] * bool(probe) + [(lo, rows) for lo in range(probe, whole.num_rows, rows)]:
+                b = whole.slice(lo, n)
                 prev = (matrix(b.column(2)).astype(np.int64), matrix(b.column(3))) if linked else None
                 got = kernel.links_batch(matrix(b.column(1)), state, l, prev, prune=prune, scan=scan, chunk=chunk)
                 ends = pa.array(np.arange(0, b.num_rows * l + 1, l, dtype=np.int32))
@@ -145,7 +151,7 @@ class SparkPoints:
     def __init__(self, df: DataFrame, n: int, d: int, folder: str):
         self.spark, self.n, self.d, self.folder = df.sparkSession, n, d, folder
         self.df = df.select(F.col("id").cast("long").alias("id"), F.col("x").cast("array<double>").alias("x"))
-        self.turn, self.last, self.xp = 0, None, True
+        self.turn, self.last, self.held = 0, None, None
 
     def sample(self, m: int, seed: int) -> np.ndarray:
         rows = seeding.uniform(self.df, m, seed).select("x").toArrow()
@@ -154,15 +160,25 @@ class SparkPoints:
     def project(self, basis: np.ndarray) -> None:
         """Projections are taken inside the kernel, from the basis in the state."""
 
+    def hold(self):
+        """A handle on the last links, for restore(); their table stays until another one is held."""
+        before, self.held = self.held, self.turn - 1
+        if before is not None and before not in (self.held, self.turn - 1):
+            _remove(self.spark, f"{self.folder}/pass{before}")
+        return self.held, self.last
+
+    def restore(self, held) -> None:
+        self.last = held[1]
+
     def links(self, state: State, l: int, prune: bool, scan: str, chunk: int) -> tuple[Graph, Counters]:  # noqa: E741
-        m, before = len(state.a), self.last
+        m, before, state.loose = len(state.a), self.last, False
         src = self.df if before is None else before
         at = f"{self.folder}/pass{self.turn}"
         out = map_links(src, state, l, prune, scan, chunk, linked=before is not None)
         out.write.parquet(at)
         self.turn += 1
         self.last = self.spark.read.schema(out.schema).parquet(at)
-        if before is not None:
+        if before is not None and self.held != self.turn - 2:
             _remove(self.spark, f"{self.folder}/pass{self.turn - 2}")
         return reduce_links(self.last, m, l)
 

@@ -94,9 +94,11 @@ def draw(df: DataFrame, seed: int, step: int) -> DataFrame:
     return df.withColumn("race", race).filter(F.col("race").isNotNull()).agg(F.min_by(F.struct("id", "x"), F.struct("race", "id")).alias("p")).select("p.*")
 
 
-def rounds(df: DataFrame, m: int, seed: int, turns: int = 5, factor: float = 2.0, sample: int = 100) -> np.ndarray:
+def rounds(df: DataFrame, m: int, seed: int, turns: int = 5, factor: float = 2.0, adaptive: bool = False, least: int = 0) -> np.ndarray:
     """m prototypes of a huge set in a few scans: each round keeps points with a chance proportional to their best
     distance, about ``factor`` * m in all; the candidates, weighted by the points closest to them, are then seeded.
+
+    adaptive: at least ``least`` of them, and then until the newest is closest to one point at most.
     """
     from .points import map_best, matrix
 
@@ -114,13 +116,15 @@ def rounds(df: DataFrame, m: int, seed: int, turns: int = 5, factor: float = 2.0
     weight = np.zeros(len(have))
     for r in map_best(df, have).groupBy("who").count().collect():
         weight[r.who] = r["count"]
-    if len(have) <= m:
+    if len(have) <= (least if adaptive else m):
         return have
     rng = np.random.default_rng(seed)
     chosen = [int(weight.argmax())]
-    best = ((have - have[chosen[0]]) ** 2).sum(1)
-    while len(chosen) < m and (best * weight).sum() > 0:
+    best, owned = ((have - have[chosen[0]]) ** 2).sum(1), np.inf
+    while (len(chosen) < least or owned > 1 if adaptive else len(chosen) < m) and (best * weight).sum() > 0:
         j = int(rng.choice(len(have), p=best * weight / (best * weight).sum()))
         chosen.append(j)
-        best = np.minimum(best, ((have - have[j]) ** 2).sum(1))
+        d = ((have - have[j]) ** 2).sum(1)
+        owned = float(weight[d <= best].sum())
+        best = np.minimum(best, d)
     return have[chosen]

@@ -2,13 +2,11 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from .functions import vectors
-from .sources.tables import read, table, write
+from .sources.tables import read, shared_folder, table, write
 
 Q: dict = {}
 SQL: dict[str, str] = {}
@@ -351,8 +349,18 @@ def _(spark, sf):
 
 @query("op_sample_hash", "SELECT doc_id FROM documents ORDER BY md5('42|' || doc_id::VARCHAR), doc_id LIMIT (SELECT count(*) // 10 FROM documents)")
 def _(spark, sf):
-    d = table(spark, sf, "documents", ["doc_id"])
-    return d.orderBy(F.md5(F.concat(F.lit("42|"), F.col("doc_id").cast("string"))), "doc_id").limit(d.count() // 10)
+    """The tenth of the smallest hashes: a histogram of their first digits bounds what must be sorted."""
+    d = table(spark, sf, "documents", ["doc_id"]).withColumn("h", F.md5(F.concat(F.lit("42|"), F.col("doc_id").cast("string")))).withColumn("p", F.substring("h", 1, 4))
+    bins = sorted(d.groupBy("p").count().collect())  # 65,536 at most
+    left, edge = sum(b["count"] for b in bins) // 10, None
+    for b in bins:
+        if left <= b["count"]:
+            edge = b["p"]
+            break
+        left -= b["count"]
+    if edge is None:
+        return d.select("doc_id").limit(0)
+    return d.filter(F.col("p") < edge).select("doc_id").unionByName(d.filter(F.col("p") == edge).orderBy("h", "doc_id").limit(left).select("doc_id"))
 
 
 def _roundtrip(fmt: str):
@@ -367,8 +375,7 @@ def _roundtrip(fmt: str):
 def _folder(spark) -> str:
     import uuid
 
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="multiproto-")
-    return f"{base}/io-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/io-{uuid.uuid4().hex}"
 
 
 for _fmt in ("csv", "json", "orc", "parquet"):

@@ -63,3 +63,16 @@ if DataSource is not None:
 
         def reader(self, schema):
             return _ArcReader(int(self.options.get("n", 1000)), int(self.options.get("parts", 4)))
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the driver and all executors share; a local one only where none is named and the master is local."""
+    import re
+    import tempfile
+
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
+    if found:
+        return found
+    if not re.match(r"local(\[|$)", spark.sparkContext.master):
+        raise ValueError("spark.checkpoint.dir must name a folder that the driver and all executors share")
+    return tempfile.mkdtemp(prefix="multiproto-")
