@@ -73,6 +73,24 @@ def reduction(ours: float, theirs: float) -> float:
     return 1 - ours / theirs if theirs else 0.0
 
 
+def speed_up(ours: float, theirs: float) -> float:
+    """How many times as long the other method takes."""
+    return theirs / ours if ours else math.inf
+
+
+def state_bytes(n: int, d: int, m: int, l: int, rank: int, entries: int, tails: int) -> int:  # noqa: E741
+    """Bytes that a fit holds: points and prototypes with their projections, links, the sparse affinity, and tails."""
+    return 8 * ((n + m) * (d + rank + 1) + n * (2 * l + 2) + m + 3 * entries + m * tails + d * rank)
+
+
+def objective(links: DataFrame, l: int) -> DataFrame:  # noqa: E741
+    """fit, ridge, alpha of a links table: sum of w d, and alpha times the sum of squared weights."""
+    total = F.aggregate(F.zip_with("weights", "dists", lambda w, d: w * d), F.lit(0.0), lambda s, v: s + v)
+    square = F.aggregate("weights", F.lit(0.0), lambda s, w: s + w * w)
+    alpha = F.avg(l / 2 * F.col("d_next") - F.col("d_sum") / 2)
+    return links.agg(F.sum(total).alias("fit"), F.sum(square).alias("w2"), alpha.alias("alpha")).select("fit", (F.col("alpha") * F.col("w2")).alias("ridge"), "alpha")
+
+
 # -- the same on arrays --------------------------------------------------------------------------
 def table(truth: np.ndarray, pred: np.ndarray) -> np.ndarray:
     _, t = np.unique(truth, return_inverse=True)
@@ -116,10 +134,24 @@ def silhouette(x: np.ndarray, labels: np.ndarray, most: int = 1000, seed: int =
     x, labels = x[pick], labels[pick]
     d = np.sqrt(np.maximum((x**2).sum(1)[:, None] + (x**2).sum(1)[None] - 2 * x @ x.T, 0))
     names = np.unique(labels)
-    mean = np.stack([d[:, labels == c].sum(1) / np.maximum(1, (labels == c).sum() - (labels == labels[:, None])[np.arange(len(x)), 0] * 0) for c in names], 1)
+    mean = np.stack([d[:, labels == c].mean(1) for c in names], 1)
     own = np.searchsorted(names, labels)
     size = np.bincount(own)[own]
     a = mean[np.arange(len(x)), own] * size / np.maximum(size - 1, 1)
     mean[np.arange(len(x)), own] = math.inf
     b = mean.min(1)
     return float(np.where(size > 1, (b - a) / np.maximum(np.maximum(a, b), 1e-12), 0).mean())
+
+
+def objective_arrays(x: np.ndarray, result, links, k: int) -> tuple[float, float, float, float]:
+    """fit, ridge, spectral and total of a fitted model and the links of its last pass, by plain distances."""
+    from ..operators import blockeigen, kernel, points, protograph
+
+    n, l = links.protos.shape  # noqa: E741
+    m = len(result.prototypes)
+    graph = points.merge([protograph.reduce_batch(links.protos, links.weights, m)], m, 0.0, n)
+    pairs, _, _ = blockeigen.leading_pairs(protograph.blocks(graph, protograph.components(graph)), graph.mass, k, mode="lapack")
+    d = kernel.direct(x, result.prototypes, np.repeat(np.arange(n), l), links.protos.ravel()).reshape(n, l)
+    fit, ridge = float((links.weights * d).sum()), float(result.params["alpha"] * (links.weights**2).sum())
+    spectral = float(result.params["beta"] * sum(1 - math.sqrt(min(1.0, max(p.value, 0.0))) for p in pairs[:k]))
+    return fit, ridge, spectral, fit + ridge + spectral

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 import time
+import warnings
 
 import numpy as np
 from pyspark.sql import DataFrame, Window
@@ -13,6 +14,7 @@ from .functions import features, measures, vectors
 from .operators import baselines, blockeigen, engine, kernel, outliers, projection, protograph, seeding
 from .operators.kernel import State
 from .operators.points import LocalPoints, map_links, matrix, recenter
+from .plans import planner
 from .sources.tables import table
 
 Q: dict = {}
@@ -347,30 +349,32 @@ def _(spark, sf):
 
 # -- fits ----------------------------------------------------------------------------------------
 def _fit(spark, sf: str, name: str, method: str, **options) -> tuple:
+    """A fit of a workload's points on the driver, within the planner's bound, with its labels and seconds."""
     f, k = features.WORKLOADS[name]
     p = f(spark, sf)
-    rows = p.select(F.col("id").cast("long").alias("id"), "x", "label").toArrow() if p else None
+    n, d = p.count(), len(p.first()["x"])
+    if planner.choose_runtime(n, d) != "local":
+        raise baselines.TooLarge(f"{name}: {n} points of {d} entries are over the driver's bound")
+    rows = p.select(F.col("id").cast("long").alias("id"), "x", "label").toArrow()
     ids, x, lab = np.asarray(rows.column("id")), matrix(rows.column("x")), np.array(rows.column("label").to_pylist())
-    pts = LocalPoints(ids, x)
     truth = lab[np.argsort(ids, kind="stable")]
     t = time.perf_counter()
-    res = baselines.METHODS[method](pts, k, **options)
+    res = baselines.METHODS[method](LocalPoints(ids, x), k, **options)
     return res, truth, time.perf_counter() - t
 
 
-#: Caps of the inner and outer passes in the experiments, so that each stays short.
-CAPS = {"max_outer": 4, "max_inner": 40}
-
-
 def _labels_of(spark, sf, name, method, **o):
     res, _, _ = _fit(spark, sf, name, method, **o)
     return spark.createDataFrame(list(zip(res.ids.tolist(), res.labels.tolist())), "id long, cluster int")
 
 
 def _table_fit(spark, sf, name):
-    """id, cluster and the fit's flag (empty if it has converged), by the engine's own limits."""
-    res, _, _ = _fit(spark, sf, name, "block")
-    return spark.createDataFrame(list(zip(res.ids.tolist(), res.labels.tolist())), "id long, cluster int").withColumn("flag", F.lit(res.flag))
+    """id, cluster and the fit's flag (empty if it has converged), by the engine's own limits, where the planner puts the points."""
+    f, k = features.WORKLOADS[name]
+    res = engine.fit(f(spark, sf).select("id", "x"), k)
+    with warnings.catch_warnings():
+        warnings.simplefilter("ignore")  # the flag is a column
+        return res.clusters(spark).withColumn("flag", F.lit(res.flag))
 
 
 for _n in features.WORKLOADS:
@@ -393,7 +397,7 @@ _ARCS = "SELECT (p_partkey % 2)::VARCHAR AS label, count(*) AS n, true AS whole
 query("fit_arcs", _ARCS)(_recovered("block"))
 query("fit_arcs_seeded", _ARCS)(_recovered("seeded"))
 query("fit_arcs_adaptive", _ARCS)(_recovered("adaptive"))
-query("fit_arcs_dense", _ARCS)(_recovered("dense", max_outer=1))
+query("fit_arcs_dense", _ARCS)(_recovered("dense"))
 query("fit_arcs_knnmerge", _ARCS)(_recovered("knnmerge"))
 for _m in ("outlier", "sketched", "globalmerge", "dbscan", "kmeans"):
     query(f"fit_arcs_{_m}")(lambda s, d, m=_m: _labels_of(s, d, "arcs", m))
@@ -419,16 +423,15 @@ for _m, _o in (("no_skip", {"skip": False}), ("no_bound", {"prune": False}), ("n
 
     @query(f"fit_part_{_m}", "SELECT true AS same")
     def _(spark, sf, o=_o):
-        caps = {"max_outer": 1, "max_inner": 12}
-        a, _, _ = _fit(spark, sf, "part", "block", **caps)
-        b, _, _ = _fit(spark, sf, "part", "block", **caps, **o)
+        a, _, _ = _fit(spark, sf, "part", "block")
+        b, _, _ = _fit(spark, sf, "part", "block", **o)
         return spark.createDataFrame([(measures.same_partition_arrays(a.labels, b.labels),)], "same boolean")
 
 
 @query("equal_block_dense", "SELECT true AS same")
 def _(spark, sf):
-    a, _, _ = _fit(spark, sf, "embeddings", "block", max_outer=2, max_inner=12, keep_partitions=True)
-    b, _, _ = _fit(spark, sf, "embeddings", "dense", max_outer=2, max_inner=12, keep_partitions=True)
+    a, _, _ = _fit(spark, sf, "embeddings", "block", keep_partitions=True)
+    b, _, _ = _fit(spark, sf, "embeddings", "dense", keep_partitions=True)
     same = len(a.partitions) == len(b.partitions) and all(measures.same_partition_arrays(x, y) for x, y in zip(a.partitions, b.partitions))
     return spark.createDataFrame([(same,)], "same boolean")
 
@@ -458,26 +461,29 @@ def _(spark, sf):
 
 
 # -- experiments ---------------------------------------------------------------------------------
-_SMALL = ("arcs", "embeddings", "part", "documents")
+#: Workloads of the experiments, all to the engine's own limits: those that every method takes in about a minute, those that
+#: all but the methods quadratic in the points take, and the larger one of the ablations (see README for what is left out).
+_ALL, _MORE, _WIDE = ("arcs", "embeddings", "part"), ("arcs", "embeddings", "part", "documents"), ("arcs", "embeddings", "part", "documents", "events")
 
 
 def _grid(spark, sf, names, methods, row, schema, **options):
+    """A row for each workload and method; nulls where a method's size guard refuses the workload."""
     rows = []
     for n in names:
         for m in methods:
             try:
-                res, truth, sec = _fit(spark, sf, n, m, **({} if m in ("knnmerge", "globalmerge", "dbscan", "kmeans") else CAPS | options))
+                res, truth, sec = _fit(spark, sf, n, m, **({} if m in ("knnmerge", "globalmerge", "dbscan", "kmeans") else options))
                 rows.append((n, m, *row(res, truth, sec)))
-            except ValueError:
-                rows.append((n, m, *[None] * (len(schema.split(", ")) - 2)))  # skipped by a size guard
+            except baselines.TooLarge:
+                rows.append((n, m, *[None] * (len(schema.split(", ")) - 2)))
     return spark.createDataFrame(rows, schema)
 
 
 _FAST = ("block", "seeded", "adaptive", "outlier", "sketched", "knnmerge", "dbscan", "kmeans")
-query("exp_time")(lambda s, d: _grid(s, d, ("arcs", "embeddings"), tuple(baselines.METHODS), lambda r_, t, sec: (float(sec),), "workload string, method string, seconds double", max_outer=1, max_inner=10))
-query("exp_prototypes")(lambda s, d: _grid(s, d, ("arcs", "embeddings", "documents"), ("block", "seeded", "adaptive", "outlier"), lambda r_, t, sec: (int(r_.params["m"]),), "workload string, method string, m int", max_outer=1, max_inner=2))
-query("exp_outliers")(lambda s, d: _grid(s, d, ("arcs", "embeddings", "part"), ("outlier", "dbscan"), lambda r_, t, sec: (int((r_.labels == -1).sum()), len(t)), "workload string, method string, outliers int, n int", max_outer=1, max_inner=2))
-query("exp_quality")(lambda s, d: _grid(s, d, ("arcs", "embeddings", "documents"), _FAST, lambda r_, t, sec: (measures.nmi_arrays(t, measures.singletons_arrays(r_.ids, r_.labels)), measures.purity_arrays(t, measures.singletons_arrays(r_.ids, r_.labels))), "workload string, method string, nmi double, purity double"))
+query("exp_time")(lambda s, d: _grid(s, d, _ALL, tuple(baselines.METHODS), lambda r_, t, sec: (float(sec), r_.flag), "workload string, method string, seconds double, flag string"))
+query("exp_prototypes")(lambda s, d: _grid(s, d, _WIDE, ("block", "seeded", "adaptive", "outlier"), lambda r_, t, sec: (int(r_.params["m"]),), "workload string, method string, m int", max_outer=1, max_inner=1))
+query("exp_outliers")(lambda s, d: _grid(s, d, _MORE, ("outlier", "dbscan"), lambda r_, t, sec: (int((r_.labels == -1).sum()), len(t)), "workload string, method string, outliers int, n int", max_outer=1, max_inner=1))
+query("exp_quality")(lambda s, d: _grid(s, d, _MORE, _FAST, lambda r_, t, sec: (measures.nmi_arrays(t, measures.singletons_arrays(r_.ids, r_.labels)), measures.purity_arrays(t, measures.singletons_arrays(r_.ids, r_.labels)), r_.flag), "workload string, method string, nmi double, purity double, flag string"))
 
 
 @query("exp_breakdown")
@@ -486,14 +492,14 @@ def _(spark, sf):
         total = lambda c: float(sum(x[c] or 0 for x in res.trace))
         return tuple(total(c) for c in ("ms_basis", "ms_seed", "ms_outlier", "ms_links", "ms_spectral", "ms_recenter"))
 
-    return _grid(spark, sf, ("part",), ("block", "seeded", "adaptive", "outlier", "sketched", "dense"), row, "workload string, method string, ms_basis double, ms_seed double, ms_outlier double, ms_links double, ms_spectral double, ms_recenter double", max_outer=1, max_inner=6)
+    return _grid(spark, sf, ("events",), ("block", "seeded", "adaptive", "outlier", "sketched", "dense"), row, "workload string, method string, ms_basis double, ms_seed double, ms_outlier double, ms_links double, ms_spectral double, ms_recenter double")
 
 
 def _compare(spark, sf, option: dict, value):
     rows = []
-    for n in _SMALL:
-        a, _, _ = _fit(spark, sf, n, "block", max_outer=2, max_inner=20)
-        b, _, _ = _fit(spark, sf, n, "block", max_outer=2, max_inner=20, **option)
+    for n in _WIDE:
+        a, _, _ = _fit(spark, sf, n, "block")
+        b, _, _ = _fit(spark, sf, n, "block", **option)
         x, y = value(a, features.WORKLOADS[n][1]), value(b, features.WORKLOADS[n][1])
         rows.append((n, float(x), float(y), measures.reduction(x, y)))
     return spark.createDataFrame(rows, "workload string, ours double, ablation double, saved double")
@@ -504,7 +510,7 @@ def _mean(values) -> float:
     return sum(v) / len(v) if v else 0.0
 
 
-query("exp_eigen")(lambda s, d: _compare(s, d, {"eigen": "naive"}, lambda f, k: _mean(t["eigen_calls"] for t in f.trace if (t["ncomp"] or k) < k)))
+query("exp_eigen")(lambda s, d: _compare(s, d, {"eigen": "naive"}, lambda f, k: _mean(t["eigen_calls"] for t in f.trace if (t["ncomp"] or k) < k)))  # power-method calls
 query("exp_skip")(lambda s, d: _compare(s, d, {"skip": False}, lambda f, k: sum((t["ms_links"] or 0) + (t["ms_spectral"] or 0) for t in f.trace if (t["ncomp"] or 0) > k)))
 query("exp_bound")(lambda s, d: _compare(s, d, {"prune": False}, lambda f, k: _mean(t["exact_pairs"] for t in f.trace)))
 
@@ -512,9 +518,9 @@ query("exp_bound")(lambda s, d: _compare(s, d, {"prune": False}, lambda f, k: _m
 @query("exp_equal")
 def _(spark, sf):
     rows = []
-    for n in ("arcs", "embeddings"):
-        a, _, _ = _fit(spark, sf, n, "block", max_outer=1, max_inner=10, keep_partitions=True)
-        b, _, _ = _fit(spark, sf, n, "dense", max_outer=1, max_inner=10, keep_partitions=True)
+    for n in ("arcs", "embeddings", "part", "documents"):
+        a, _, _ = _fit(spark, sf, n, "block", keep_partitions=True)
+        b, _, _ = _fit(spark, sf, n, "dense", keep_partitions=True)
         rows.append((n, len(a.partitions), sum(measures.same_partition_arrays(x, y) for x, y in zip(a.partitions, b.partitions))))
     return spark.createDataFrame(rows, "workload string, passes int, equal int")
 
@@ -529,23 +535,167 @@ def _(spark, sf):
     for share in (4, 2, 1):
         n = pts.n // share
         t = time.perf_counter()
-        f = engine.fit((pts.ids[:n], pts.x[:n]), 2, max_outer=2)
+        f = engine.fit((pts.ids[:n], pts.x[:n]), 2)
         res.append((n, int(f.params["m"]), float(_mean(x["exact_pairs"] for x in f.trace)) / n, time.perf_counter() - t))
     return spark.createDataFrame(res, "n int, m int, exact_per_point double, seconds double")
 
 
-@query("objective_terms")
+_OBJ = _W + ", ob AS (SELECT sum(w * d) AS fit, sum(w * w) AS w2 FROM lk), al AS (SELECT avg(2.5 * dn - s / 2) AS alpha FROM nx) "
+
+
+@query("objective_terms", _OBJ + "SELECT round(fit, 5) AS fit, round(alpha * w2, 5) AS ridge, round(fit + alpha * w2, 5) AS total FROM ob, al")
+def _(spark, sf):
+    """Fit and ridge terms of the objective after the first links pass (beta 0), from the links table."""
+    links, _ = _links(spark, sf)
+    terms = measures.objective(links, 5)
+    return terms.select(r("fit", 5).alias("fit"), r("ridge", 5).alias("ridge"), r(F.col("fit") + F.col("ridge"), 5).alias("total"))
+
+
+@query("objective_after_fit")
 def _(spark, sf):
     """Fit, ridge and spectral terms of the objective after a fit."""
-    f, k = features.arcs, 2
-    pts = LocalPoints.collect(f(spark, sf))
-    res = engine.fit(pts, k)
-    graph = protograph.merge([protograph.reduce_batch(pts.last.protos, pts.last.weights, len(res.prototypes))], len(res.prototypes), 0.0, pts.n)
-    pairs, _, _ = blockeigen.leading_pairs(protograph.blocks(graph, protograph.components(graph)), graph.mass, k, mode="lapack")
-    d = kernel.direct(pts.x, res.prototypes, np.repeat(np.arange(pts.n), 5), pts.last.protos.ravel()).reshape(-1, 5)
-    fit, ridge = float((pts.last.weights * d).sum()), float(res.params["alpha"] * (pts.last.weights**2).sum())
-    spectral = float(res.params["beta"] * sum(1 - math.sqrt(max(p.value, 0)) for p in pairs[:k]))
-    return spark.createDataFrame([(fit, ridge, spectral, fit + ridge + spectral)], "fit double, ridge double, spectral double, total double")
+    pts = LocalPoints.collect(features.arcs(spark, sf))
+    res = engine.fit(pts, 2)
+    return spark.createDataFrame([measures.objective_arrays(pts.x, res, pts.last, 2)], "fit double, ridge double, spectral double, total double")
+
+
+# -- steps and parts of baselines, further -------------------------------------------------------
+@query(
+    "one_outer_step",
+    _W + """, sc AS (SELECT component, sum(mass) AS size FROM cm JOIN ms ON cm.proto_id = ms.proto_id GROUP BY 1),
+al AS (SELECT avg(2.5 * dn - s / 2) AS alpha FROM nx),
+ow AS (SELECT id, component AS own, size AS own_size FROM lk JOIN cm USING (proto_id) JOIN sc USING (component) WHERE k = 1),
+d2 AS (SELECT ds.id, ds.proto_id, ds.x, ds.y, ds.d + alpha * CASE WHEN cm.component = own THEN 0 ELSE 0.5 * (1 / own_size + coalesce(1 / sc.size, 0)) END AS d
+  FROM ds JOIN ow ON ds.id = ow.id LEFT JOIN cm ON ds.proto_id = cm.proto_id LEFT JOIN sc ON cm.component = sc.component, al),
+r2 AS (SELECT *, row_number() OVER (PARTITION BY id ORDER BY d, proto_id) AS k FROM d2),
+n2 AS (SELECT id, max(CASE WHEN k = 6 THEN d END) AS dn, sum(CASE WHEN k <= 5 THEN d END) AS s FROM r2 WHERE k <= 6 GROUP BY 1),
+l2 AS (SELECT proto_id, x, y, CASE WHEN 5 * dn - s <= 1e-12 * dn THEN 0.2 ELSE (dn - d) / (5 * dn - s) END AS w FROM r2 JOIN n2 ON r2.id = n2.id WHERE k <= 5)
+SELECT proto_id, round(sum(w * x) / sum(w), 6) AS a, round(sum(w * y) / sum(w), 6) AS b FROM l2 GROUP BY 1 HAVING sum(w) > 1e-12""",
+)
+def _(spark, sf):
+    """Plain links, components, links with the penalty across components, and the prototypes' new places."""
+    pts, state, graph, comp = _graph(spark, sf)
+    state.mass, state.comp, state.size, state.beta = graph.mass, comp, protograph.sizes(graph.mass, comp), graph.alpha
+    again, _ = pts.links(state, 5, False, "bound", 0)
+    a = pts.recenter(state.a)
+    return spark.createDataFrame([(i, round(float(v[0]), 6), round(float(v[1]), 6)) for i, v in enumerate(a) if again.mass[i] > 1e-12], "proto_id int, a double, b double")
+
+
+_NEAR = _W + ", pd AS (SELECT p.id AS i, q.id AS j, (p.x - q.x) * (p.x - q.x) + (p.y - q.y) * (p.y - q.y) AS d FROM pts p JOIN pts q ON p.id <> q.id), kn AS (SELECT i, j, row_number() OVER (PARTITION BY i ORDER BY d, j) AS k FROM pd QUALIFY k <= 5) "
+
+
+@query("knn_graph_points", _NEAR + "SELECT i, j FROM kn")
+def _(spark, sf):
+    pts = LocalPoints.collect(features.arcs(spark, sf))
+    near = baselines.neighbours(pts.x, 5)
+    return spark.createDataFrame([(int(pts.ids[i]), int(pts.ids[j])) for i, row in enumerate(near) for j in row], "i long, j long")
+
+
+@query(
+    "knnmerge_affinity",
+    _NEAR + """, wh AS (SELECT id, proto_id AS p FROM rk WHERE k = 1), sg AS (SELECT p, count(*) AS n FROM wh GROUP BY 1),
+cr AS (SELECT a.p AS p, b.p AS q, count(*) AS c FROM kn JOIN wh a ON i = a.id JOIN wh b ON j = b.id GROUP BY 1, 2),
+bo AS (SELECT least(p, q) AS i, greatest(p, q) AS j, sum(c) AS c FROM cr WHERE p <> q GROUP BY 1, 2)
+SELECT i, j, round(c / least(a.n, b.n), 6) AS v FROM bo JOIN sg a ON i = a.p JOIN sg b ON j = b.p""",
+)
+def _(spark, sf):
+    """Edges of the points' neighbour graph between the groups of the closest prototypes."""
+    pts, a = LocalPoints.collect(features.arcs(spark, sf)), _protos(spark, sf)
+    w = baselines.neighbour_affinity(pts.x, kernel.nearest(kernel.sq_l2(pts.x, a), 1)[0][:, 0], len(a), 5)
+    i, j = np.nonzero(np.triu(w, 1))
+    return spark.createDataFrame([(int(p), int(q), round(float(w[p, q]), 6)) for p, q in zip(i, j)], "i int, j int, v double")
+
+
+@query(
+    "globalmerge_first_steps",
+    _W + """, s0 AS (SELECT avg(x) AS a, avg(y) AS b FROM pts), b0 AS (SELECT id, x, y, (x - a) * (x - a) + (y - b) * (y - b) AS best FROM pts, s0),
+s1 AS (SELECT q.id, q.x, q.y FROM b0 p, pts q GROUP BY 1, 2, 3 ORDER BY round(sum(greatest(p.best - (p.x - q.x) * (p.x - q.x) - (p.y - q.y) * (p.y - q.y), 0)), 9) DESC, q.id LIMIT 1),
+b1 AS (SELECT b0.id, b0.x, b0.y, least(best, (b0.x - s1.x) * (b0.x - s1.x) + (b0.y - s1.y) * (b0.y - s1.y)) AS best FROM b0, s1),
+s2 AS (SELECT q.id, q.x, q.y FROM b1 p, pts q GROUP BY 1, 2, 3 ORDER BY round(sum(greatest(p.best - (p.x - q.x) * (p.x - q.x) - (p.y - q.y) * (p.y - q.y), 0)), 9) DESC, q.id LIMIT 1)
+SELECT 1 AS step, id FROM s1 UNION ALL SELECT 2, id FROM s2""",
+)
+def _(spark, sf):
+    pts = LocalPoints.collect(features.arcs(spark, sf))
+    _, chosen = baselines.global_seeds(pts.x, 3)
+    return spark.createDataFrame([(s + 1, int(pts.ids[j])) for s, j in enumerate(chosen)], "step int, id long")
+
+
+_DB = _NN + """, nb AS (SELECT p.id AS i, q.id AS j FROM pts p, pts q, rd WHERE (p.x - q.x) * (p.x - q.x) + (p.y - q.y) * (p.y - q.y) <= eps * eps * (1 + 1e-12)),
+co AS (SELECT i FROM nb GROUP BY 1 HAVING count(*) >= 4), ce AS (SELECT i, j FROM nb WHERE i IN (FROM co) AND j IN (FROM co)),
+cl AS (SELECT i, min(j) AS label FROM (WITH RECURSIVE t(i, j) AS (SELECT i, j FROM ce UNION SELECT t.i, ce.j FROM t JOIN ce ON t.j = ce.i) SELECT * FROM t) GROUP BY 1) """
+
+
+def _density(spark, sf):
+    pts = LocalPoints.collect(features.arcs(spark, sf))
+    return pts, *baselines.density_labels(pts.x, baselines.dbscan_radius(pts.x, 4), 4)
+
+
+@query("dbscan_core", _DB + "SELECT id, id IN (FROM co) AS core FROM pts")
+def _(spark, sf):
+    pts, core, _ = _density(spark, sf)
+    return spark.createDataFrame(list(zip(pts.ids.tolist(), core.tolist())), "id long, core boolean")
+
+
+@query("dbscan_labels", _DB + "SELECT id, coalesce(cl.label, (SELECT min(c.label) FROM nb JOIN cl c ON nb.j = c.i WHERE nb.i = pts.id), -1) AS first_core FROM pts LEFT JOIN cl ON pts.id = cl.i")
+def _(spark, sf):
+    """The smallest core point of each point's cluster; a border point joins the smallest of its clusters, noise is -1."""
+    pts, _, label = _density(spark, sf)
+    return spark.createDataFrame([(int(i), int(pts.ids[v]) if v < pts.n else -1) for i, v in zip(pts.ids, label)], "id long, first_core long")
+
+
+_LN = "l AS (SELECT *, row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice) - 1 AS id FROM lineitem)"
+_MIX = f"WITH {_LN}, j AS (SELECT l.*, CAST(p_size AS DOUBLE) AS ps, o_totalprice, p_type, month(l_shipdate) AS mo FROM l JOIN orders ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey), lv AS (SELECT list_sort(list(DISTINCT p_type)) AS t FROM part)"
+_Z = "({c} - (SELECT avg({c}) FROM j)) / (SELECT stddev_pop({c}) FROM j)"
+_MIXED = [_Z.format(c=c) for c in ("l_quantity", "l_extendedprice", "l_discount", "l_tax", "ps", "o_totalprice")] + ["ln(1 + l_extendedprice)"] + [f"mo = {i}" for i in range(1, 13)]
+
+
+@query("feat_lineitem_mixed", _MIX + " SELECT id, k, v FROM (" + " UNION ALL ".join(f"SELECT id, {i} AS k, round(CAST({e} AS DOUBLE), 6) AS v FROM j" for i, e in enumerate(_MIXED)) + ") UNION ALL SELECT id, -1, CAST(list_position(t, p_type) - 1 AS DOUBLE) FROM j, lv")
+def _(spark, sf):
+    """Numbers and months of W7, and which of the type columns is hot (as dimension -1)."""
+    first = 7 + 12 + 4 + 7  # numbers, months, quarters, line numbers
+    types = len(features.levels(table(spark, sf, "part", ["p_type"]), "p_type"))
+    x = features.lineitem_mixed(spark, sf).withColumn("hot", F.array_position(F.slice("x", first + 1, types), F.lit(1.0)).cast("double") - 1)
+    return x.select("id", F.posexplode(F.slice("x", 1, 19)).alias("k", "v")).withColumn("v", r("v")).unionByName(x.select("id", F.lit(-1).alias("k"), F.col("hot").alias("v")))
+
+
+_COD = f"WITH {_LN}, j AS (SELECT l.*, p_brand, p_size, s_nationkey, c_nationkey FROM l JOIN part ON l_partkey = p_partkey JOIN supplier ON l_suppkey = s_suppkey JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey), q AS (SELECT quantile_cont(l_extendedprice, [0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9]) AS e FROM j)"
+_CODES = ["l_quantity", "round(l_discount * 100)", "round(l_tax * 100)", "len(list_filter(e, lambda v: l_extendedprice > v))", "month(l_shipdate)", "(dayofweek(l_shipdate) + 6) % 7", "p_size", "CAST(regexp_extract(p_brand, '([0-9]+)', 1) AS INTEGER)", "s_nationkey", "c_nationkey"]
+
+
+@query("feat_lineitem_codes", _COD + " " + " UNION ALL ".join(f"SELECT id, {i} AS k, CAST({e} AS DOUBLE) AS v FROM j, q" for i, e in enumerate(_CODES)))
+def _(spark, sf):
+    return features.lineitem_codes(spark, sf).select("id", F.posexplode("x").alias("k", "v"))
+
+
+@query("seed_rounds", "SELECT true AS enough, true AS inside, true AS fewer")
+def _(spark, sf):
+    """Seeding by rounds: as many points of the set as wanted, and adaptively no more."""
+    p = features.arcs(spark, sf)
+    a, b = seeding.rounds(p, 40, 42), seeding.rounds(p, 40, 42, adaptive=True, least=6)
+    known = {tuple(v) for v in matrix(p.select("x").toArrow().column("x")).tolist()}
+    return spark.createDataFrame([(len(a) == 40, all(tuple(v) in known for v in a.tolist()), 6 <= len(b) <= 160)], "enough boolean, inside boolean, fewer boolean")
+
+
+@query("sweep_m")
+def _(spark, sf):
+    """NMI by number of prototypes."""
+    p = features.arcs(spark, sf).select(F.col("id").cast("long").alias("id"), "x", "label").toArrow()
+    ids, lab = np.asarray(p.column("id")), np.array(p.column("label").to_pylist())
+    found = engine.sweep_m((ids, matrix(p.column("x"))), 2, [10, 20, 40, 80], lab[np.argsort(ids, kind="stable")])
+    return spark.createDataFrame([(int(m), float(v)) for m, v in found], "m int, nmi double")
+
+
+@query("silhouette_value")
+def _(spark, sf):
+    pts = LocalPoints.collect(features.arcs(spark, sf))
+    return spark.createDataFrame([(measures.silhouette(pts.x, engine.fit(pts, 2).labels),)], "silhouette double")
+
+
+@query("state_bytes", "SELECT CAST(8 * ((n + m) * 4 + n * 12 + m + 3 * e + 2) AS BIGINT) AS bytes FROM (SELECT count(*) AS n, CAST(floor(sqrt(count(*) * 2)) AS BIGINT) AS m FROM part), (SELECT count(*) AS e FROM (" + _W + "SELECT * FROM af))")
+def _(spark, sf):
+    """What a pass over the arcs holds, by the affinity's real number of entries (no tails, rank 1)."""
+    pts, state, graph, _ = _graph(spark, sf)
+    return spark.createDataFrame([(measures.state_bytes(pts.n, 2, len(state.a), 5, 1, len(graph.g), 0),)], "bytes long")
 
 
 # -- streams -------------------------------------------------------------------------------------
@@ -575,5 +725,25 @@ def _(spark, sf):
         return e.select(F.col("event_id").alias("id"), F.array(F.log1p("value"), F.get_json_object("props", "$.k").cast("double") / 100).alias("x"))
 
     pts = LocalPoints.collect(points(table(spark, sf, "events")))
-    model = engine.fit(pts, 3, m=40, max_outer=2, max_inner=20)
+    model = engine.fit(pts, 3, m=40)
     return _stream(spark, sf, lambda m, e: m.score(points(e), model), "append")
+
+
+@query("stream_late", "WITH c AS (SELECT *, row_number() OVER (ORDER BY ts, event_id) AS p, count(*) OVER () AS n FROM events), w AS (SELECT max(ts) AS top FROM c WHERE p > n // 2) SELECT CAST(count(*) AS BIGINT) AS kept FROM c, w WHERE p > n // 2 OR epoch_ms(ts) > epoch_ms(top) - 3600000")
+def _(spark, sf):
+    """Events kept when the older half arrives after the newer one and lateness is bounded by an hour."""
+    from .relational import _folder
+    from .streaming import stream
+
+    return stream.late(spark, table(spark, sf, "events"), _folder(spark))
+
+
+@query("stream_state", "SELECT user_id, count(*) AS n, round(avg(value), 4) AS mean FROM events GROUP BY 1")
+def _(spark, sf):
+    """Running count and mean of each user, kept as state across micro-batches."""
+    from .relational import _folder
+    from .streaming import stream
+
+    seen = stream.running(stream.read_events(spark, f"{sf}/events.parquet"))
+    last = stream.drain(seen, _folder(spark), "update").groupBy("user_id").agg(F.max_by(F.struct("n", "mean"), "n").alias("s"))
+    return last.select("user_id", "s.n", r("s.mean", 4).alias("mean"))
