@@ -48,6 +48,7 @@ PATTERNS = {
     "secret": r"(?<![A-Za-z0-9])(?=[a-f]*+[0-9])[0-9a-f]{32,64}+(?![A-Za-z0-9])",
 }
 WORDS = r"\S+"
+SPANS = "array<struct<start:int,rank:int,end:int,kind:string,value:string>>"
 #: Words up to which cues are sought as literals.
 LITERALS = 4096
 
@@ -58,18 +59,19 @@ def spans(text: Column, pattern: str) -> Column:
     return F.struct(F.regexp_extract_all(text, p, F.lit(0)).alias("found"), F.split(text, pattern, -1).alias("between"))
 
 
-def placed(c: Column) -> Column:
-    """(start, end, value) of a struct made by spans()."""
+def placed(c: Column, rank: int, kind: str) -> Column:
+    """The spans, among those of a struct made by spans(), that pass the kind's check: one walk, which only grows by what passes."""
     n = F.size(c["found"])
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int,value:string>>").alias("out"))
+    start = F.struct(F.lit(0).alias("at"), F.array().cast(SPANS).alias("out"))
 
     def step(acc: Column, i: Column) -> Column:
         value = F.get(c["found"], i)
         begin = acc["at"] + F.length(F.get(c["between"], i))
         end = begin + F.length(value)
-        return F.struct(end.alias("at"), F.concat(acc["out"], F.array(F.struct(begin.alias("start"), end.alias("end"), value.alias("value")))).alias("out"))
+        span = F.struct(begin.alias("start"), F.lit(rank).alias("rank"), end.alias("end"), F.lit(kind).alias("kind"), value.alias("value"))
+        return F.struct(end.alias("at"), F.when(passes(kind, value), F.concat(acc["out"], F.array(span))).otherwise(acc["out"]).alias("out"))
 
-    return F.when(n > 0, F.aggregate(F.sequence(F.lit(0), n - 1), start, step)["out"]).otherwise(F.array().cast("array<struct<start:int,end:int,value:string>>"))
+    return F.when(n > 0, F.aggregate(F.sequence(F.lit(0), n - 1), start, step)["out"]).otherwise(F.array().cast(SPANS))
 
 
 def digits(value: Column) -> Column:
@@ -100,9 +102,7 @@ def passes(kind: str, value: Column) -> Column:
 
 
 def _checked(raw: Column, rank: int, kind: str) -> Column:
-    good = F.filter(F.when(raw.isNotNull(), placed(raw)), lambda x: passes(kind, x["value"]))
-    full = F.transform(good, lambda x: F.struct(x["start"].alias("start"), F.lit(rank).alias("rank"), x["end"].alias("end"), F.lit(kind).alias("kind"), x["value"].alias("value")))
-    return F.coalesce(full, F.array().cast("array<struct<start:int,rank:int,end:int,kind:string,value:string>>"))
+    return F.coalesce(F.when(raw.isNotNull(), placed(raw, rank, kind)), F.array().cast(SPANS))
 
 
 def _count(kind: str) -> Column:
@@ -168,9 +168,6 @@ def bare(word: Column) -> Column:
     return F.regexp_replace(word, r"[.,;:!?)\]}\"'>]+$", "")
 
 
-SPANS = "array<struct<start:int,rank:int,end:int,kind:string,value:string>>"
-
-
 def detect(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "doc_id", **options) -> DataFrame:
     """doc_id, key (hash of the text), base and added spans of every row; options as for bootstrap()."""
     base, added = bootstrap(df, scratch, text, row_id, **options)
@@ -241,14 +238,11 @@ def _more(out: DataFrame | None, more: DataFrame) -> DataFrame:
 def _totals(rows: DataFrame, pool: DataFrame) -> DataFrame:
     """cue, total: how often each cue of the pool precedes a word, by counts of words and pairs of words."""
     few = [r[0] for r in pool.select(F.explode(F.split("cue", " ")).alias("w")).distinct().limit(LITERALS + 1).collect()]
-    words = rows.select(F.regexp_extract_all(normal(F.col("text")), F.lit(WORDS), F.lit(0)).alias("w")).filter(F.size("w") > 1)
-    some = F.lit(True)
-    if len(few) <= LITERALS:  # spares counts of words that no cue has; the totals are the same without
-        some = F.size(F.array_intersect("w", F.lit(few))) > 0
-    pair = F.transform(F.slice("w", F.lit(1), F.size("w") - 1), lambda x, i: F.struct(x.alias("last"), F.when(i > 0, F.get("w", i - 1)).alias("prev")))
-    word = words.filter(some).select(F.explode(pair).alias("p")).select("p.*")
-    if len(few) <= LITERALS:
-        word = word.filter(F.col("last").isin(few)).withColumn("prev", F.when(F.col("prev").isin(few), F.col("prev")))
+    words = rows.select(F.explode(F.array(F.regexp_extract_all(normal(F.col("text")), F.lit(WORDS), F.lit(0)))).alias("w")).filter(F.size("w") > 1)
+    known = (lambda x: x.isin(few)) if len(few) <= LITERALS else (lambda x: F.lit(True))  # spares words that no cue has; the totals are the same without
+    at = F.filter(F.sequence(F.lit(0), F.size("w") - 2), lambda i: known(F.get("w", i)))
+    pair = F.transform(at, lambda i: F.struct(F.get("w", i).alias("last"), F.when(known(F.get("w", i - 1)), F.get("w", i - 1)).alias("prev")))
+    word = words.select(F.explode(pair).alias("p")).select("p.*")
     counts = word.groupBy("prev", "last").agg(F.count("*").alias("n"))
     both = counts.select(F.explode(F.when(F.col("prev").isNull(), F.array("last")).otherwise(F.array(F.col("last"), F.concat_ws(" ", "prev", "last")))).alias("cue"), "n")
     return both.groupBy("cue").agg(F.sum("n").alias("total"))
@@ -262,9 +256,12 @@ def _edges(keyed: DataFrame, places: DataFrame, portion: list, scratch: Scratch,
     """
     cue = keyed.sparkSession.createDataFrame(portion, "kind string, cue string, words int").select("*", F.element_at(F.split("cue", " "), -1).alias("last"), F.contains("cue", F.lit(" ")).alias("two"))
     lasts, longest = sorted({c.split(" ")[-1] for _, c, _ in portion}), max(n for _, _, n in portion)
-    words = keyed.select("doc_id", "key", F.regexp_extract_all("text", F.lit(WORDS), F.lit(0)).alias("w")).filter(F.size("w") > 1)
-    near = F.transform(F.slice("w", F.lit(1), F.size("w") - 1), lambda x, i: F.struct(i.alias("pos"), normal(x).alias("last"), F.when(i > 0, normal(F.get("w", i - 1))).alias("prev"), F.slice("w", i + 2, F.lit(longest)).alias("run")))
-    word = words.select("doc_id", "key", F.explode(F.filter(near, lambda x: x["last"].isin(lasts))).alias("p")).select("doc_id", "key", "p.*")
+    own_words = lambda t: F.regexp_extract_all(t, F.lit(WORDS), F.lit(0))  # noqa: E731  the same ones, as they are and normal
+    both = F.explode(F.array(F.struct(own_words(F.col("text")).alias("w"), own_words(normal(F.col("text"))).alias("n")))).alias("b")
+    words = keyed.select("doc_id", "key", both).select("doc_id", "key", "b.*").filter(F.size("w") > 1)
+    at = F.filter(F.sequence(F.lit(0), F.size("w") - 2), lambda i: F.get("n", i).isin(lasts))
+    near = F.transform(at, lambda i: F.struct(i.alias("pos"), F.get("n", i).alias("last"), F.get("n", i - 1).alias("prev"), F.slice("w", i + 2, F.lit(longest)).alias("run")))
+    word = words.select("doc_id", "key", F.explode(near).alias("p")).select("doc_id", "key", "p.*")
     met = word.join(F.broadcast(cue), "last").filter(~F.col("two") | (F.concat_ws(" ", "prev", "last") == F.col("cue")))
     met = met.withColumn("run", F.slice("run", F.lit(1), F.col("words"))).withColumn("words", run_length(F.col("run"))).withColumn("run", F.slice("run", F.lit(1), F.col("words")))
     met = met.select("doc_id", "key", "kind", "cue", (F.col("pos") + 1).alias("at"), "words", bare(F.array_join("run", " ")).alias("value"), paired(F.col("prev"), F.col("last")).alias("cues"))
