@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import pieces, tokenizer_file
+from .common import fresh, pieces, tokenizer_file
 from .wordbpe import WordBpe
 
 
@@ -32,7 +32,7 @@ def coder(path: str, speculate: bool = True) -> WordBpe:
 def encode(df: DataFrame, text: str = "text", out: str = "ids", file: str = "word_bpe_49k.json") -> DataFrame:
     """df with the column out: ids of the whole text."""
     plain = [F.col(f"`{c}`") for c in df.columns if c != out]
-    src = df.select(*plain, F.col(text).alias("__text"))
+    src = df.select(*plain, F.col(text).alias(*fresh(df.columns, "text")))
     schema = df.select(*plain).schema.add(out, T.ArrayType(T.IntegerType()))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -52,7 +52,7 @@ def encode(df: DataFrame, text: str = "text", out: str = "ids", file: str = "wor
 def decode(df: DataFrame, ids: str = "ids", out: str = "decoded", file: str = "word_bpe_49k.json") -> DataFrame:
     """df with the column out: the text of the ids, special tokens kept; null ids give null."""
     plain = [F.col(f"`{c}`") for c in df.columns if c != out]
-    src = df.select(*plain, F.col(ids).alias("__ids"))
+    src = df.select(*plain, F.col(ids).alias(*fresh(df.columns, "ids")))
     schema = df.select(*plain).schema.add(out, "string")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import pieces, whole_text
+from .common import fresh, pieces, whole_text
 
 PASSAGE, HASHED = 1000, 64
 _CLASS = np.zeros(256, np.int64)
@@ -184,4 +184,4 @@ def score(df: DataFrame, model: Attention | float, text: str = "text", out: str
                 value = np.full(n, model) if isinstance(model, float) else model.score(*encode_texts(cut.column(b.num_columns - 1).to_pylist()), n)
                 yield pa.RecordBatch.from_arrays([*cut.columns[:-1], pa.array(value)], names=[f.name for f in schema])
 
-    return df.select(*plain, F.col(text).alias("__text")).mapInArrow(run, schema)
+    return df.select(*plain, F.col(text).alias(*fresh(df.columns, "text"))).mapInArrow(run, schema)
