@@ -25,9 +25,10 @@ def main() -> None:
 
     points: dict = {}
 
+    def load(name: str) -> None:
+        points[name] = LocalPoints.collect(features.WORKLOADS[name][0](spark, sf))
+
     def fit(name: str, method: str, **options):
-        if name not in points:
-            points[name] = LocalPoints.collect(features.WORKLOADS[name][0](spark, sf))
         p = points[name]
         return baselines.METHODS[method](LocalPoints(p.ids, p.x), features.WORKLOADS[name][1], **options)
 
@@ -40,17 +41,18 @@ def main() -> None:
         state.project()
         return reduce_links(map_links(df, state, 5), m, 5)
 
-    short = {"max_outer": 1, "max_inner": 6}
     rows = lambda f: (lambda: f(spark, sf).write.format("noop").mode("overwrite").save())
     work = {
+        **{f"load_{n}": (lambda n=n: load(n)) for n in ("arcs", "embeddings", "part", "events")},
         "fit_arcs_block": lambda: fit("arcs", "block"),
         "fit_arcs_seeded": lambda: fit("arcs", "seeded"),
         "fit_arcs_adaptive": lambda: fit("arcs", "adaptive"),
-        "fit_embeddings_block": lambda: fit("embeddings", "block", **short),
-        "fit_embeddings_sketched": lambda: fit("embeddings", "sketched", **short),
-        "fit_embeddings_dense": lambda: fit("embeddings", "dense", **short),
-        "fit_part_block": lambda: fit("part", "block", **short),
-        "fit_events_block": lambda: fit("events", "block", max_outer=1, max_inner=2),
+        "fit_embeddings_block": lambda: fit("embeddings", "block"),
+        "fit_embeddings_sketched": lambda: fit("embeddings", "sketched"),
+        "fit_embeddings_dense": lambda: fit("embeddings", "dense"),
+        "fit_arcs_dense": lambda: fit("arcs", "dense"),
+        "fit_part_block": lambda: fit("part", "block"),
+        "fit_events_block": lambda: fit("events", "block"),
         "links_pass_events_spark": lambda: spark_pass("events"),
         "links_pass_orders_spark": lambda: spark_pass("orders"),
         "feat_lineitem_codes": rows(features.lineitem_codes),
@@ -60,19 +62,23 @@ def main() -> None:
         "op_join_interval": rows(relational.Q["op_join_interval"]),
         "op_win_range": rows(relational.Q["op_win_range"]),
     }
-    seconds, failed = {}, {}
+    seconds, failed, flags = {}, {}, {}
     for name, run in work.items():
         t = time.perf_counter()
         try:
-            run()
+            done = run()
+            if name.startswith("fit_") and done.flag:
+                flags[name] = done.flag
             seconds[name] = round(time.perf_counter() - t, 3)
         except Exception as e:  # noqa: BLE001  a failing query must not hide the others
             failed[name] = str(e)[:200]
     ratios = {}
-    if "fit_embeddings_dense" in seconds:
-        ratios["dense_over_block"] = round(seconds["fit_embeddings_dense"] / max(seconds["fit_embeddings_block"], 1e-3), 2)
-        ratios["sketched_over_block"] = round(seconds["fit_embeddings_sketched"] / max(seconds["fit_embeddings_block"], 1e-3), 2)
-    print(json.dumps({"metric": "headline_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": sf.rsplit("sf", 1)[-1], "ratios": ratios, **({"failed": failed} if failed else {})}))
+    for other in ("dense", "sketched"):
+        for name in ("embeddings", "arcs"):
+            ours, theirs = seconds.get(f"fit_{name}_block"), seconds.get(f"fit_{name}_{other}")
+            if ours and theirs:
+                ratios[f"{other}_over_block_{name}"] = round(theirs / ours, 2)
+    print(json.dumps({"metric": "headline_total", "value": round(sum(seconds.values()), 3), "unit": "sec", "queries": seconds, "sf": sf.rsplit("sf", 1)[-1], "ratios": ratios, "unfinished": flags, **({"failed": failed} if failed else {})}))
 
 
 if __name__ == "__main__":

@@ -423,7 +423,7 @@ for _m, _o in (("no_skip", {"skip": False}), ("no_bound", {"prune": False}), ("n
 
     @query(f"fit_part_{_m}", "SELECT true AS same")
     def _(spark, sf, o=_o):
-        a, _, _ = _fit(spark, sf, "part", "block")
+        a, _, _ = _fit(spark, sf, "part", "block", prune=True)
         b, _, _ = _fit(spark, sf, "part", "block", **o)
         return spark.createDataFrame([(measures.same_partition_arrays(a.labels, b.labels),)], "same boolean")
 
@@ -498,7 +498,7 @@ def _(spark, sf):
 def _compare(spark, sf, option: dict, value):
     rows = []
     for n in _WIDE:
-        a, _, _ = _fit(spark, sf, n, "block")
+        a, _, _ = _fit(spark, sf, n, "block", **({"prune": True} if "prune" in option else {}))
         b, _, _ = _fit(spark, sf, n, "block", **option)
         x, y = value(a, features.WORKLOADS[n][1]), value(b, features.WORKLOADS[n][1])
         rows.append((n, float(x), float(y), measures.reduction(x, y)))

@@ -113,7 +113,7 @@ def fit(
     max_outer: int = 50,
     beta_growth: float = 2.0,
     skip: bool = True,
-    prune: bool = True,
+    prune: bool | str = "auto",
     scan: str = "bound",
     chunk: int = 0,
     eigen: str = "bounded",
@@ -124,11 +124,13 @@ def fit(
     """Clusters points into k groups of prototypes.
 
     seeding_kind: "uniform", "proportional" or "adaptive" (chooses m), for points in Spark "rounds" and
-    "rounds_adaptive" in their place; init overrides it.  step replaces the spectral step (baselines).  If the penalty swings without meeting k components, the trace's last flag is "not_converged"
+    "rounds_adaptive" in their place; init overrides it.  prune: take distances only where the projected bounds allow
+    ("auto": where a distance costs more than its bound; the links are the same).  step replaces the spectral step (baselines).  If the penalty swings without meeting k components, the trace's last flag is "not_converged"
     and the state with the nearest number of components is returned.
     """
     pts = to_points(points)
     n, d = pts.n, pts.d
+    prune = planner.choose_bounds(d) if prune == "auto" else prune
     l, clock = neighbors, time.perf_counter  # noqa: E741
     m = m or math.isqrt(n * k)
     max_inner = max_inner or max(60, 2 * math.ceil(math.log2(max(n, 2))) + 20)
@@ -161,6 +163,8 @@ def fit(
         raise ValueError(f"{m} prototypes: more than {l} neighbours are needed")
     if m <= k:
         raise ValueError(f"{m} prototypes cannot form more than {k} groups")
+    if not isinstance(pts, LocalPoints) and planner.choose_links(n, m, d) != "broadcast":
+        raise ValueError(f"{m} prototypes of {d} entries are over the bound of a broadcast: give a smaller m, or fit a sample and assign() the rest")
     state = State(a.copy(), basis if prune else None)
     state.project()
     if basis is not None and prune:

@@ -16,12 +16,13 @@ def choose_links(n: int, m: int, d: int) -> str:
     return "broadcast" if m * d * 8 <= BROADCAST_BYTES else "tiles"
 
 
-def choose_components(entries: int) -> str:
-    return "driver" if entries <= DRIVER_ENTRIES else "distributed"
+def choose_bounds(d: int) -> bool:
+    """Whether distances are bounded first: below some 64 entries one matrix product over all pairs costs less than the bounds."""
+    return d >= 64
 
 
-def choose_eigen(block: int) -> str:
-    return "lapack" if block <= 64 else "bounded"
+def choose_components(entries: int) -> str:
+    return "driver" if entries <= DRIVER_ENTRIES else "distributed"
 
 
 def choose_prototypes(n: int, k: int) -> tuple[int, bool]:
