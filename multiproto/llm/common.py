@@ -128,5 +128,5 @@ def partitions_for(df: DataFrame, size: int = 64 << 20) -> int:
     """Partitions of about so many bytes by the plan's own estimate, and the session's number at least."""
     spark = df.sparkSession
     estimate = int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
-    estimate = 0 if estimate > 1 << 60 else estimate  # a plan without statistics
+    estimate = 0 if estimate > 1 << 52 else estimate  # over four petabytes: a plan without statistics
     return max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-estimate // size))
