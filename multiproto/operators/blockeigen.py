@@ -17,6 +17,8 @@ from .protograph import Block
 
 #: Prototypes of a block up to which the power method may take rounds in groups; the largest group is 2**MOST rounds.
 SMALL_BLOCK, MOST = 2048, 14
+#: Products after which a pair that has not met the residual is taken as it is.
+PRODUCTS = 3000
 
 
 @dataclass
@@ -52,7 +54,7 @@ class Powers:
 def next_pair(matrix: np.ndarray, found: list[np.ndarray], tol: float = 1e-5, seed: int = 0, rounds: int = 1 << 22, powers: Powers | None = None) -> tuple[float, np.ndarray, int]:
     """Power method on the space left by the found vectors: value, vector, rounds taken.
 
-    It stops when the residual of the pair is at most tol.  Rounds come in groups that grow while it
+    It stops when the residual of the pair is at most a hundredth of tol.  Rounds come in groups that grow while it
     does not stop, and shrink where a group's rounds would make the value vanish.
     """
     powers = powers or Powers(matrix)
@@ -62,7 +64,7 @@ def next_pair(matrix: np.ndarray, found: list[np.ndarray], tol: float = 1e-5, se
     v /= max(np.linalg.norm(v), 1e-300)
     most = powers.most
     s, step, taken, value = min(4, most), 0, 0, 0.0
-    while taken < rounds:
+    while taken < rounds and step < PRODUCTS:
         w = powers[s] @ v
         w -= basis @ (basis.T @ w)
         taken, step = taken + (1 << s), step + 1
@@ -77,7 +79,7 @@ def next_pair(matrix: np.ndarray, found: list[np.ndarray], tol: float = 1e-5, se
         v -= basis @ (basis.T @ v)
         image = matrix @ v
         value = float(v @ image)
-        if np.linalg.norm(image - basis @ (basis.T @ image) - value * v) <= tol:
+        if np.linalg.norm(image - basis @ (basis.T @ image) - value * v) <= 0.01 * tol:
             break
         if step % 3 == 0:
             s = min(s + 2, most)

@@ -17,8 +17,8 @@ def choose_links(n: int, m: int, d: int) -> str:
 
 
 def choose_bounds(d: int) -> bool:
-    """Whether distances are bounded first: below some 64 entries one matrix product over all pairs costs less than the bounds."""
-    return d >= 64
+    """Whether distances are bounded first: below some 128 entries one matrix product over all pairs costs less than the bounds."""
+    return d >= 128
 
 
 def choose_components(entries: int) -> str:
