@@ -13,9 +13,10 @@ from pyspark.sql import functions as F
 from .functions import features, measures, vectors
 from .operators import baselines, blockeigen, engine, kernel, outliers, projection, protograph, seeding
 from .operators.kernel import State
-from .operators.points import LocalPoints, map_links, matrix, recenter
+from .operators.points import LocalPoints, map_links, matrix, recenter, remove
 from .plans import planner
-from .sources.tables import table
+from .sources import models
+from .sources.tables import shared_folder, table
 
 Q: dict = {}
 SQL: dict[str, str] = {}
@@ -460,6 +461,19 @@ def _(spark, sf):
     return engine.assign(p.select("id", "x"), res).join(p.select("id", "label"), "id").groupBy("label").agg(F.count("*").alias("n"), (F.count_distinct("cluster") == 1).alias("whole"))
 
 
+@query("model_reloaded", _ARCS)
+def _(spark, sf):
+    """The same by a model that was written and read back."""
+    import uuid
+
+    at = f"{shared_folder(spark)}/model-{uuid.uuid4().hex}"
+    models.save(_fit(spark, sf, "arcs", "block")[0], spark, at)
+    res = models.load(spark, at)
+    remove(spark, at)
+    p = features.arcs(spark, sf).withColumn("x", F.transform("x", lambda v: v + 0.001))
+    return engine.assign(p.select("id", "x"), res).join(p.select("id", "label"), "id").groupBy("label").agg(F.count("*").alias("n"), (F.count_distinct("cluster") == 1).alias("whole"))
+
+
 # -- experiments ---------------------------------------------------------------------------------
 #: Workloads of the experiments, all to the engine's own limits: those that every method takes in about a minute, those that
 #: all but the methods quadratic in the points take, and the larger one of the ablations (see README for what is left out).

@@ -48,6 +48,8 @@ class FitResult:
             warnings.warn(f"the fit ended with {self.flag}: {len(set(self.component[self.component >= 0].tolist()))} groups", stacklevel=2)
         if self.frame is not None:
             return self.frame
+        if self.ids is None:
+            raise ValueError("a loaded model holds no points: assign() gives their clusters")
         return spark.createDataFrame(list(zip(self.ids.tolist(), self.labels.tolist())), "id long, cluster int")
 
     def trace_frame(self, spark) -> DataFrame:

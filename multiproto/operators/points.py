@@ -164,7 +164,7 @@ class SparkPoints:
         """A handle on the last links, for restore(); their table stays until another one is held."""
         before, self.held = self.held, self.turn - 1
         if before is not None and before not in (self.held, self.turn - 1):
-            _remove(self.spark, f"{self.folder}/pass{before}")
+            remove(self.spark, f"{self.folder}/pass{before}")
         return self.held, self.last
 
     def restore(self, held) -> None:
@@ -179,7 +179,7 @@ class SparkPoints:
         self.turn += 1
         self.last = self.spark.read.schema(out.schema).parquet(at)
         if before is not None and self.held != self.turn - 2:
-            _remove(self.spark, f"{self.folder}/pass{self.turn - 2}")
+            remove(self.spark, f"{self.folder}/pass{self.turn - 2}")
         return reduce_links(self.last, m, l)
 
     def recenter(self, a: np.ndarray) -> np.ndarray:
@@ -194,7 +194,7 @@ class SparkPoints:
         return self.last.select("id", best.alias("proto_id")).join(F.broadcast(names), "proto_id").select("id", "cluster")
 
 
-def _remove(spark, path: str) -> None:
+def remove(spark, path: str) -> None:
     p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
     p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
 

@@ -8,6 +8,7 @@ from multiproto.functions import features, measures
 from multiproto.operators import engine
 from multiproto.operators.points import LocalPoints, SparkPoints, matrix, validate
 from multiproto.plans import planner
+from multiproto.sources import models
 
 
 def frame(spark, x):
@@ -70,11 +71,29 @@ def test_table_fits_return_their_flag(spark, sf):
     assert flag in ("not_converged", "max_outer") or out.select("cluster").distinct().count() == 25
 
 
+def test_models_and_traces(spark, sf, tmp_path):
+    p = features.arcs(spark, sf)
+    result = engine.fit(p.select("id", "x"), 2, seeding_kind="adaptive", prune=True)
+    at = str(tmp_path / "model")
+    models.save(result, spark, at)
+    again = models.load(spark, at)
+    assert again.params == result.params and again.flag == result.flag and again.trace == result.trace
+    pairs = lambda r: sorted(tuple(x) for x in engine.assign(p.select("id", "x"), r).collect())
+    assert (again.prototypes == result.prototypes).all() and pairs(again) == pairs(result)
+    with pytest.raises(ValueError, match="holds no points"):
+        again.clusters(spark)
+    with pytest.raises(Exception, match="PATH_ALREADY_EXISTS"):
+        models.save(result, spark, at)
+    for _ in range(2):
+        models.write_trace(result, spark, str(tmp_path / "traces"))
+    assert models.read_trace(spark, str(tmp_path / "traces")).count() == 2 * len(result.trace)
+
+
 def test_entry(spark, sf):
     assert workloads.entry(spark, sf).count() == 200
 
 
-KEYS = ["op_agg_cube", "op_join_asof", "op_lateral_topk", "link_weights", "affinity_pairs", "proto_components", "recenter", "seed_proportional", "nmi_value", "fit_arcs_adaptive"]
+KEYS = ["op_agg_cube", "op_join_asof", "op_lateral_topk", "link_weights", "affinity_pairs", "proto_components", "recenter", "seed_proportional", "nmi_value", "fit_arcs_adaptive", "model_reloaded"]
 
 
 @pytest.mark.parametrize("key", KEYS)
