@@ -19,13 +19,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .common import fresh, pieces, tokenizer_file
+from .common import fresh, hold, lean, pieces, tokenizer_file
 from .wordbpe import WordBpe
 
 
 @functools.lru_cache(2)
 def coder(path: str, speculate: bool = True) -> WordBpe:
-    """One per Python worker, which Spark uses again for later tasks."""
+    """One per Python worker, which Spark uses again for later tasks; those of other operators let go of it."""
+    hold("bpe", coder.cache_clear)
     return WordBpe(path, speculate=speculate)
 
 
@@ -46,7 +47,7 @@ def encode(df: DataFrame, text: str = "text", out: str = "ids", file: str = "wor
                 cut = b.slice(s.start, s.stop - s.start)
                 yield pa.RecordBatch.from_arrays([*cut.columns[:-1], pa.ListArray.from_arrays(pa.array(ends), flat)], names=[f.name for f in schema])
 
-    return src.mapInArrow(run, schema)
+    return src.mapInArrow(lean(run, "bpe"), schema)
 
 
 def decode(df: DataFrame, ids: str = "ids", out: str = "decoded", file: str = "word_bpe_49k.json") -> DataFrame:
@@ -61,7 +62,7 @@ def decode(df: DataFrame, ids: str = "ids", out: str = "decoded", file: str = "w
             said = [None if x is None else bpe.decode(x) for x in b.column(b.num_columns - 1).to_pylist()]
             yield pa.RecordBatch.from_arrays([*b.columns[:-1], pa.array(said, pa.string())], names=[f.name for f in schema])
 
-    return src.mapInArrow(run, schema)
+    return src.mapInArrow(lean(run, "bpe"), schema)
 
 
 def digests(df: DataFrame, text: str = "text", row_id: str = "doc_id", file: str = "word_bpe_49k.json") -> DataFrame:
@@ -82,4 +83,4 @@ def digests(df: DataFrame, text: str = "text", row_id: str = "doc_id", file: str
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     kind = df.schema[row_id].dataType.simpleString()
-    return df.select(F.col(row_id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(run, f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")
+    return df.select(F.col(row_id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(lean(run, "bpe"), f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")

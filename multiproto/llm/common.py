@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
+import gc
 import re
 import tempfile
 import uuid
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -117,6 +119,43 @@ def pieces(texts: pa.Array, most: int = 2_000_000) -> Iterator[slice]:
         yield slice(start, len(texts))
 
 
+#: What a Python worker holds for later tasks of one operator: the operator's name, and what lets go of it.
+_held: dict[str, Callable[[], None]] = {}
+
+
+def hold(own: str, drop: Callable[[], None]) -> None:
+    _held[own] = drop
+
+
+def drop_others(own: str) -> None:
+    """Lets go of what the tasks of other operators have left in this worker."""
+    for name in [n for n in _held if n != own]:
+        _held.pop(name)()
+
+
+def trim() -> None:
+    """Gives freed memory back to the system: an idle worker of one stage counts beside the JVM of the next."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # not this library
+        pass
+
+
+def lean(run: Callable, own: str = "") -> Callable:
+    """An Arrow map that begins without other operators' caches and leaves no freed memory in its worker."""
+
+    def leaner(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        drop_others(own)
+        try:
+            yield from run(batches)
+        finally:
+            trim()
+
+    return leaner
+
+
 def tokenizer_file(name: str) -> str:
     """Place of a public vocabulary file; resolved where it is read, on each executor."""
     from multiproto import _tokenizer_assets

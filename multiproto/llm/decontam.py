@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, fresh, pieces, whole_text
+from .common import Scratch, fresh, lean, pieces, whole_text
 from .words import word_hashes
 
 PASSAGE = 32
@@ -275,7 +275,7 @@ def model(df: DataFrame, items: Items, scratch: Scratch, text: str, rank: int, e
         raw = [total[i * per : (i + 1) * per].astype("<f8").tobytes() for i in range(blocks)] + [np.append(seen, n).astype("<f8").tobytes()]
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(blocks + 1, dtype=np.int32)), pa.array(raw)], ["block", "raw"])
 
-    found = _summed(texts.mapInArrow(sketch, "block int, raw binary"), scratch, "sketch")
+    found = _summed(texts.mapInArrow(lean(sketch, "words"), "block int, raw binary"), scratch, "sketch")
     found = found if len(found) else np.zeros(size * width + size + 1)
     c, seen, n = found[: size * width].reshape(size, width), found[size * width : -1], found[-1]
     idf = np.log((n + 1) / (seen + 1)) + 0.1
@@ -391,7 +391,7 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                         names=["doc_id", "item_id", "cosine", "lcs", "answer"],
                     )
 
-    return df.select(F.col(row_id).alias("doc_id"), whole_text(text).alias("t")).mapInArrow(search, schema)
+    return df.select(F.col(row_id).alias("doc_id"), whole_text(text).alias("t")).mapInArrow(lean(search, "words"), schema)
 
 
 def clean(df: DataFrame, benchmark: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "doc_id", **options) -> DataFrame:

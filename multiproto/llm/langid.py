@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import fresh, pieces
+from .common import fresh, lean, pieces
 
 UNKNOWN = "und"
 LENGTHS = (1, 2, 3, 4)
@@ -104,7 +104,7 @@ def train(df: DataFrame, text: str = "text", label: str = "lang", row_id: str =
         for b in batches:
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array([grams(t).tobytes() for t in b.column(2).to_pylist()], pa.binary())], ["label", "n", "grams"])
 
-    taken = sorted(drawn.select("label", "n", "text").mapInArrow(sets, "label string, n int, grams binary").collect())
+    taken = sorted(drawn.select("label", "n", "text").mapInArrow(lean(sets), "label string, n int, grams binary").collect())
     vocab, marks = marks_of([np.frombuffer(r.grams, np.uint64) for r in taken])
     shared = spark.sparkContext.broadcast((names, vocab, marks))  # the landmarks' n-grams
     size, kinds = len(taken), len(names)
@@ -125,7 +125,7 @@ def train(df: DataFrame, text: str = "text", label: str = "lang", row_id: str =
         total = np.sum([np.frombuffer(x.as_py()) for x in table.column("raw")], axis=0)
         return pa.table({"salt": table.column("salt")[:1], "raw": pa.array([total.tobytes()], pa.binary())})
 
-    parts = known.select("text", "label").mapInArrow(sums, "raw binary").withColumn("salt", F.pmod(F.xxhash64("raw"), F.lit(64)).cast("int"))
+    parts = known.select("text", "label").mapInArrow(lean(sums), "raw binary").withColumn("salt", F.pmod(F.xxhash64("raw"), F.lit(64)).cast("int"))
     rows = parts.select("salt", "raw").groupBy("salt").applyInArrow(add, "salt int, raw binary").collect()  # 64 sums at most
     total = np.sum([np.frombuffer(r.raw) for r in sorted(rows)], axis=0).reshape(size, size + kinds + 1)
     coefficients = solve((marks.T @ marks).astype(np.float64), total[:, :size], total[:, size:-1], total[0, -1], ridge)
@@ -154,4 +154,4 @@ def predict(df: DataFrame, model: Model, text: str = "text", language: str = "la
                         said[i] = names[c]
                 yield pa.RecordBatch.from_arrays([*cut.columns[:-1], pa.array(said, pa.string()), pa.array(value)], names=[f.name for f in schema])
 
-    return df.select(*plain, F.col(text).alias(own)).mapInArrow(run, schema)
+    return df.select(*plain, F.col(text).alias(own)).mapInArrow(lean(run), schema)

@@ -34,7 +34,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Scratch, fresh, pieces, whole_text
+from .common import Scratch, fresh, lean, pieces, whole_text
 from .words import counted, mix, windows, word_hashes
 
 WIDTH, SIMILARITY = 5, 0.8
@@ -196,7 +196,7 @@ def linked(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "d
                 yield pa.RecordBatch.from_arrays([cut.column(0), node, lists], names=["doc_id", "node", "bands"])
 
     kind = df.schema[row_id].dataType.simpleString()
-    signed = scratch.table(plain.mapInArrow(sign, f"doc_id {kind}, node binary, bands array<long>"), "signed")
+    signed = scratch.table(plain.mapInArrow(lean(sign, "words"), f"doc_id {kind}, node binary, bands array<long>"), "signed")
     members = signed.select("doc_id", "node")
     nodes = signed.filter(F.col("node").isNotNull()).groupBy("node").agg(F.first("bands").alias("bands"))
     put = nodes.select("node", F.posexplode("bands").alias("band", "key"))
@@ -219,7 +219,7 @@ def linked(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "d
 
     wanted = bucket.select("node").unionByName(bucket.select(F.col("head").alias("node"))).distinct()
     texts = plain.select("node", "text").dropDuplicates(["node"]).join(wanted, "node", "left_semi")
-    shingles = scratch.table(texts.mapInArrow(shingle, "node binary, h binary, w binary"), "shingles")
+    shingles = scratch.table(texts.mapInArrow(lean(shingle, "words"), "node binary, h binary, w binary"), "shingles")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -230,7 +230,7 @@ def linked(df: DataFrame, scratch: Scratch, text: str = "text", row_id: str = "d
     own, other = shingles.toDF("a", "ha", "wa"), shingles.toDF("b", "hb", "wb")
     pairs = bucket.select(F.col("node").alias("a"), F.col("head").alias("b")).distinct()
     full = pairs.join(own, "a").join(other, "b").select("a", "b", "ha", "wa", "hb", "wb")
-    links = scratch.table(full.mapInArrow(verify, "a binary, b binary"), "links")
+    links = scratch.table(full.mapInArrow(lean(verify, "words"), "a binary, b binary"), "links")
     label = components(links, scratch, "first")
 
     named = bucket.join(label, "node", "left").select("band", "key", "node", F.coalesce("label", "node").alias("label"))
@@ -295,7 +295,7 @@ def _compared(rows: DataFrame, similar: float) -> DataFrame:
             yield found(held)
 
     sorted_ = rows.select("cell", "side", "label", "h", "w").repartition("cell").sortWithinPartitions("cell")
-    return sorted_.mapInArrow(run, "a binary, b binary").distinct()
+    return sorted_.mapInArrow(lean(run, "words"), "a binary, b binary").distinct()
 
 
 def components(pairs: DataFrame, scratch: Scratch, name: str = "labels") -> DataFrame:

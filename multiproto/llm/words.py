@@ -9,10 +9,14 @@ from __future__ import annotations
 
 import numpy as np
 
+from .common import hold
+
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 _IN_WORD = np.zeros(256, bool)
 _IN_WORD[[*range(48, 58), *range(97, 123), *range(128, 256)]] = True
+#: Powers that a worker keeps for later batches.
+MOST_POWERS = 1 << 22
 _powers: list[np.ndarray] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 
 
@@ -26,13 +30,21 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 def _power(n: int) -> list[np.ndarray]:
-    if len(_powers[0]) < n:
-        size = max(n, 1 << 22)
-        for k, b in enumerate((_BASE, _INVERSE)):
-            p = np.full(size, b)
-            p[0] = 1
-            _powers[k] = np.cumprod(p, dtype=np.uint64)
-    return _powers
+    if len(_powers[0]) >= n:
+        return _powers
+    size, made = 1 << max(19, (n - 1).bit_length()), []
+    for b in (_BASE, _INVERSE):
+        p = np.full(size, b)
+        p[0] = 1
+        made.append(np.cumprod(p, dtype=np.uint64))
+    if size <= MOST_POWERS:
+        hold("words", drop_powers)
+        _powers[:] = made
+    return made
+
+
+def drop_powers() -> None:
+    _powers[:] = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
 
 
 def lowered(text: str | None) -> bytes:

@@ -293,3 +293,34 @@ def test_pipeline(spark, sf):
         seen = spark.createDataFrame(rows, seen.schema)
     out = corpus_pipeline.run(spark, sf)
     assert out.count() == len(rows) > 100 and "doc_id" in out.columns
+
+
+def test_workers_let_go_of_other_operators_caches(spark):
+    """What one stage leaves in a Python worker counts beside the next stage's JVM in an executor's memory."""
+    import os
+
+    from multiproto.llm import common, words
+
+    one = docs(spark, ["one two three"] * 3).coalesce(1)
+
+    def look(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([os.getpid()]), pa.array([bpe.coder.cache_info().currsize]), pa.array([len(words._powers[0])])], ["pid", "coders", "powers"])
+
+    seen = lambda own: one.mapInArrow(common.lean(look, own), "pid long, coders long, powers long").collect()
+    bpe.digests(one).collect()
+    assert {r.coders for r in seen("bpe")} <= {0, 1}
+    assert {r.coders for r in seen("other")} == {0}
+    minhash.dedupe(one, Scratch(spark, "lean")).collect()
+    assert max(r.powers for r in seen("words")) <= 1 << 19
+    assert {r.powers for r in seen("other")} == {1}
+
+
+def test_powers_of_a_very_long_text_are_not_kept():
+    from multiproto.llm import words
+
+    before = len(words._powers[0])
+    got, ends = words.word_hashes(["word " * 1_000_000])
+    assert len(got) == ends[0] == 1_000_000 and len(set(got.tolist())) == 1 and len(words._powers[0]) == before
