@@ -59,8 +59,8 @@ def common_subsequence(item: dict[int, int], size: int, words: list[int]) -> int
     return size - bin(row).count("1")
 
 
-def common_lengths(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.ndarray, items: Items) -> np.ndarray:
-    """Length of the longest common subsequence of each stretch word[lo:hi] (columns) with its item.
+def common_lengths(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.ndarray, items: Items, share: float = 0.0) -> np.ndarray:
+    """Length of the longest common subsequence of each stretch word[lo:hi] (columns) with its item; 0 may stand for less than a share of the item.
 
     The same recurrence as above with rows of 64-bit words, all stretches stepping together.
     """
@@ -72,19 +72,16 @@ def common_lengths(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.nd
     while at < len(order):
         last = max(at + 1, int(np.searchsorted(cost, (cost[at - 1] if at else 0) + CHUNK)))
         some = order[at:last]
-        out[some] = _step_together(word, lo[some], hi[some], item[some], items)
+        out[some] = _step_together(word, lo[some], hi[some], item[some], items, share)
         at = last
     return out
 
 
-def _step_together(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.ndarray, items: Items) -> np.ndarray:
+def _step_together(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.ndarray, items: Items, share: float) -> np.ndarray:
     n, width, limbs, none = len(item), int((hi - lo).max()), int(-(-items.sizes[item].max() // 64)), len(items.vocab)
     at = lo + np.arange(width)[:, None]
-    column = np.where(at < hi, word[np.minimum(at, len(word) - 1)], none)
-    full, sizes = np.zeros((limbs, n), np.uint64), items.sizes[item]
-    for w in range(limbs):
-        used = np.clip(sizes - 64 * w, 0, 64).astype(np.uint64)
-        full[w] = np.where(used == 64, ~np.uint64(0), (np.uint64(1) << np.minimum(used, np.uint64(63))) - np.uint64(1))
+    column = word.take(at, mode="clip")
+    np.putmask(column, at >= hi, none)
     hits = np.empty((width, limbs, n), np.uint64)
     table = np.zeros((limbs, none + 1), np.uint64)
     cuts = np.flatnonzero(np.diff(item, prepend=-1, append=-1))
@@ -94,6 +91,17 @@ def _step_together(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.nd
         for w in range(limbs):
             hits[:, w, i:j] = table[w].take(column[:, i:j])
         table[:, own] = 0
+    # A common subsequence is no longer than the places of the item whose words the stretch has at all.
+    out = np.bitwise_count(np.bitwise_or.reduce(hits, axis=0)).sum(0, dtype=np.int64)
+    live = np.flatnonzero(out >= np.ceil(share * items.sizes[item] - 1e-9))
+    out[:] = 0
+    if not len(live):
+        return out
+    n, hits, sizes = len(live), hits[:, :, live] if len(live) < n else hits, items.sizes[item[live]]
+    full = np.zeros((limbs, n), np.uint64)
+    for w in range(limbs):
+        used = np.clip(sizes - 64 * w, 0, 64).astype(np.uint64)
+        full[w] = np.where(used == 64, ~np.uint64(0), (np.uint64(1) << np.minimum(used, np.uint64(63))) - np.uint64(1))
     row = full
     for hit in hits:
         used = row & hit
@@ -109,7 +117,8 @@ def _step_together(word: np.ndarray, lo: np.ndarray, hi: np.ndarray, item: np.nd
             carry = over.astype(np.uint64)
             new[w] = total | row[w] - used[w]
         row = new
-    return sizes - np.bitwise_count(row & full).sum(0)
+    out[live] = sizes - np.bitwise_count(row & full).sum(0)
+    return out
 
 
 def add_groups(index: np.ndarray, take: np.ndarray, source: np.ndarray, out: np.ndarray) -> None:
@@ -145,7 +154,7 @@ class Halves:
         half = self.first[doc] + within // HALF if len(self.h) else np.zeros(0, np.int64)
         at = np.minimum(np.searchsorted(vocab, self.h), len(vocab) - 1)
         ok = vocab[at] == self.h
-        self.word = np.where(ok, at, len(vocab)).astype(np.int32)  # each word's column; one past the last for any other word
+        self.word = np.where(ok, at, len(vocab))  # each word's column; one past the last for any other word
         self.column, self.half = at[ok], half[ok]
         self.total = int(self.count.sum())
         self.last = np.zeros(self.total, bool)  # the last half of a text pairs with none after it
@@ -164,6 +173,21 @@ class Halves:
         np.cumsum(total, 0, out=total)
         return total[2 * reach + 2 :] - total[: hi - lo]
 
+    def places(self, tile: Tile, lo: int, hi: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Bound of the counted places of item j (of a tile with places) whose words lie about passage lo + i, a word of the text counting once."""
+        first, size, items = lo - tile.reach, hi - lo + 2 * tile.reach + 1, len(tile.items)
+        a, b = np.searchsorted(self.half, [max(first, 0), first + size])
+        column, (start, item) = self.column[a:b], tile.postings
+        n = start[column + 1] - start[column]
+        at = np.repeat(start[column] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+        table = np.zeros(size * items, np.uint64)
+        np.bitwise_or.at(table, np.repeat(self.half[a:b] - first, n) * items + item[at], tile.places[at])
+        found, own = np.zeros(len(i), np.uint64), tile.reaches[j]
+        for k in range(2 * tile.reach + 2):
+            near = (k >= tile.reach - own) & (k <= tile.reach + 1 + own)
+            found[near] |= table[(i[near] + k) * items + j[near]]
+        return np.bitwise_count(found)
+
     def sums(self, rows: np.ndarray) -> np.ndarray:
         """Sums of rows[column] over passages; passage p is half p and the next one of the same text."""
         out = np.zeros((self.total + 1, rows.shape[1]), rows.dtype)
@@ -193,7 +217,12 @@ class Tile:
         column = np.array([r[0] for r in rows], np.int64)
         self.postings = np.searchsorted(column, np.arange(len(items.vocab) + 1)), np.array([r[1] for r in rows], np.int64)
         self.near, self.sure = np.array(least).T
-        self.reach = -(-max(len(items.words[i]) for i in at) // HALF)
+        self.reaches = -(-items.sizes[self.items] // HALF)
+        self.reach = int(self.reaches.max())
+        self.places = None  # of each posting, the word's places in the item as bits
+        if items.sizes[self.items].max() <= 64:
+            held = [dict(zip(items.masks[i][0].tolist(), items.masks[i][1][0].tolist())) for i in at]
+            self.places = np.array([held[j][c] for c, j in rows], np.uint64)
 
 
 def _summed(parts: DataFrame, scratch: Scratch, name: str) -> np.ndarray:
@@ -350,7 +379,12 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                     hi = min(lo + STRIPE, x.total)
                     c = y[lo:hi] @ q[:, tile.items]
                     count = x.held(tile.postings, len(tile.items), tile.reach, lo, hi)
-                    i, j = np.nonzero((count >= tile.sure) | (count >= tile.near) & (c >= cosine * norm[lo:hi, None] + 1e-9))
+                    close = c >= cosine * norm[lo:hi, None] + 1e-9
+                    i, j = np.nonzero((count >= tile.sure) | (count >= tile.near) & close)
+                    if tile.places is not None and len(i):
+                        held = x.places(tile, lo, hi, i, j)
+                        may = (held >= tile.sure[j]) | (held >= tile.near[j]) & close[i, j]
+                        i, j = i[may], j[may]
                     at.append(lo + i)
                     item.append(tile.items[j])
                     near_by.append(c[i, j] / np.maximum(norm[lo + i], 1e-12))
@@ -360,7 +394,7 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                 n = items.sizes[item]
                 begin, mid = x.ends[doc] - sizes[doc], (at - x.first[doc]) * HALF
                 lo, hi = begin + np.maximum(0, mid - n), begin + np.minimum(sizes[doc], mid + PASSAGE + n)
-                share = common_lengths(x.word, lo, hi, item, items) / n
+                share = common_lengths(x.word, lo, hi, item, items, near) / n
                 # Common words add up over a wide stretch, so the item must lie close together.
                 tight, step = n + n // 2, np.maximum(1, n // 4)
                 wide = np.flatnonzero((share >= near) & (hi - lo > tight))
@@ -368,7 +402,7 @@ def _find(df, items, scratch, text, row_id, schema, rank, extra, cosine, sure, n
                     turns = -(-(hi - lo - tight)[wide] // step[wide]) + 1
                     which = np.repeat(wide, turns)
                     start = lo[which] + (np.arange(len(which)) - np.repeat(np.cumsum(turns) - turns, turns)) * step[which]
-                    found = common_lengths(x.word, start, np.minimum(start + tight[which], hi[which]), item[which], items) / n[which]
+                    found = common_lengths(x.word, start, np.minimum(start + tight[which], hi[which]), item[which], items, near) / n[which]
                     share[wide] = np.maximum.reduceat(found, np.cumsum(turns) - turns)
                 left = np.flatnonzero(share >= near)
                 order = left[np.lexsort((-near_by[left], item[left], doc[left]))]  # of each text and item, the passages by falling cosine until one passes

@@ -324,3 +324,26 @@ def test_powers_of_a_very_long_text_are_not_kept():
     before = len(words._powers[0])
     got, ends = words.word_hashes(["word " * 1_000_000])
     assert len(got) == ends[0] == 1_000_000 and len(set(got.tolist())) == 1 and len(words._powers[0]) == before
+
+
+def test_bounds_leave_out_no_common_subsequence_that_counts():
+    rng = np.random.default_rng(4)
+    names = [f"w{i}" for i in range(60)]
+    texts = [" ".join(rng.choice(names, rng.integers(5, 60))) for _ in range(40)]
+    items = decontam.Items([(i, t, "") for i, t in enumerate(texts)])
+    x = decontam.Halves([" ".join(rng.choice(names + ["other", "more"] * 20, 400)) + " " + texts[3] for _ in range(3)], items.vocab)
+    lo = rng.integers(0, len(x.word) - 60, 500)
+    hi, item = lo + rng.integers(1, 60, 500), rng.integers(0, 40, 500)
+    whole = decontam.common_lengths(x.word, lo, hi, item, items)
+    cut = decontam.common_lengths(x.word, lo, hi, item, items, 0.5)
+    n = items.sizes[item]
+    assert ((cut == whole) | (cut == 0) & (whole < 0.5 * n)).all() and (cut == 0).sum() > (whole == 0).sum()
+    (tile,) = items.tiles(0.7, 0.5)
+    i, j = (g.ravel() for g in np.meshgrid(np.arange(x.total), np.arange(40), indexing="ij"))
+    held = x.places(tile, 0, x.total, i, j)
+    doc = np.searchsorted(x.first, i, "right") - 1
+    sizes = np.diff(x.ends, prepend=0)
+    begin, mid, size = x.ends[doc] - sizes[doc], (i - x.first[doc]) * decontam.HALF, items.sizes[tile.items[j]]
+    lcs = decontam.common_lengths(x.word, begin + np.maximum(0, mid - size), begin + np.minimum(sizes[doc], mid + decontam.PASSAGE + size), tile.items[j], items)
+    need = np.ceil(0.5 * size - 1e-9)
+    assert (held >= tile.near[j])[lcs >= need].all() and (lcs >= need).any()
