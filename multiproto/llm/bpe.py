@@ -23,11 +23,16 @@ from .common import fresh, hold, lean, pieces, tokenizer_file
 from .wordbpe import WordBpe
 
 
-@functools.lru_cache(2)
-def coder(path: str, speculate: bool = True) -> WordBpe:
+#: Bytes of text that are cut into chunks at a time (they stay in the processor's cache), and entries of the caches of the
+#: maps below.
+PIECE, MOST_CHUNKS, MOST_WORDS = 200_000, 200_000, 100_000
+
+
+@functools.lru_cache(1)
+def coder(path: str, speculate: bool = True, chunks: int = MOST_CHUNKS, words: int = MOST_WORDS) -> WordBpe:
     """One per Python worker, which Spark uses again for later tasks; those of other operators let go of it."""
     hold("bpe", coder.cache_clear)
-    return WordBpe(path, speculate=speculate)
+    return WordBpe(path, chunks, words, speculate)
 
 
 def encode(df: DataFrame, text: str = "text", out: str = "ids", file: str = "word_bpe_49k.json") -> DataFrame:
@@ -40,7 +45,7 @@ def encode(df: DataFrame, text: str = "text", out: str = "ids", file: str = "wor
         bpe = coder(tokenizer_file(file))
         for b in batches:
             texts = b.column(b.num_columns - 1)
-            for s in pieces(texts):
+            for s in pieces(texts, PIECE):
                 ids = bpe.encode_batch(texts[s].to_pylist())
                 ends = np.cumsum([0, *map(len, ids)]).astype(np.int32)
                 flat = pa.array(np.concatenate(ids).astype(np.int32) if ids else np.zeros(0, np.int32))
@@ -74,7 +79,7 @@ def digests(df: DataFrame, text: str = "text", row_id: str = "doc_id", file: str
         sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
         for b in batches:
             n, ids_sha, text_sha = [], [], []
-            for s in pieces(texts := b.column(1)):
+            for s in pieces(texts := b.column(1), PIECE):
                 for ids in bpe.encode_batch(texts[s].to_pylist()):
                     at = ids.tolist()
                     n.append(len(at))

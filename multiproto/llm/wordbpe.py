@@ -32,6 +32,8 @@ import tiktoken
 SPACES = r"\t\n\x0b\x0c\r \x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000"
 _PYTHON_ONLY_SPACE = regex.compile("[\x1c-\x1f]")
 _CHUNKS = regex.compile(f"[^{SPACES}]+")
+#: Marks that end many chunks; after letters each is a word of its own.
+MARKS = ".,;:!?"
 _BASE = 0x7FFFFFFF
 
 
@@ -47,9 +49,12 @@ def byte_alphabet() -> list[str]:
 
 
 class WordBpe:
-    """Encoder and decoder for one vocabulary file; caches are bounded by entry counts."""
+    """Encoder and decoder for one vocabulary file; caches are bounded by entry counts.
 
-    def __init__(self, path: str, max_chunks: int = 400_000, max_words: int = 400_000, speculate: bool = True):
+    Chunks hold all words, too, so that a renewal keeps these and loses only chunks of several words.
+    """
+
+    def __init__(self, path: str, max_chunks: int = 400_000, max_words: int = 200_000, speculate: bool = True):
         self.speculate = speculate
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
@@ -144,16 +149,23 @@ class WordBpe:
         self._ends = np.array([self.tokens[i].endswith(self.suffix) for i in back])
         return tiktoken.Encoding("words", pat_str=r"[^\n]+", mergeable_ranks=ranks, special_tokens={})
 
-    def _merge_many(self, words: list[str]) -> list[list[int]]:
-        """Exact merging of words without a zero byte."""
+    def _merge_flat(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, list[int]]:
+        """Compiled merging of words without a zero byte: their ids, where each word's end, and the words that fail the check."""
         flat = np.array(self._compiled.encode_ordinary("\0\n".join(words) + "\0"), np.int64)
         cuts = np.flatnonzero(self._ends[flat]) + 1
         ids = self._back[flat]
         owner = np.repeat(np.arange(len(cuts)), np.diff(cuts, prepend=0))
-        bad = self._failing(ids, owner, len(words))
+        return ids, cuts, np.flatnonzero(self._failing(ids, owner, len(words))).tolist()
+
+    def _merge_word(self, word: str) -> list[int]:
+        return self.merge("".join([self._letters[c] for c in word.encode("utf-8")]) + self.suffix)
+
+    def _merge_many(self, words: list[str]) -> list[list[int]]:
+        """Exact merging of words without a zero byte."""
+        ids, cuts, bad = self._merge_flat(words)
         out = [ids[i:j].tolist() for i, j in zip([0, *cuts[:-1].tolist()], cuts.tolist())]
-        for i in np.flatnonzero(bad).tolist():
-            out[i] = self.merge("".join([self._letters[c] for c in words[i].encode("utf-8")]) + self.suffix)
+        for i in bad:
+            out[i] = self._merge_word(words[i])
         return out
 
     # -- speculation -----------------------------------------------------------------------------
@@ -232,32 +244,64 @@ class WordBpe:
             if len(self._seen_pairs) > 2_000_000:
                 self._seen_pairs, self._seen_fine = keys, fine
             else:
-                both = np.concatenate([self._seen_pairs, fresh])
-                order = np.argsort(both, kind="stable")
-                self._seen_pairs, self._seen_fine = both[order], np.concatenate([self._seen_fine, fine[~old]])[order]
+                put = np.searchsorted(self._seen_pairs, fresh)
+                self._seen_pairs, self._seen_fine = np.insert(self._seen_pairs, put, fresh), np.insert(self._seen_fine, put, fine[~old])
         bad[owner[1:][inside][~fine[back]]] = True
         return bad
 
     # -- texts -----------------------------------------------------------------------------------
+    def _pack(self, words: list[str]) -> list[bytes]:
+        """Ids of words as bytes (uint16), which the garbage collector need not visit."""
+        if self.speculate or any("\0" in w for w in words):
+            ids = self.encode_words(words, self.speculate)
+            flat, ends = np.array([t for x in ids for t in x], "<u2"), np.cumsum(list(map(len, ids)))
+            again = []
+        else:
+            flat, ends, again = self._merge_flat(words)
+        raw, at = flat.astype("<u2").tobytes(), (2 * ends).tolist()
+        out = [raw[i:j] for i, j in zip([0, *at[:-1]], at)]
+        for i in again:
+            out[i] = np.array(self._merge_word(words[i]), "<u2").tobytes()
+        return out
+
     def _learn(self, chunks: list[str]) -> None:
-        joined = "\n".join(chunks)  # neither composition nor lower case reaches over a line end
-        if not joined.isascii():
-            joined = unicodedata.normalize("NFC", joined).replace("Σ", "σ")  # one character at a time, so no final form
-        find = self._find
-        found = [[c] if c.isalpha() else find(c) for c in joined.lower().split("\n")]
-        words = self._words
-        if len(words) > self._max_words:
-            words.clear()
-        fresh = list({w for ws in found for w in ws if w not in words})
+        """Enters chunks, which are normalised already: letters alone, letters and one mark, and others that the pattern cuts."""
+        words, pack = self._words, self._chunks
+        alone, marked, rest = [], [], []
+        for c in chunks:
+            (alone if c.isalpha() else marked if c[-1] in MARKS and c[:-1].isalpha() else rest).append(c)
+        found = list(map(self._find, rest))
+        fresh = set(alone)
+        fresh.update([c[:-1] for c in marked], MARKS, *found)
+        fresh = list(fresh.difference(words))
         if fresh:
-            ids = self.encode_words(fresh, self.speculate)
-            flat, at = np.array([t for x in ids for t in x], "<u2").tobytes(), 0
-            for w, n in zip(fresh, map(len, ids)):
-                words[w] = flat[at : at + 2 * n]  # bytes, which the garbage collector need not visit
-                at += 2 * n
-        pack = self._chunks
-        for c, ws in zip(chunks, found):
-            pack[c] = words[ws[0]] if len(ws) == 1 else b"".join([words[w] for w in ws])
+            new = dict(zip(fresh, self._pack(fresh)))
+            words.update(new)
+            pack.update(new)
+        have = words.__getitem__
+        for c in marked:
+            pack[c] = have(c[:-1]) + have(c[-1])
+        for c, ws in zip(rest, found):
+            pack[c] = b"".join(map(have, ws))
+
+    def _renew(self) -> None:
+        """Lets go of chunks of several words, and of the words themselves where they alone are many."""
+        if len(self._words) > self._max_words:
+            self._words.clear()
+        self._chunks.clear()
+        self._chunks.update(self._words)
+
+    def forget(self) -> None:
+        """Lets go of all chunks and words."""
+        self._words.clear()
+        self._renew()
+
+    @staticmethod
+    def _normal(text: str) -> str:
+        """Composed and in lower case; neither reaches over white space, so a chunk's form does not hang on its neighbours."""
+        if not text.isascii():
+            text = unicodedata.normalize("NFC", text).replace("Σ", "σ")  # one character at a time, so no final form
+        return text.lower()
 
     def _parts(self, text: str) -> list[tuple[bool, str]]:
         if "<|" not in text:
@@ -270,8 +314,8 @@ class WordBpe:
     def encode_batch(self, texts: list[str | None]) -> list[np.ndarray]:
         """Ids (uint16) of whole texts; a null text is empty."""
         if len(self._chunks) > self._max_chunks:  # between batches only, so that a batch finds all its chunks
-            self._chunks.clear()
-        cut = [[(s, p if s else self._split(p)) for s, p in self._parts(t or "")] for t in texts]
+            self._renew()
+        cut = [[(s, p if s else self._split(self._normal(p))) for s, p in self._parts(t or "")] for t in texts]
         fresh = set().union(*[p for parts in cut for s, p in parts if not s]).difference(self._chunks)
         if fresh:
             self._learn(list(fresh))

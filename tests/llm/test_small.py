@@ -43,6 +43,20 @@ def test_word_bpe_equals_the_library(corpus, library, speculate):
             assert got.tolist() == ref and w.decode(got) == t.decode(ref, skip_special_tokens=False)
 
 
+def test_renewed_caches_keep_words_and_give_the_same_ids(library):
+    w, t = WordBpe(tokenizer_file("word_bpe_49k.json"), max_chunks=40, max_words=30, speculate=False), library["word_bpe_49k.json"]
+    texts = [f"Word{'abcdefghij'[i % 10]}. word, WORD! don't. é, é. Σας; {i}. x.. 'tis?" for i in range(60)]
+    for rounds in range(3):
+        for text, got in zip(texts, [w.encode_batch([x])[0] for x in texts]):
+            assert got.tolist() == t.encode(text, add_special_tokens=False).ids
+            assert all(w._chunks[k] == v for k, v in w._words.items())
+        w._renew()
+        assert len(w._words) <= 30 and w._chunks == w._words
+        if rounds:
+            w.forget()
+            assert not w._chunks and not w._words
+
+
 def test_pair_check_against_merging():
     w = WordBpe(tokenizer_file("word_bpe_49k.json"))
     rng = np.random.default_rng(0)
