@@ -24,7 +24,7 @@ from .wordbpe import WordBpe
 
 
 #: Bytes of text that are cut into chunks at a time (they stay in the processor's cache), and entries of the caches of the
-#: maps below.
+#: maps below, which workers also let go of after each task, as Spark may keep more of them than it has cores.
 PIECE, MOST_CHUNKS, MOST_WORDS = 200_000, 200_000, 100_000
 
 
@@ -51,6 +51,7 @@ def encode(df: DataFrame, text: str = "text", out: str = "ids", file: str = "wor
                 flat = pa.array(np.concatenate(ids).astype(np.int32) if ids else np.zeros(0, np.int32))
                 cut = b.slice(s.start, s.stop - s.start)
                 yield pa.RecordBatch.from_arrays([*cut.columns[:-1], pa.ListArray.from_arrays(pa.array(ends), flat)], names=[f.name for f in schema])
+        bpe.forget()
 
     return src.mapInArrow(lean(run, "bpe"), schema)
 
@@ -86,6 +87,7 @@ def digests(df: DataFrame, text: str = "text", row_id: str = "doc_id", file: str
                     ids_sha.append(sha(" ".join(map(number, at))))
                     text_sha.append(sha(bpe.decode(at)))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(ids_sha), pa.array(text_sha)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+        bpe.forget()
 
     kind = df.schema[row_id].dataType.simpleString()
     return df.select(F.col(row_id).alias("doc_id"), F.col(text).alias("text")).mapInArrow(lean(run, "bpe"), f"doc_id {kind}, n_tokens long, ids_sha256 string, decoded_sha256 string")

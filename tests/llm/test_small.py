@@ -332,6 +332,21 @@ def test_workers_let_go_of_other_operators_caches(spark):
     assert {r.powers for r in seen("other")} == {1}
 
 
+def test_idle_workers_hold_no_chunks(spark):
+    """Spark may keep more workers than an executor has cores, and deals tasks to them in turn."""
+    one = docs(spark, ["one two three"] * 3).coalesce(1)
+
+    def look(batches):
+        import pyarrow as pa
+
+        for b in batches:
+            yield pa.RecordBatch.from_arrays([pa.array([len(bpe.coder(tokenizer_file("word_bpe_49k.json"))._chunks)])], ["chunks"])
+
+    for _ in range(3):
+        bpe.digests(one).collect()
+        assert {r.chunks for r in one.mapInArrow(look, "chunks long").collect()} == {0}
+
+
 def test_powers_of_a_very_long_text_are_not_kept():
     from multiproto.llm import words
 
